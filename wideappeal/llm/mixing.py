@@ -67,33 +67,61 @@ def _reduce(group: Column, seed: int, level: int) -> Column:
     return F.aggregate(F.slice(group, F.lit(2), F.greatest(F.size(group) - 1, F.lit(0))), start, meet)
 
 
-def copies(units: DataFrame, seed: int = 17) -> DataFrame:
-    """(doc_id, source, size, copies) of units (doc_id, source, size, mult, x, n_docs) by a reduction tree of fan-in FAN.
-
-    A unit is all rows equal in id, source and size; they share one decision. Units without words get no copies.
-    """
-    whole = F.floor(F.least(F.col("x"), F.lit(1e15))).cast("long")
-    units = units.withColumn("whole", F.when(F.col("size") > 0, whole).otherwise(F.lit(0))).withColumn("p", F.when(F.col("size") > 0, F.col("x") - F.floor("x")).otherwise(F.lit(0.0)))
-    units = cut(units)
-    n_max = units.agg(F.max("n_docs").alias("n")).first()["n"] or 0
-    bits = F.greatest(F.lit(1), F.ceil(F.col("n_docs") / FAN)).cast("long")
-    level = units.filter("p > 0").select(
-        "source", F.pmod(F.xxhash64("doc_id", "size", F.lit(seed)), bits).alias("bucket"),
-        _entry(F.col("doc_id"), F.col("size"), (F.col("mult") * F.col("size")).cast("double"), F.col("p")).alias("e"))
+def _tree(level: DataFrame, n_max: int, seed: int) -> DataFrame:
+    """(source, e) with e.p 0 or 1 for all entries (source, bucket, e): one pass per tree level, then the root's draw."""
     depth = 1 + max(0, math.ceil(math.log(max(1.0, n_max / FAN), FAN)))
-    decided = []
+    out = None
     for i in range(depth + 1):
         falling = F.struct((-F.col("e.mass")).alias("m"), F.xxhash64("e.doc_id", "e.size").alias("h"), F.col("e").alias("e"))
         group = F.transform(F.array_sort(F.collect_list(falling)), lambda x: x["e"])
         folded = cut(level.groupBy("source", "bucket").agg(group.alias("g")).select("source", "bucket", _reduce(F.col("g"), seed, i).alias("r")))
-        decided.append(folded.select("source", F.explode("r.done").alias("e")))
+        done = folded.select("source", F.explode("r.done").alias("e"))
+        out = done if out is None else out.unionByName(done)
         level = folded.select("source", F.floor(F.col("bucket") / FAN).cast("long").alias("bucket"), F.col("r.left").alias("e"))
-        if i == depth:
-            break
     e = F.col("e")
-    last = level.select("source", _entry(e["doc_id"], e["size"], e["mass"], F.when(unit_hash(e["doc_id"], e["size"], F.lit(seed)) < e["p"], F.lit(1.0)).otherwise(F.lit(0.0))).alias("e"))
-    out = last
-    for d in decided:
+    last = F.when(unit_hash(e["doc_id"], e["size"], F.lit(seed)) < e["p"], F.lit(1.0)).otherwise(F.lit(0.0))
+    return out.unionByName(level.select("source", _entry(e["doc_id"], e["size"], e["mass"], last).alias("e")))
+
+
+def copies(units: DataFrame, seed: int = 17) -> DataFrame:
+    """(doc_id, source, size, copies) of units (doc_id, source, size, mult, x, target) by reduction trees of fan-in FAN.
+
+    A unit is all rows equal in id, source and size; they share one decision. Units without words get no copies.
+    Pairing keeps a source's words but for the root's one document, mostly a long one. So documents over a twentieth
+    and over a two-hundredth of the target get trees of their own, heaviest first, and what a root's draw adds or
+    lacks shifts the probabilities of the next lighter tree. Expectations stay as they were: that draw has mean 0.
+    """
+    whole = F.floor(F.least(F.col("x"), F.lit(1e15))).cast("long")
+    some = F.col("size") > 0
+    mass = (F.col("mult") * F.col("size")).cast("double")
+    weight = F.when(mass * 20 > F.col("target"), 0).when(mass * 200 > F.col("target"), 1).otherwise(2)
+    units = cut(units.withColumns({"whole": F.when(some, whole).otherwise(F.lit(0)), "p": F.when(some, F.col("x") - F.floor("x")).otherwise(F.lit(0.0)), "mass": mass, "weight": weight}))
+    per = units.filter("p > 0").groupBy("source", "weight").agg(F.count(F.lit(1)).alias("n"), F.sum("mass").alias("of"))
+    per = cut(per)
+    counts = {r["weight"]: r["n"] for r in per.groupBy("weight").agg(F.max("n").alias("n")).collect()}
+    decided, owed = [], None
+    for w in sorted(counts):
+        mine = per.filter(F.col("weight") == w).select(F.col("source").alias("s"), "n", "of")
+        rows = units.filter((F.col("weight") == w) & (F.col("p") > 0))
+        rows = rows.join(small(mine, MOST_SOURCES), rows["source"].eqNullSafe(mine["s"])).drop("s")
+        if owed is not None:
+            rows = rows.join(small(owed, MOST_SOURCES), rows["source"].eqNullSafe(owed["s"]), "left").drop("s")
+            shifted = F.col("p") + F.coalesce("owed", F.lit(0.0)) / F.col("of")
+            rows = rows.withColumn("p", F.least(F.lit(1.0), F.greatest(F.lit(0.0), shifted)))
+        bucket = F.pmod(F.xxhash64("doc_id", "size", F.lit(seed)), F.greatest(F.lit(1), F.ceil(F.col("n") / FAN)).cast("long"))
+        leaves = rows.select("source", bucket.alias("bucket"), _entry(F.col("doc_id"), F.col("size"), F.col("mass"), F.col("p")).alias("e"))
+        got = cut(_tree(leaves, counts[w], seed + w))
+        decided.append(got)
+        due = units.filter((F.col("weight") <= w) & (F.col("p") > 0)).groupBy("source").agg(F.sum(F.col("mass") * F.col("p")).alias("due"))
+        took = decided[0]
+        for d in decided[1:]:
+            took = took.unionByName(d)
+        took = took.groupBy(F.col("source").alias("t")).agg(F.sum(F.col("e.mass") * F.col("e.p")).alias("took"))
+        owed = cut(due.join(took, due["source"].eqNullSafe(took["t"])).select(F.col("source").alias("s"), (F.col("due") - F.col("took")).alias("owed")))
+    if not decided:
+        return units.select("doc_id", "source", "size", "source_size", "target", F.col("whole").alias("copies"))
+    out = decided[0]
+    for d in decided[1:]:
         out = out.unionByName(d)
     out = out.select(F.col("source").alias("s"), F.col("e.doc_id").alias("d"), F.col("e.size").alias("z"), F.col("e.p").cast("long").alias("up"))
     same = units["doc_id"].eqNullSafe(out["d"]) & units["source"].eqNullSafe(out["s"]) & (units["size"] == out["z"])
