@@ -88,7 +88,7 @@ def words_of(text: str | None) -> list[bytes]:
 class WordHash(dict):
     """Word -> 64-bit hash, remembered; the memory is bounded by starting anew."""
 
-    most = 400_000
+    most = 100_000
 
     def __missing__(self, word: bytes) -> int:
         if len(self) >= self.most:

@@ -92,7 +92,7 @@ class Finder:
         """item id -> least distance, for the items within their budget. Null and empty texts hold nothing."""
         if not text or not self.items:
             return {}
-        if len(self.raw) > 400_000:
+        if len(self.raw) > 150_000:
             self.raw.clear()
         ids, raw, number = [], self.raw, self.number
         for token in text.lower().split():

@@ -67,7 +67,7 @@ def fit(docs: DataFrame, train: Column, sample_rows: int = SAMPLE_ROWS) -> dict:
 class Scorer(dict):
     """Raw token -> row of the score matrix; unseen tokens are scored once and remembered (bounded)."""
 
-    most = 300_000
+    most = 100_000
 
     def __init__(self, model: dict):
         super().__init__()
