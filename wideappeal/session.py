@@ -20,8 +20,15 @@ def local(cpus: int = 8, partitions: int | None = None, memory: str = "8g") -> S
 
 
 def ship(spark: SparkSession) -> SparkSession:
-    """Let Python workers import this package, once per context: Spark serves the archive to every executor."""
+    """Let Python workers import this package, once per context: Spark serves the archive to every executor.
+
+    Arrow batches are kept small as well: texts are long, and a batch lives in the JVM's and the worker's memory.
+    """
     sc = spark.sparkContext
+    for key, most in (("spark.sql.execution.arrow.maxRecordsPerBatch", 500), ("spark.sql.execution.arrow.maxBytesPerBatch", 16 << 20)):
+        now = int(spark.conf.get(key).rstrip("bB") or 0)
+        if now <= 0 or now > most:
+            spark.conf.set(key, str(most))
     if not getattr(sc, "_wideappeal_shipped", False):
         top = Path(__file__).resolve().parent
         path = os.path.join(tempfile.mkdtemp(prefix="wideappeal-"), "wideappeal.zip")
