@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from wideappeal.llm import decontaminate, kdshard, langid, minhash, mixing, quality, urls
+from wideappeal.llm import decontaminate, html, kdshard, langid, minhash, mixing, pitmanyor, quality, repeats, urls
 from wideappeal.llm.common import table
 from wideappeal.session import ship
 
@@ -29,15 +29,27 @@ def op3_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select("doc_id", (n > 0).alias("contaminated"), (n == 0).alias("kept"), n.alias("n_items"), "item_ids", F.array_min("distances").alias("least_distance"))
 
 
+def op4_pitmanyor(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pitmanyor.score_documents(table(ship(spark), sf_dir, "documents").select("doc_id", "text"), 7, 2)
+
+
 def op5_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.near_duplicates(table(ship(spark), sf_dir, "documents").select("doc_id", "text"), shingle=2, least=80)
 
 
+def op6_html(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html.extract(table(ship(spark), sf_dir, "pages"))
+
+
 def op7_kdtree(spark: SparkSession, sf_dir: str) -> DataFrame:
     got = kdshard.kd_shards(table(spark, sf_dir, "documents"), 16)
     return got.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), F.col("shard").cast("int"), "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
+def op8_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeats.remove_repeats(table(ship(spark), sf_dir, "documents").select("doc_id", "text"), 50)
+
+
 def op9_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urls.judge(table(spark, sf_dir, "pages").select("page_id", "url"), table(spark, sf_dir, "labels"))
 
@@ -49,7 +61,7 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict:
     import corpus_pipeline
 
-    named = (op1_mix, op2_langid, op3_decontaminate, op5_minhash, op7_kdtree, op9_urls, op10_quality)
+    named = (op1_mix, op2_langid, op3_decontaminate, op4_pitmanyor, op5_minhash, op6_html, op7_kdtree, op8_repeats, op9_urls, op10_quality)
     return {f.__name__: f for f in named} | {"pipeline": corpus_pipeline.run}
 
 
