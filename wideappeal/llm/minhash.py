@@ -6,9 +6,10 @@
    of their XOR, most precisely where similarity is high.
 3. In every bucket the smallest id is compared with all others (a star, not all pairs); pairs whose sketches are
    clearly too far apart are dropped, all others are verified on full sets. Verified links are contracted to components.
-4. Buckets that still hold several components are searched for links ACROSS components, block by block, by sketch;
-   for each pair of components in a bucket the best few pairs are verified first; where all of those fail and more
-   exist, all of the rest are verified. So nothing is capped, and groups of copies never expand into all their pairs.
+4. Where a bucket still holds several components, a link ACROSS them may be missing. A member x of the smaller one is
+   then held against the other component: against a single document as a pair, by sketch and full sets; against a
+   larger component in slices of its members, on full sets inside one task, which returns at most one link per x and
+   slice. So nothing is capped, and groups of copies never expand into all their pairs.
 """
 
 from __future__ import annotations
@@ -25,8 +26,8 @@ from wideappeal.llm.common import WordHash, cut, free_shuffles, hashed, mix, sta
 
 ROWS, BANDS = 7, 36
 SKETCH_BITS = 1024
-FIRST_TRIES = 2
-BLOCK = 512
+#: Members of a large component, and documents held against it, that meet in one task.
+MEMBERS, VISITORS = 256, 1024
 _cache = WordHash()
 
 
@@ -45,16 +46,26 @@ def shingle_set(words: list[bytes], size: int, cache: WordHash = _cache) -> np.n
 
 def _seeds(n: int) -> tuple[np.ndarray, np.ndarray]:
     r = np.random.default_rng(20_24)
-    return r.integers(1, 1 << 63, n, dtype=np.uint64) * np.uint64(2) + np.uint64(1), r.integers(0, 1 << 63, n, dtype=np.uint64)
+    return (r.integers(0, 1 << 31, n, dtype=np.uint32) * np.uint32(2) + np.uint32(1)), r.integers(0, 1 << 32, n, dtype=np.uint32)
 
 
-def minhashes(s: np.ndarray, n: int, seeds=None) -> np.ndarray:
-    """n MinHash values of a non-empty set (multiply-add-shift hashing, 32 bits kept)."""
-    a, b = seeds or _seeds(n)
-    out = np.full(n, np.uint64(0xFFFFFFFFFFFFFFFF))
-    for i in range(0, len(s), 256):  # bounded scratch for sets of any size
-        np.minimum(out, (s[i : i + 256, None] * a + b).min(0), out=out)
-    return out >> np.uint64(32)
+class MinHash:
+    """n MinHash values of non-empty sets (32-bit multiply-add hashing) in bounded scratch, for sets of any size."""
+
+    def __init__(self, n: int):
+        self.a, self.b = _seeds(n)
+        self.scratch = np.empty((128, n), np.uint32)
+
+    def __call__(self, s: np.ndarray) -> np.ndarray:
+        x = (s >> np.uint64(32)).astype(np.uint32)
+        out = np.full(len(self.a), 0xFFFFFFFF, np.uint32)
+        for i in range(0, len(x), 128):
+            part = x[i : i + 128, None]
+            h = self.scratch[: len(part)]
+            np.multiply(part, self.a, out=h)
+            np.add(h, self.b, out=h)
+            np.minimum(out, h.min(0), out=out)
+        return out.astype(np.uint64)
 
 
 def odd_sketch(mh: np.ndarray, bits: int = SKETCH_BITS) -> np.ndarray:
@@ -89,7 +100,7 @@ def signatures(docs: DataFrame, shingle: int, rows: int = ROWS, bands: int = BAN
     n = rows * bands
 
     def work(batches):
-        seeds, cache = _seeds(n), WordHash()
+        minhashes, cache = MinHash(n), WordHash()
         for b in batches:
             out = []
             for doc_id, text in zip(b["doc_id"], b["text"]):
@@ -97,7 +108,7 @@ def signatures(docs: DataFrame, shingle: int, rows: int = ROWS, bands: int = BAN
                 if not len(s):
                     out.append((doc_id, 0, None, None, None))
                     continue
-                mh = minhashes(s, n, seeds)
+                mh = minhashes(s)
                 m = mh.reshape(bands, rows)
                 k = mix(np.arange(bands, dtype=np.uint64) + np.uint64(1))
                 for j in range(rows):
@@ -133,33 +144,32 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
 def _verify(pairs: DataFrame, sets: DataFrame, least: int, shingle: int) -> DataFrame:
     """Pairs (a, b) whose full sets have 100 * intersection >= least * union, decided on the shingles themselves.
 
-    A pair goes to the text of its smaller id, in slices of a bounded number of partners; that text is repeated for
-    every slice, so a document with very many partners spreads over tasks.
+    A pair goes to the text of its smaller id, in slices of about 64 partners; that text is repeated for every slice,
+    so a document with very many partners spreads over tasks. A task streams its rows and holds one set at a time.
     """
-    pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    pairs = cut(pairs.withColumn("slice", F.pmod(F.xxhash64("b"), F.lit(1 << 20))))
+    pairs = cut(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
     fan = pairs.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / 64).cast("long").alias("slices"))
-    dealt = pairs.join(fan, "a").select("a", "b", F.pmod("slice", "slices").alias("slice"))
+    dealt = pairs.join(fan, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("slices")).alias("slice"))
     texts = sets.select(F.col("doc_id").alias("d"), "body")
     left = dealt.select("a", "slice").distinct().join(texts, F.col("a") == F.col("d")).select("a", "slice", F.lit(None).cast("long").alias("b"), "body")
     right = dealt.join(texts, F.col("b") == F.col("d")).select("a", "slice", "b", "body")
 
-    def decide(pdf):
-        z, cache = zstandard.ZstdDecompressor(), WordHash()
-        head = pdf[pdf["b"].isna()]
-        if not len(head):
-            return pd.DataFrame({"a": [], "b": []}, dtype="int64")
-        one = set(_shingles(z.decompress(head["body"].iloc[0]), shingle))
-        good = []
-        for b, body in zip(pdf["b"], pdf["body"]):
-            if b == b and b is not None:
-                two = set(_shingles(z.decompress(body), shingle))
-                both = len(one & two)
-                if both and 100 * both >= least * (len(one) + len(two) - both):
-                    good.append(int(b))
-        return pd.DataFrame({"a": [int(pdf["a"].iloc[0])] * len(good), "b": good}, dtype="int64")
+    def decide(batches):
+        z, held, one = zstandard.ZstdDecompressor(), None, set()
+        for t in batches:
+            good = []
+            for a, b, body in zip(t["a"].tolist(), t["b"].tolist(), t["body"].tolist()):
+                if b is None or b != b:
+                    held, one = a, set(_shingles(z.decompress(body), shingle))
+                elif a == held:
+                    two = set(_shingles(z.decompress(body), shingle))
+                    both = len(one & two)
+                    if both and 100 * both >= least * (len(one) + len(two) - both):
+                        good.append((a, int(b)))
+            yield pd.DataFrame(good, columns=["a", "b"], dtype="int64")
 
-    return left.unionByName(right).groupBy("a", "slice").applyInPandas(decide, "a long, b long")
+    rows = left.unionByName(right).repartition("a", "slice").sortWithinPartitions("a", "slice", F.asc_nulls_first("b"))
+    return rows.mapInPandas(decide, "a long, b long")
 
 
 def _shingles(text: bytes, size: int) -> list[tuple]:
@@ -212,20 +222,25 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, least: int = 80, rows: in
     sets = stash(only.mapInPandas(squeeze, "doc_id long, body binary"), "texts")
     free_shuffles(spark)
     links = stash(_verify(pairs, sets, least, shingle), "links")
-    tried = pairs
-    for turn in range(3):  # links across components: first tries, then (only where needed) all of the rest
-        roots = components(links)
-        place = in_bucket.join(roots.withColumnRenamed("node", "b"), "b", "left").select("k", "b", F.coalesce("root", "b").alias("root"))
-        mixed = place.groupBy("k").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.count(F.lit(1)).alias("n")).filter("r0 <> r1")
-        rest = place.join(mixed.select("k", "n"), "k").join(sk.withColumnRenamed("doc_id", "b"), "b")
-        more = _across(rest, bits, FIRST_TRIES if turn == 0 else None).join(tried, ["a", "b"], "left_anti")
-        more = cut(more.distinct())
-        if more.isEmpty():
-            break
-        good = _verify(more.select("a", "b"), sets, least, shingle)
-        links = stash(links.unionByName(good), "links")
-        tried = cut(tried.unionByName(more.select("a", "b")))
-        free_shuffles(spark)
+    free_shuffles(spark)
+    # across components
+    size = reps.join(sig.select("doc_id", "n_shingles").dropDuplicates(["doc_id"]), "doc_id").select("doc_id", "n_shingles", "sketch")
+    roots = components(links)
+    place = in_bucket.select("k", "b").join(roots.withColumnRenamed("node", "b"), "b", "left").select("k", "b", F.coalesce("root", "b").alias("root"))
+    counts = place.select("b", "root").distinct().groupBy("root").agg(F.count(F.lit(1)).alias("size"))
+    mixed = place.groupBy("k").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).filter("r0 <> r1").select("k")
+    rest = cut(place.join(mixed, "k").join(counts, "root").select("k", "b", "root", "size"))
+    here = rest.select("k", F.col("root").alias("other"), F.col("size").alias("other_size")).distinct()
+    smaller = (F.col("size") < F.col("other_size")) | ((F.col("size") == F.col("other_size")) & (F.col("root") < F.col("other")))
+    visits = cut(rest.join(here, "k").filter(smaller).select(F.col("b").alias("x"), "other", "other_size").distinct())
+    x_side, y_side = (size.select(F.col("doc_id").alias(c), F.col("n_shingles").alias(f"n{c}"), F.col("sketch").alias(f"s{c}")) for c in ("x", "other"))
+    near = F.least("nx", "nother") * 100 >= F.greatest("nx", "nother") * least
+    single = visits.filter("other_size = 1").join(x_side, "x").join(y_side, "other").filter(near).filter(apart("sx", "sother") <= bits)
+    single = single.select(F.least("x", "other").alias("a"), F.greatest("x", "other").alias("b")).join(pairs.select("a", "b"), ["a", "b"], "left_anti")
+    grouped = visits.filter("other_size > 1").select("x", F.col("other").alias("root"))
+    more = _verify(single, sets, least, shingle).unionByName(_against(grouped, roots, sets, least, shingle))
+    links = stash(links.unionByName(more), "links")
+    free_shuffles(spark)
     roots = components(links)
     both = member.join(roots, member["rep"] == roots["node"], "left")
     # rows of one doc_id with different sets tie their components together
@@ -237,42 +252,46 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, least: int = 80, rows: in
     return comp.select("doc_id", "n_shingles", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"))
 
 
-def _across(rows: DataFrame, bits: int, tries: int | None) -> DataFrame:
-    """Candidate pairs (a, b) between different components of one bucket. rows: k, b, root, root count n, sketch.
+def _against(visits: DataFrame, roots: DataFrame, sets: DataFrame, least: int, shingle: int) -> DataFrame:
+    """Links (a, b) between documents x and members of other components: visits (x, root). At most one per x and slice.
 
-    A bucket of n rows is dealt into blocks of BLOCK rows; a row goes to the blocks it must meet, so one task holds two
-    blocks at most. With `tries`, the closest pairs of every two components in a block pair; else all pairs.
+    A component is dealt into slices of about MEMBERS members and its visitors into slices of about VISITORS; every
+    member slice meets every visitor slice in one task of bounded size.
     """
-    blocks = F.ceil(F.col("n") / BLOCK).cast("long")
-    own = F.pmod(F.xxhash64("b"), blocks)
-    meets = F.transform(F.sequence(F.lit(0).cast("long"), blocks - 1), lambda j: F.struct(F.least(own, j).alias("x"), F.greatest(own, j).alias("y")))
-    dealt = rows.select("k", "b", "root", "sketch", own.alias("own"), F.explode(meets).alias("m")).select("k", "m.x", "m.y", "own", "b", "root", "sketch")
-
-    def search(pdf):
-        x, y = pdf["x"].iloc[0], pdf["y"].iloc[0]
-        one, two = (pdf, pdf) if x == y else (pdf[pdf["own"] == x], pdf[pdf["own"] == y])
-        if not len(one) or not len(two):
-            return pd.DataFrame({"a": [], "b": []}, dtype="int64")
-        s2 = np.frombuffer(b"".join(two["sketch"]), np.uint8).reshape(len(two), -1)
-        s1 = np.frombuffer(b"".join(one["sketch"]), np.uint8).reshape(len(one), -1)
-        r1, r2, b1, b2 = (c.to_numpy() for c in (one["root"], two["root"], one["b"], two["b"]))
-        got = []
-        for i in range(len(one)):
-            j = np.flatnonzero((r2 != r1[i]) & ((b1[i] < b2) | (x != y)))
-            if len(j):
-                d = _far(s1[i], s2[j])
-                j, d = j[d <= bits], d[d <= bits]
-                got.append(pd.DataFrame({"d": d, "a": np.minimum(b1[i], b2[j]), "b": np.maximum(b1[i], b2[j]), "p": np.minimum(r1[i], r2[j]), "q": np.maximum(r1[i], r2[j])}))
-                if tries:
-                    got[-1] = got[-1].sort_values("d").groupby(["p", "q"]).head(tries)
-        if not got:
-            return pd.DataFrame({"a": [], "b": []}, dtype="int64")
-        all_ = pd.concat(got)
-        if tries:
-            all_ = all_.sort_values("d").groupby(["p", "q"]).head(tries)
-        return all_[["a", "b"]].astype("int64")
-
-    return dealt.groupBy("k", "x", "y").applyInPandas(search, "a long, b long")
+    wanted = cut(visits.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / VISITORS).cast("long").alias("vs")))
+    # the root itself is a member: components() lists every other node
+    every = roots.select("node", "root").unionByName(roots.select(F.col("root").alias("node"), "root").distinct()).distinct()
+    member = every.join(wanted, "root")
+    sizes = member.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / MEMBERS).cast("long").alias("ms"))
+    plan = cut(wanted.join(sizes, "root"))
+    texts = sets.select("doc_id", "body")
+    zero = F.lit(0).cast("long")
+    m = every.join(plan, "root").select("root", F.col("node").alias("doc_id"), F.pmod(F.xxhash64("node"), F.col("ms")).alias("i"), F.explode(F.sequence(zero, F.col("vs") - 1)).alias("j"), F.lit(0).alias("visitor"))
+    v = visits.join(plan, "root").select("root", F.col("x").alias("doc_id"), F.explode(F.sequence(zero, F.col("ms") - 1)).alias("i"), F.pmod(F.xxhash64("x"), F.col("vs")).alias("j"), F.lit(1).alias("visitor"))
+    rows = m.unionByName(v).join(texts, "doc_id")
+
+    def meet(pdf):
+        z, number = zstandard.ZstdDecompressor(), {}
+        mine = pdf["visitor"].to_numpy() == 0
+        ids = pdf["doc_id"].to_numpy(np.int64)
+        flat = [np.array(list({number.setdefault(x, len(number)) for x in _shingles(z.decompress(b), shingle)}), np.int64) for b in pdf["body"]]
+        members = [i for i in np.flatnonzero(mine).tolist() if len(flat[i])]
+        good = []
+        if members:
+            size = np.array([len(flat[i]) for i in members])
+            joined, starts = np.concatenate([flat[i] for i in members]), np.concatenate([[0], np.cumsum(size)[:-1]])
+            seen = np.zeros(len(number), np.int64)
+            for i in np.flatnonzero(~mine).tolist():
+                seen[flat[i]] = 1
+                both = np.add.reduceat(seen[joined], starts)
+                seen[flat[i]] = 0
+                hit = np.flatnonzero(100 * both >= least * (len(flat[i]) + size - both))
+                if len(hit) and len(flat[i]):
+                    y = ids[members[hit[0]]]
+                    good.append((min(ids[i], y), max(ids[i], y)))
+        return pd.DataFrame(good, columns=["a", "b"], dtype="int64")
+
+    return rows.groupBy("root", "i", "j").applyInPandas(meet, "a long, b long")
 
 
 def drop_near_duplicates(docs: DataFrame, shingle: int = 5, least: int = 80) -> DataFrame:
