@@ -46,13 +46,30 @@ def stash(df: DataFrame, label: str) -> DataFrame:
 
 
 def free_shuffles(spark: SparkSession) -> None:
-    """Let Spark drop the shuffle files of finished jobs now instead of at the next garbage collection."""
+    """Let Spark drop the shuffle files of finished jobs now instead of at the next garbage collection.
+
+    The session holds on to its latest execution, so an empty one comes first.
+    """
     import gc
 
+    spark.range(1).write.format("noop").mode("overwrite").save()
     gc.collect()
     spark.sparkContext._jvm.System.gc()
 
 
+def trim() -> None:
+    """Give freed memory of a Python worker back: workers live on between tasks."""
+    import ctypes
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
 def small(df: DataFrame, most_rows: int) -> DataFrame:
     """df marked for broadcast if it has at most most_rows rows, else as it is (a shuffled join, split by AQE)."""
     return F.broadcast(df) if df.limit(most_rows + 1).count() <= most_rows else df
@@ -142,7 +159,7 @@ def unpack(blob: bytes) -> list[np.ndarray]:
 CHUNK = "chunk long, ids binary, sizes binary, body binary"
 
 
-def chunked(docs: DataFrame, chunk_bytes: int = 3_000_000) -> DataFrame:
+def chunked(docs: DataFrame, chunk_bytes: int = 2_000_000) -> DataFrame:
     """Documents (doc_id, text) as compressed blocks of about chunk_bytes of text, cut in the shared folder.
 
     A block is chosen by a hash of doc_id, so rows of one doc_id share a block. ids: int64 in ascending order,

@@ -21,10 +21,12 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from wideappeal.llm.common import bucket_of, chunked, free_shuffles, mix, pack, parts, stash, unblock, unpack
+from wideappeal.llm.common import bucket_of, chunked, free_shuffles, mix, pack, parts, stash, trim, unblock, unpack
 
 GRAM = 28
-PIECE = 1 << 20
+PIECE = 1 << 18
+#: Buckets per shuffle partition: a task sorts one at a time.
+SPLIT = 3
 _BYTES = np.random.default_rng(7).integers(0, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _MUL = np.random.default_rng(8).integers(0, 1 << 63, 64, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 ANSWER = "chunk long, kind int, blob binary"
@@ -139,32 +141,39 @@ def _ask(length: int, buckets: int):
                 u = Units(sizes, body, length, False)
                 order, _, heads, doc = u.classes(_same(ids))
                 first = order[heads]
-                yield from _deal(chunk, ids, u.cover[first], buckets, (_short(u.cover[first], 6), 6), (_short(u.kind[first], 5), 5), (doc[heads], 4))
+                yield from _deal(chunk, u.cover[first], buckets, (_short(u.cover[first], 6), 6), (_short(u.kind[first], 5), 5), _plain(ids[doc[heads]]))
+                del u, order, doc, first
+            trim()
 
     return work
 
 
-def _deal(chunk, ids, key, buckets, *columns):
+def _plain(ids: np.ndarray) -> tuple[np.ndarray, int]:
+    """Document ids, shifted to keep their order, with the bytes they need (high bytes are alike and compress)."""
+    return ids.view(np.uint64) ^ np.uint64(1 << 63), 8
+
+
+def _deal(chunk, key, buckets, *columns):
     """Rows (bucket, chunk, blob) of columns sorted by key."""
     b = bucket_of(key, buckets)
     cuts = np.flatnonzero(np.diff(b)) + 1
     starts, ends = [0, *cuts.tolist()], [*cuts.tolist(), len(b)]
-    rows = [(int(b[x]), int(chunk), pack(*[(c[x:y], w) for c, w in columns], (ids, 8))) for x, y in zip(starts, ends) if y > x]
+    rows = [(int(b[x]), int(chunk), pack(*[(c[x:y], w) for c, w in columns])) for x, y in zip(starts, ends) if y > x]
     if rows:
         yield pd.DataFrame(rows, columns=["bucket", "chunk", "blob"])
 
 
 def _gather(pdf: pd.DataFrame, n: int):
-    """n columns, the true doc_id and the row number of the note, over all notes of a bucket."""
+    """n columns, the doc_id (last column) and the row number of the note, over all notes of a bucket."""
     got = [unpack(b) for b in pdf["blob"]]
     columns = [np.concatenate([g[i] for g in got]) for i in range(n)]
-    ids = np.concatenate([g[n].view("<i8")[g[n - 1].astype(np.int64)] for g in got])
-    return columns, ids, np.repeat(np.arange(len(got)), [len(g[0]) for g in got])
+    ids = np.concatenate([g[n] for g in got])
+    return columns, (ids ^ np.uint64(1 << 63)).view(np.int64), np.repeat(np.arange(len(got)), [len(g[0]) for g in got])
 
 
 def _settle(pdf: pd.DataFrame) -> pd.DataFrame:
     """One bucket of units: 0: classes that an earlier document has too; 1: smallest documents of classes to be sorted by suffix."""
-    (cover, kind, doc), ids, note = _gather(pdf, 3)
+    (cover, kind), ids, note = _gather(pdf, 2)
     order = np.lexsort((ids, kind, cover))
     c, k, d = cover[order], kind[order], ids[order]
     new_c, new_k = np.ones(len(c), bool), np.ones(len(c), bool)
@@ -176,7 +185,7 @@ def _settle(pdf: pd.DataFrame) -> pd.DataFrame:
     kinds = np.add.reduceat(new_k.astype(np.int64), np.flatnonzero(new_c))
     several = (kinds > 1) & (low < high)
     mixed = several[gc] & ~whole
-    return _answers(pdf, note[order], ((0, whole), (1, mixed)), ((doc[order], 4), (k, 5)))
+    return _answers(pdf, note[order], ((0, whole), (1, mixed)), (_plain(d), (k, 5)))
 
 
 def _answers(pdf, note, kinds, columns):
@@ -196,17 +205,18 @@ def _listed(answers: pd.DataFrame, kind: int, n: int):
     return [np.concatenate([g[i] for g in got]) if got else np.empty(0, np.uint64) for i in range(n)]
 
 
-def _member(doc: np.ndarray, kind: np.ndarray, listed) -> np.ndarray:
-    """Which (doc, class) are listed."""
+def _member(ids: np.ndarray, doc: np.ndarray, kind: np.ndarray, listed) -> np.ndarray:
+    """Which (document, class) are listed (by doc_id)."""
     d, k = listed
-    return np.isin(doc.astype(np.uint64) << np.uint64(40) | _short(kind, 5), d << np.uint64(40) | k)
+    row = np.searchsorted(ids, (d ^ np.uint64(1 << 63)).view(np.int64)).astype(np.uint64)
+    return np.isin(doc.astype(np.uint64) << np.uint64(40) | _short(kind, 5), row << np.uint64(40) | k)
 
 
-def _open(u: Units, same, answers):
+def _open(u: Units, ids, same, answers):
     order, group, heads, doc = u.classes(same)
     first = order[heads]
     head_doc = doc[heads]
-    mixed = _member(head_doc, u.kind[first], _listed(answers, 1, 2))
+    mixed = _member(ids, head_doc, u.kind[first], _listed(answers, 1, 2))
     s1, s2 = u.s1[first[mixed]], u.s2[first[mixed]]
     size = s2 - s1 + 1
     starts = np.repeat(s1 - np.concatenate([[0], np.cumsum(size)[:-1]]), size) + np.arange(size.sum()) if len(size) else np.empty(0, np.int64)
@@ -222,13 +232,15 @@ def _suffixes(length: int, buckets: int):
         if not (right["kind"] == 1).any():
             return pd.DataFrame({"bucket": [], "chunk": [], "blob": []})
         u = Units(sizes, body, length, True)
-        *_, window, owner = _open(u, _same(ids), right)
+        *_, window, owner = _open(u, ids, _same(ids), right)
         order = np.lexsort((owner, window))
         w = window[order]
         head = np.ones(len(w), bool)
         head[1:] = w[1:] != w[:-1]
         w, o = w[head], owner[order][head]
-        rows = list(_deal(left["chunk"].iloc[0], ids, w, buckets, (_short(w, 6), 6), (o, 4)))
+        rows = list(_deal(left["chunk"].iloc[0], w, buckets, (_short(w, 6), 6), _plain(ids[o])))
+        del u
+        trim()
         return pd.concat(rows) if rows else pd.DataFrame({"bucket": [], "chunk": [], "blob": []})
 
     return work
@@ -236,7 +248,7 @@ def _suffixes(length: int, buckets: int):
 
 def _sort_suffixes(pdf: pd.DataFrame) -> pd.DataFrame:
     """One bucket of single suffixes: those that an earlier document has."""
-    (window, doc), ids, note = _gather(pdf, 2)
+    (window,), ids, note = _gather(pdf, 1)
     order = np.lexsort((ids, window))
     w, d = window[order], ids[order]
     head = np.ones(len(w), bool)
@@ -251,8 +263,8 @@ def _finish(length: int):
         for ids, sizes, body in zip(left["ids"], left["sizes"], left["body"]):
             ids, sizes, body = unblock(ids, sizes, body)
             u = Units(sizes, body, length, True)
-            order, group, heads, doc, head_doc, first, starts, window, owner = _open(u, _same(ids), right)
-            whole = _member(head_doc, u.kind[first], _listed(right, 0, 2))
+            order, group, heads, doc, head_doc, first, starts, window, owner = _open(u, ids, _same(ids), right)
+            whole = _member(ids, head_doc, u.kind[first], _listed(right, 0, 2))
             on = whole[group] | (doc > head_doc[group]) if len(order) else np.empty(0, bool)
             step = np.zeros(len(body) + 1, np.int32)
             got = order[on]
@@ -275,6 +287,8 @@ def _finish(length: int):
                 kept = raw[at : at + size][~c] if spans else raw[at : at + size]
                 rows.append((doc_id, size, int(c.sum()), spans, hashlib.sha256(kept.tobytes()).hexdigest(), kept.tobytes()))
                 at += size
+            del u, step, covered
+        trim()
         return pd.DataFrame(rows, columns=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
 
     return work
@@ -290,7 +304,7 @@ def remove_repeats(docs: DataFrame, length: int = 50, with_text: bool = False) -
     spark = docs.sparkSession
     blocks = chunked(docs)
     free_shuffles(spark)
-    n = parts(spark)
+    n = SPLIT * parts(spark)
     notes = blocks.mapInPandas(_ask(length, n), NOTE)
     units = stash(notes.groupBy("bucket").applyInPandas(_settle, ANSWER), "units")
     free_shuffles(spark)
