@@ -22,7 +22,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from wideappeal.llm.common import WordHash, cut, free_shuffles, hashed, mix, stash, words_of
+from wideappeal.llm.common import WordHash, cut, free_shuffles, hashed, mix, stash, trim, words_of
 
 ROWS, BANDS = 7, 36
 SKETCH_BITS = 1024
@@ -81,11 +81,15 @@ def likeness(differing_bits, n: int, bits: int = SKETCH_BITS):
 
 
 def most_bits(least_similarity: float, n: int, bits: int = SKETCH_BITS, sigmas: float = 5.0) -> int:
-    """Largest XOR count that pairs of at least that similarity reach, but for `sigmas` deviations."""
+    """Largest XOR count that pairs of at least that similarity reach, but for `sigmas` deviations.
+
+    Two deviations add up: of the number of differing MinHash values (binomial), and of values that fall on one bit.
+    """
     miss = n * (1 - least_similarity)
-    miss += sigmas * math.sqrt(n * least_similarity * (1 - least_similarity))
-    expect = bits / 2 * (1 - math.exp(-4 * min(miss, n) / bits))
-    return int(expect + sigmas * math.sqrt(bits) / 2)
+    expect = bits / 2 * (1 - math.exp(-4 * miss / bits))
+    slope = 2 * math.exp(-4 * miss / bits)  # bits for one more differing value
+    spread = math.hypot(slope * math.sqrt(n * least_similarity * (1 - least_similarity)), 2 * miss / math.sqrt(bits / 2))
+    return math.ceil(expect + sigmas * spread)
 
 
 _POP = np.array([bin(i).count("1") for i in range(256)], np.uint16)
@@ -117,6 +121,7 @@ def signatures(docs: DataFrame, shingle: int, rows: int = ROWS, bands: int = BAN
                 key2 = int(s.sum(dtype=np.uint64) >> np.uint64(1))
                 out.append((doc_id, len(s), f"{key:x}-{key2:x}", k.astype(np.int64), odd_sketch(mh).tobytes()))
             yield pd.DataFrame(out, columns=["doc_id", "n_shingles", "set_key", "bands", "sketch"])
+        trim()
 
     rows_ = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     return rows_.mapInPandas(work, "doc_id long, n_shingles long, set_key string, bands array<long>, sketch binary")
