@@ -106,7 +106,7 @@ class Units:
         s2 = np.flatnonzero(last & valid)
         if self.window is not None:
             self.window[at : at + len(hw)] = mix(hw)
-        cover = hg[place[s1]]
+        cover = mix(hg[place[s1]] * _MUL[44])  # least grams have small hashes: mixed anew, so buckets are even
         span = (s2 - s1).astype(np.uint64)
         offset = (place[s1] - s1).astype(np.uint64)
         kind = mix(hw[s1] * _MUL[40] + hw[s2] * _MUL[41] + span * _MUL[42] + offset * _MUL[43])
