@@ -52,15 +52,22 @@ def fit(docs: DataFrame, train: Column, sample_rows: int = SAMPLE_ROWS) -> dict:
         m = np.array([[r["by"].get(x, 0) for x in langs] for r in rows], np.float64).reshape(len(rows), len(langs))
         return names, m
 
+    def log_frequency(m):
+        """Frequencies smoothed towards those of all languages, so a language with few rows gains nothing by it."""
+        if not m.size:
+            return m
+        overall = (m.sum(1, keepdims=True) + 0.1) / (m.sum() + 0.1 * len(m))
+        return np.log((m + 3.0 * overall) / (m.sum(0) + 3.0))
+
     names, m = table(known, "w")
-    word_lp = np.log((m + 0.1) / (m.sum(0) + 0.1 * max(1, len(names)))) if langs else m
+    word_lp = log_frequency(m)
     gnames, gm = table(g, "g")
     size = np.array([len(x) for x in gnames], np.int64)
     gram_lp = np.zeros_like(gm)
     for k in range(1, LONGEST + 1):
         at = size == k
         if at.any():
-            gram_lp[at] = np.log((gm[at] + 0.1) / (gm[at].sum(0) + 0.1 * at.sum()))
+            gram_lp[at] = log_frequency(gm[at])
     return {"langs": langs, "words": names, "word_lp": word_lp.astype(np.float32), "grams": gnames, "gram_lp": gram_lp.astype(np.float32)}
 
 
