@@ -126,6 +126,7 @@ class Prefs:
             self.wid, self.g = rows["wid"].to_numpy(np.int64), rows[self.cols].to_numpy(np.float64)
             self.u = kernel.unit(self.g)
             self.size = len(self.wid)
+            self.free, self.gone = np.ones(self.size, bool), set()
         else:
             self.frame = cut(units(w.select("wid", *self.cols), "g"))
             self.size = self.frame.count()
@@ -149,8 +150,16 @@ class Prefs:
             total = size - self.u @ direction
             key = np.zeros(self.size) if first_only else np.round(total, 9)
             if exclude:
-                key = np.where(np.isin(self.wid, list(used)), -np.inf, key)
-            order = np.lexsort((self.wid, -key))[:n]
+                for x in used - self.gone:
+                    self.free[np.searchsorted(self.wid, x)] = False
+                self.gone |= used
+                key = np.where(self.free, key, -np.inf)
+            if n == 1:  # wids ascend: the first maximum has the smallest
+                order = [int(key.argmax())] if self.size else []
+            else:
+                some = np.argpartition(-key, min(n, self.size) - 1)[:n]
+                some = np.flatnonzero(key >= key[some].min())
+                order = some[np.lexsort((self.wid[some], -key[some]))][:n]
             return [(int(self.wid[i]), self.g[i].astype(int).tolist(), float(total[i])) for i in order if key[i] > -np.inf]
         rest = self.frame
         if exclude and used:

@@ -27,9 +27,9 @@ def uniform(spark: SparkSession, n: int, m: int = 3, seed: int = 0, hashed: bool
 
 
 def correlated(spark: SparkSession, n: int, m: int = 3, seed: int = 0) -> DataFrame:
-    """A shared level with a tenth of it as noise."""
+    """Nine tenths of a shared level, one tenth of noise."""
     base = _h("co", 0, seed)
-    return spark.range(n).select(F.col("id").alias("pid"), *[_grid(base + (_h("co", i, seed) - TOP / 2) / 10).alias(f"a{i}") for i in range(1, m + 1)])
+    return spark.range(n).select(F.col("id").alias("pid"), *[_grid(base * 0.9 + _h("co", i, seed) / 10).alias(f"a{i}") for i in range(1, m + 1)])
 
 
 def anticorrelated(spark: SparkSession, n: int, m: int = 3, seed: int = 0) -> DataFrame:
