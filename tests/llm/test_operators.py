@@ -451,3 +451,32 @@ def test_bad_sources_take_their_documents_along(spark):
     rows = [(i, "short", "junk") for i in range(300)] + [(300, good, "junk")] + [(400 + i, good, f"s{i % 5}") for i in range(200)] + [(900, good, None)]
     got = {r["doc_id"]: r["kept"] for r in quality.judge(spark.createDataFrame(rows, "doc_id long, text string, source string"), ["doc_id"]).collect()}
     assert not got[300] and got[400] and got[900] and sum(got.values()) == 201
+
+
+# --- suffix sorting
+@given(st.lists(st.text(alphabet="ab\0", max_size=90).map(str.encode), max_size=12), st.binary(max_size=120))
+@settings(max_examples=150, deadline=None)
+def test_suffix_order_equals_sorting(strings, tail):
+    from wideappeal.llm import diffcover
+
+    strings = [s for s in [*strings, tail * 3] if s]
+    if not strings:
+        return
+    text = np.frombuffer(b"".join(strings), np.uint8)
+    block = diffcover.Block(text, np.array([len(s) for s in strings]))
+    suffix = lambda i: bytes(text[i : block.end[i]])
+    order = block.sort(np.arange(len(text))).tolist()
+    assert [suffix(i) for i in order] == sorted(suffix(i) for i in range(len(text)))
+    long = np.array([i for i in order if block.end[i] - i >= 13], np.int64)
+    group = block.runs(long, 13)
+    assert [suffix(i)[:13] for i in long] == sorted(suffix(i)[:13] for i in long)
+    assert len(set(group.tolist())) == len({suffix(i)[:13] for i in long})
+
+
+def test_cover_reaches_every_pair():
+    from wideappeal.llm import diffcover
+
+    assert diffcover.shifts().min() >= 0
+    with pytest.raises(ValueError):
+        diffcover.shifts((0, 1, 2))
+    assert diffcover.suffix_array(b"banana").tolist() == [5, 3, 1, 0, 4, 2]

@@ -1,12 +1,14 @@
 """Removal of byte strings that already start in an earlier document, suffix bucket by suffix bucket.
 
-Every `length`-byte window (a suffix cut to that depth) belongs to one bucket: the fingerprint of its least `GRAM`-byte
-gram. These least grams are a cover: two equal windows always hold an aligned sample position, wherever they lie, as
-with a difference cover, but at 8 % of the positions instead of 19 to 31 %, and aligned across documents. The windows
-of one cover position form a unit, a run of neighbouring suffixes. The class of a unit (fingerprint of all bytes its
-windows touch) plays the part of the precomputed cover rank: it settles long ties, i.e. runs of suffixes that agree
-throughout, without looking at them again. Only units whose bucket holds several classes are sorted suffix by suffix.
-Buckets are ranges of the fingerprint and are sorted one at a time; a task holds one bucket.
+Blockwise suffix sorting over many machines, in two steps that both settle long ties by ranks worked out beforehand.
+
+1. Every `length`-byte window (a suffix cut to that depth) belongs to one bucket: the fingerprint of its least
+   GRAM-byte gram, so equal windows always meet. The windows of one such gram form a unit, a run of neighbouring
+   suffixes with one small piece of text. Units whose texts are equal (by fingerprint) tie throughout; the smallest
+   document of such a class settles all its members at once. Only classes that share a bucket with another go on.
+2. Buckets are ranges of the fingerprint. The texts of a bucket's open classes are one block; its suffixes are sorted
+   with a difference cover (`diffcover`), one bucket at a time, and neighbours that agree on `length` bytes are the
+   repeats. A difference cover over the whole corpus would sample 19 to 31 % of all positions; step 1 leaves a few.
 
 Blocks of documents (`chunked`) first keep one entry per class, its smallest document, so a passage shared by very many
 documents reaches its bucket once per block.
@@ -21,9 +23,11 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from wideappeal.llm import diffcover
 from wideappeal.llm.common import bucket_of, chunked, free_shuffles, mix, pack, parts, stash, trim, unblock, unpack
 
-GRAM = 28
+#: Least gram, and most windows a unit may have.
+GRAM, MOST_WINDOWS = 28, 40
 PIECE = 1 << 18
 #: Buckets per shuffle partition: a task sorts one at a time.
 SPLIT = 3
@@ -63,12 +67,11 @@ def _hashes(raw: np.ndarray, gram: int, length: int) -> tuple[np.ndarray, np.nda
 class Units:
     """Units of a block: s1, s2 (first and last window start in the block), doc, cover (bucket fingerprint), kind (class)."""
 
-    def __init__(self, sizes: np.ndarray, body: bytes, length: int, want_windows: bool):
-        gram = min(GRAM, length)
+    def __init__(self, sizes: np.ndarray, body: bytes, length: int):
+        gram = min(length, max(GRAM, length - MOST_WINDOWS + 1))
         n = np.maximum(sizes, 0)
         ends = np.cumsum(n)
         raw = np.frombuffer(body, np.uint8)
-        self.window = np.zeros(len(raw), np.uint64) if want_windows else None
         out: list[list] = [[], [], [], [], []]
         i = 0
         while i < len(n):  # pieces of whole documents
@@ -104,8 +107,6 @@ class Units:
         last = np.ones(len(place), bool)
         last[:-1] = new[1:] | ~valid[1:]
         s2 = np.flatnonzero(last & valid)
-        if self.window is not None:
-            self.window[at : at + len(hw)] = mix(hw)
         cover = mix(hg[place[s1]] * _MUL[44])  # least grams have small hashes: mixed anew, so buckets are even
         span = (s2 - s1).astype(np.uint64)
         offset = (place[s1] - s1).astype(np.uint64)
@@ -138,7 +139,7 @@ def _ask(length: int, buckets: int):
         for t in batches:
             for chunk, ids, sizes, body in zip(t["chunk"], t["ids"], t["sizes"], t["body"]):
                 ids, sizes, body = unblock(ids, sizes, body)
-                u = Units(sizes, body, length, False)
+                u = Units(sizes, body, length)
                 order, _, heads, doc = u.classes(_same(ids))
                 first = order[heads]
                 yield from _deal(chunk, u.cover[first], buckets, (_short(u.cover[first], 6), 6), (_short(u.kind[first], 5), 5), _plain(ids[doc[heads]]))
@@ -154,11 +155,14 @@ def _plain(ids: np.ndarray) -> tuple[np.ndarray, int]:
 
 
 def _deal(chunk, key, buckets, *columns):
-    """Rows (bucket, chunk, blob) of columns sorted by key."""
+    """Rows (bucket, chunk, blob) of columns sorted by key. A column of three has its ends: values of varying length."""
     b = bucket_of(key, buckets)
     cuts = np.flatnonzero(np.diff(b)) + 1
-    starts, ends = [0, *cuts.tolist()], [*cuts.tolist(), len(b)]
-    rows = [(int(b[x]), int(chunk), pack(*[(c[x:y], w) for c, w in columns])) for x, y in zip(starts, ends) if y > x]
+    rows = []
+    for x, y in zip([0, *cuts.tolist()], [*cuts.tolist(), len(b)]):
+        if y > x:
+            part = [(c[0][x:y], c[1]) if len(c) == 2 else (c[0][(c[2][x - 1] if x else 0) : c[2][y - 1]], c[1]) for c in columns]
+            rows.append((int(b[x]), int(chunk), pack(*part)))
     if rows:
         yield pd.DataFrame(rows, columns=["bucket", "chunk", "blob"])
 
@@ -212,49 +216,60 @@ def _member(ids: np.ndarray, doc: np.ndarray, kind: np.ndarray, listed) -> np.nd
     return np.isin(doc.astype(np.uint64) << np.uint64(40) | _short(kind, 5), row << np.uint64(40) | k)
 
 
-def _open(u: Units, ids, same, answers):
-    order, group, heads, doc = u.classes(same)
-    first = order[heads]
-    head_doc = doc[heads]
-    mixed = _member(ids, head_doc, u.kind[first], _listed(answers, 1, 2))
-    s1, s2 = u.s1[first[mixed]], u.s2[first[mixed]]
-    size = s2 - s1 + 1
-    starts = np.repeat(s1 - np.concatenate([[0], np.cumsum(size)[:-1]]), size) + np.arange(size.sum()) if len(size) else np.empty(0, np.int64)
-    window = u.window[starts] if len(starts) else np.empty(0, np.uint64)
-    return order, group, heads, doc, head_doc, first, starts, window, np.repeat(head_doc[mixed], size)
+def _spans(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """All positions of the given runs, one run after the other."""
+    if not len(sizes):
+        return np.empty(0, np.int64)
+    return np.repeat(starts - np.concatenate([[0], np.cumsum(sizes)[:-1]]), sizes) + np.arange(sizes.sum())
 
 
 def _suffixes(length: int, buckets: int):
+    """Block and its answers -> notes (class, document, length, text) of its open classes."""
+    nothing = pd.DataFrame({"bucket": [], "chunk": [], "blob": []})
+
     def work(left, right):
-        if not len(left):
-            return pd.DataFrame({"bucket": [], "chunk": [], "blob": []})
+        if not len(left) or not (right["kind"] == 1).any():
+            return nothing
         ids, sizes, body = unblock(left["ids"].iloc[0], left["sizes"].iloc[0], left["body"].iloc[0])
-        if not (right["kind"] == 1).any():
-            return pd.DataFrame({"bucket": [], "chunk": [], "blob": []})
-        u = Units(sizes, body, length, True)
-        *_, window, owner = _open(u, ids, _same(ids), right)
-        order = np.lexsort((owner, window))
-        w = window[order]
-        head = np.ones(len(w), bool)
-        head[1:] = w[1:] != w[:-1]
-        w, o = w[head], owner[order][head]
-        rows = list(_deal(left["chunk"].iloc[0], w, buckets, (_short(w, 6), 6), _plain(ids[o])))
-        del u
+        u = Units(sizes, body, length)
+        order, _, heads, doc = u.classes(_same(ids))
+        first, owner = order[heads], doc[heads]
+        on = _member(ids, owner, u.kind[first], _listed(right, 1, 2))
+        first, owner = first[on], owner[on]
+        size = u.s2[first] - u.s1[first] + length
+        text = np.frombuffer(body, np.uint8)[_spans(u.s1[first], size)]
+        rows = list(_deal(left["chunk"].iloc[0], u.cover[first], buckets, (_short(u.kind[first], 5), 5), _plain(ids[owner]), (size, 3), (text, 1, np.cumsum(size))))
+        del u, text
         trim()
-        return pd.concat(rows) if rows else pd.DataFrame({"bucket": [], "chunk": [], "blob": []})
+        return pd.concat(rows) if rows else nothing
 
     return work
 
 
-def _sort_suffixes(pdf: pd.DataFrame) -> pd.DataFrame:
-    """One bucket of single suffixes: those that an earlier document has."""
-    (window,), ids, note = _gather(pdf, 1)
-    order = np.lexsort((ids, window))
-    w, d = window[order], ids[order]
-    head = np.ones(len(w), bool)
-    head[1:] = w[1:] != w[:-1]
-    seen = d > d[np.flatnonzero(head)][np.cumsum(head) - 1]
-    return _answers(pdf, note[order], ((2, seen),), ((w, 6),))
+def _sort_suffixes(length: int):
+    """One bucket: sort all suffixes of its open classes; answer which windows of each an earlier document has."""
+
+    def work(pdf: pd.DataFrame) -> pd.DataFrame:
+        got = [unpack(b) for b in pdf["blob"]]
+        kind, doc, size, text = (np.concatenate([g[i] for g in got]) for i in range(4))
+        note = np.repeat(np.arange(len(got)), [len(g[0]) for g in got])
+        size = size.astype(np.int64)
+        start = np.cumsum(size) - size
+        block = diffcover.Block(text.astype(np.uint8), size)
+        windows = size - length + 1
+        order = block.sort(_spans(start, windows))
+        unit = np.searchsorted(start, order, side="right") - 1
+        group = block.runs(order, length)
+        ids = (doc[unit] ^ np.uint64(1 << 63)).view(np.int64)
+        least = np.minimum.reduceat(ids, np.searchsorted(group, np.arange(group[-1] + 1)))
+        seen = ids > least[group]
+        mask = np.bincount(unit[seen], np.exp2((order - start[unit])[seen]), len(size)).astype(np.uint64)
+        out = _answers(pdf, note, ((2, mask > 0),), ((doc, 8), (kind, 5), (mask, 5)))
+        del block, order, unit, group, ids, least
+        trim()
+        return out
+
+    return work
 
 
 def _finish(length: int):
@@ -262,23 +277,26 @@ def _finish(length: int):
         rows = []
         for ids, sizes, body in zip(left["ids"], left["sizes"], left["body"]):
             ids, sizes, body = unblock(ids, sizes, body)
-            u = Units(sizes, body, length, True)
-            order, group, heads, doc, head_doc, first, starts, window, owner = _open(u, ids, _same(ids), right)
-            whole = _member(ids, head_doc, u.kind[first], _listed(right, 0, 2))
-            on = whole[group] | (doc > head_doc[group]) if len(order) else np.empty(0, bool)
+            u = Units(sizes, body, length)
+            order, group, heads, doc = u.classes(_same(ids))
+            first, owner = order[heads], doc[heads]
+            whole = _member(ids, owner, u.kind[first], _listed(right, 0, 2))
+            on = whole[group] | (doc > owner[group]) if len(order) else np.empty(0, bool)
             step = np.zeros(len(body) + 1, np.int32)
-            got = order[on]
-            np.add.at(step, u.s1[got], 1)
-            np.add.at(step, u.s2[got] + length, -1)
-            if len(starts):
-                by = np.lexsort((owner, window))
-                w = window[by]
-                head = np.ones(len(w), bool)
-                head[1:] = w[1:] != w[:-1]
-                least = owner[by][head][np.cumsum(head) - 1]
-                seen = np.isin(_short(w, 6), _listed(right, 2, 1)[0]) | (owner[by] > least)
-                np.add.at(step, starts[by][seen], 1)
-                np.add.at(step, starts[by][seen] + length, -1)
+            np.add.at(step, u.s1[order[on]], 1)
+            np.add.at(step, u.s2[order[on]] + length, -1)
+            d, k, mask = _listed(right, 2, 3)
+            if len(d) and len(first):
+                row = np.searchsorted(ids, (d ^ np.uint64(1 << 63)).view(np.int64)).astype(np.uint64)
+                listed, mine = row << np.uint64(40) | k, owner.astype(np.uint64) << np.uint64(40) | _short(u.kind[first], 5)
+                by = np.argsort(listed)
+                at = by[np.minimum(np.searchsorted(listed[by], mine), len(by) - 1)]
+                bits = np.where(listed[at] == mine, mask[at], np.uint64(0))
+                for o in range(MOST_WINDOWS):
+                    hit = (bits >> np.uint64(o) & np.uint64(1)).astype(bool)
+                    p = u.s1[first[hit]] + o
+                    np.add.at(step, p, 1)
+                    np.add.at(step, p + length, -1)
             covered = np.cumsum(step[:-1]) > 0
             raw, at = np.frombuffer(body, np.uint8), 0
             for doc_id, size in zip(ids.tolist(), np.maximum(sizes, 0).tolist()):
@@ -310,7 +328,7 @@ def remove_repeats(docs: DataFrame, length: int = 50, with_text: bool = False) -
     free_shuffles(spark)
     asked = units.filter("kind = 1")
     notes = blocks.groupBy("chunk").cogroup(asked.groupBy("chunk")).applyInPandas(_suffixes(length, n), NOTE)
-    single = stash(notes.groupBy("bucket").applyInPandas(_sort_suffixes, ANSWER), "suffixes")
+    single = stash(notes.groupBy("bucket").applyInPandas(_sort_suffixes(length), ANSWER), "suffixes")
     free_shuffles(spark)
     done = _finish(length)
     drop = (lambda l, r: done(l, r)) if with_text else (lambda l, r: done(l, r).drop(columns="kept"))  # noqa: E741
