@@ -165,11 +165,12 @@ def _two(spark, cells, io=True):
         if io:
             index = topk.BlockIndex(p)
             g = [x["g"] for x in st.probes]
+            rows_w = w.select(*[f"g{i}" for i in range(1, index.a.shape[1] + 1)]).limit(1000).collect()
+            every = [list(x) for x in rows_w]  # of the full route: up to 1,000 of its queries, scaled to all
             for mode in ("logical", "lru"):
-                per = measures.block_io(index, g, k, mode)
-                rows[-1][f"blocks_{mode}"] = sum(per)
-                # every preference is one query of the full route: mean of the sampled queries times their number
-                rows[-2][f"blocks_{mode}"] = round(sum(per) / len(per) * q) if mode == "logical" else min(len(index.starts), q * len(index.starts))
+                rows[-1][f"blocks_{mode}"] = sum(measures.block_io(index, g, k, mode))
+                reads = sum(measures.block_io(index, every, k, mode))
+                rows[-2][f"blocks_{mode}"] = round(reads * q / max(1, len(every))) if mode == "logical" or reads > len(index.starts) else reads
     return measures.metrics_frame(spark, rows)
 
 
