@@ -394,6 +394,17 @@ def test_repeats_of_dull_texts(spark, length):
     assert got == brute_repeats(rows, length)
 
 
+def test_repeats_inside_one_document(spark):
+    """A passage twice in one document, of which an earlier document has a part only."""
+    r = np.random.default_rng(3)
+    word = lambda n: "".join(r.choice(list("abcdefghijklmnop"), n))
+    c = word(300)
+    rows = [(i + 1, c[a : a + n] + word(40)) for i, (a, n) in enumerate([(0, 55), (100, 70), (180, 51), (240, 60)])]
+    rows += [(20, word(30) + c + word(35) + c + word(20)), (21, c[:150] + word(9) + c[130:] + word(9) + c[:150])]
+    got = sorted(tuple(x) for x in repeats.remove_repeats(spark.createDataFrame(rows, "doc_id long, text string"), 50).collect())
+    assert got == brute_repeats(rows, 50)
+
+
 def test_repeats_edges(odd, none):
     got = {r["doc_id"]: r for r in repeats.remove_repeats(odd, 50, with_text=True).collect()}
     assert bytes(got[2]["kept"]) == b"" and got[2]["n_removed"] == len(COPY) and bytes(got[3]["kept"]) == b" more" and got[4]["n_bytes"] == 0

@@ -116,13 +116,16 @@ class Units:
             x.append(v)
 
     def classes(self, same: np.ndarray):
-        """Order by (cover, kind, document), group number of every unit, first row of every group. same: row -> document."""
-        doc = same[self.doc]
-        order = np.lexsort((doc, self.kind, self.cover))
-        c, k = self.cover[order], self.kind[order]
+        """Units in order of (cover, kind), class number of every unit, one unit of every class, least document of every
+        class, document of every unit (in that order). same: row -> document. Units of one class have equal texts."""
+        key = self.cover >> np.uint64(40) << np.uint64(40) | _short(self.kind, 5)
+        order = np.argsort(key)
+        key, doc = key[order], same[self.doc][order]
         head = np.ones(len(order), bool)
-        head[1:] = (c[1:] != c[:-1]) | (k[1:] != k[:-1])
-        return order, np.cumsum(head) - 1, np.flatnonzero(head), doc[order]
+        head[1:] = key[1:] != key[:-1]
+        heads = np.flatnonzero(head)
+        owner = np.minimum.reduceat(doc, heads) if len(heads) else doc
+        return order, np.cumsum(head) - 1, order[heads], owner, doc
 
 
 def _same(ids: np.ndarray) -> np.ndarray:
@@ -140,10 +143,9 @@ def _ask(length: int, buckets: int):
             for chunk, ids, sizes, body in zip(t["chunk"], t["ids"], t["sizes"], t["body"]):
                 ids, sizes, body = unblock(ids, sizes, body)
                 u = Units(sizes, body, length)
-                order, _, heads, doc = u.classes(_same(ids))
-                first = order[heads]
-                yield from _deal(chunk, u.cover[first], buckets, (_short(u.cover[first], 6), 6), (_short(u.kind[first], 5), 5), _plain(ids[doc[heads]]))
-                del u, order, doc, first
+                _, _, first, owner, _ = u.classes(_same(ids))
+                yield from _deal(chunk, u.cover[first], buckets, (_short(u.cover[first], 6), 6), (_short(u.kind[first], 5), 5), _plain(ids[owner]))
+                del u, first, owner
             trim()
 
     return work
@@ -178,7 +180,13 @@ def _gather(pdf: pd.DataFrame, n: int):
 def _settle(pdf: pd.DataFrame) -> pd.DataFrame:
     """One bucket of units: 0: classes that an earlier document has too; 1: smallest documents of classes to be sorted by suffix."""
     (cover, kind), ids, note = _gather(pdf, 2)
-    order = np.lexsort((ids, kind, cover))
+    order = np.argsort(cover)
+    new = np.ones(len(order) + 1, bool)
+    new[1:-1] = cover[order[1:]] != cover[order[:-1]]
+    order = order[~(new[:-1] & new[1:])]  # a gram that occurs once ties with nothing
+    if not len(order):
+        return pd.DataFrame({"chunk": [], "kind": [], "blob": []})
+    order = order[np.lexsort((ids[order], kind[order], cover[order]))]
     c, k, d = cover[order], kind[order], ids[order]
     new_c, new_k = np.ones(len(c), bool), np.ones(len(c), bool)
     new_c[1:] = c[1:] != c[:-1]
@@ -189,7 +197,10 @@ def _settle(pdf: pd.DataFrame) -> pd.DataFrame:
     kinds = np.add.reduceat(new_k.astype(np.int64), np.flatnonzero(new_c))
     several = (kinds > 1) & (low < high)
     mixed = several[gc] & ~whole
-    return _answers(pdf, note[order], ((0, whole), (1, mixed)), (_plain(d), (k, 5)))
+    out = _answers(pdf, note[order], ((0, whole), (1, mixed)), (_plain(d), (k, 5)))
+    del cover, kind, ids, note, order, c, k, d, gc, gk
+    trim()
+    return out
 
 
 def _answers(pdf, note, kinds, columns):
@@ -232,8 +243,7 @@ def _suffixes(length: int, buckets: int):
             return nothing
         ids, sizes, body = unblock(left["ids"].iloc[0], left["sizes"].iloc[0], left["body"].iloc[0])
         u = Units(sizes, body, length)
-        order, _, heads, doc = u.classes(_same(ids))
-        first, owner = order[heads], doc[heads]
+        _, _, first, owner, _ = u.classes(_same(ids))
         on = _member(ids, owner, u.kind[first], _listed(right, 1, 2))
         first, owner = first[on], owner[on]
         size = u.s2[first] - u.s1[first] + length
@@ -278,8 +288,7 @@ def _finish(length: int):
         for ids, sizes, body in zip(left["ids"], left["sizes"], left["body"]):
             ids, sizes, body = unblock(ids, sizes, body)
             u = Units(sizes, body, length)
-            order, group, heads, doc = u.classes(_same(ids))
-            first, owner = order[heads], doc[heads]
+            order, group, first, owner, doc = u.classes(_same(ids))
             whole = _member(ids, owner, u.kind[first], _listed(right, 0, 2))
             on = whole[group] | (doc > owner[group]) if len(order) else np.empty(0, bool)
             step = np.zeros(len(body) + 1, np.int32)
@@ -292,9 +301,10 @@ def _finish(length: int):
                 by = np.argsort(listed)
                 at = by[np.minimum(np.searchsorted(listed[by], mine), len(by) - 1)]
                 bits = np.where(listed[at] == mine, mask[at], np.uint64(0))
+                own = np.flatnonzero((bits[group] > 0) & (doc == owner[group]))  # its least document may have a class twice
+                s1, bits = u.s1[order[own]], bits[group[own]]
                 for o in range(MOST_WINDOWS):
-                    hit = (bits >> np.uint64(o) & np.uint64(1)).astype(bool)
-                    p = u.s1[first[hit]] + o
+                    p = s1[(bits >> np.uint64(o) & np.uint64(1)).astype(bool)] + o
                     np.add.at(step, p, 1)
                     np.add.at(step, p + length, -1)
             covered = np.cumsum(step[:-1]) > 0
