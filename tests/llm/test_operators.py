@@ -491,3 +491,17 @@ def test_cover_reaches_every_pair():
     with pytest.raises(ValueError):
         diffcover.shifts((0, 1, 2))
     assert diffcover.suffix_array(b"banana").tolist() == [5, 3, 1, 0, 4, 2]
+
+
+def test_workers_do_not_mix_up_models(spark):
+    """Two sets of items, one after the other, in the same Python workers."""
+    texts = spark.createDataFrame([(i, f"one{i % 2} two{i % 2} three{i % 2} four{i % 2} five{i % 2} six{i % 2}") for i in range(8)], "doc_id long, text string").coalesce(1)
+    for turn in (0, 1, 0, 1):
+        bench = spark.createDataFrame([(turn, f"one{turn} two{turn} three{turn} four{turn} five{turn} six{turn}")], "item_id long, text string")
+        got = {r["doc_id"] for r in decontaminate.contamination(texts, bench).collect() if r["item_ids"]}
+        assert got == {i for i in range(8) if i % 2 == turn}
+        model = {"langs": ["x", "y"], "words": [f"one{turn}"], "word_lp": np.log(np.array([[0.9, 0.1]], np.float32)), "grams": [], "gram_lp": np.zeros((0, 2), np.float32)}
+        one = texts.select("doc_id", F.lit(f"word one{turn}").alias("text"))
+        model["words"] = ["one"]  # digits at the edge are stripped
+        model["word_lp"] = np.log(np.array([[0.9, 0.1] if turn else [0.1, 0.9]], np.float32))
+        assert {r["lang_pred"] for r in langid.predict(one, model).collect()} == {"x" if turn else "y"}

@@ -10,6 +10,7 @@ all documents.
 from __future__ import annotations
 
 import re
+import uuid
 from collections import defaultdict
 
 import numpy as np
@@ -130,13 +131,15 @@ _finders: dict = {}
 
 def _search(docs: DataFrame, items: list[tuple[int, str]], rate: float, least_words: int) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(items)
+    key = uuid.uuid4().hex  # names the items in workers that serve several queries
 
     @F.pandas_udf("item_ids array<long>, distances array<int>")
     def look(text: pd.Series) -> pd.DataFrame:
-        if id(shared) not in _finders:
-            _finders.clear()
-            _finders[id(shared)] = Finder(shared.value, rate, least_words)
-        got = [sorted(_finders[id(shared)].find(t).items()) for t in text]
+        if key not in _finders:
+            if len(_finders) > 3:  # blocks of one query may take turns in a task
+                _finders.clear()
+            _finders[key] = Finder(shared.value, rate, least_words)
+        got = [sorted(_finders[key].find(t).items()) for t in text]
         return pd.DataFrame({"item_ids": [[i for i, _ in g] for g in got], "distances": [[d for _, d in g] for g in got]})
 
     return docs.withColumn("__hit", look(F.col("text").cast("string")))

@@ -8,6 +8,7 @@ fitted on a bounded sample of labelled rows and is bounded itself, so it is broa
 from __future__ import annotations
 
 import re
+import uuid
 
 import numpy as np
 import pandas as pd
@@ -121,10 +122,10 @@ class Scorer(dict):
 def predict(docs: DataFrame, model: dict) -> DataFrame:
     """docs with lang_pred and score. Only the text is an input of a prediction; null text is 'und'."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
+    key = uuid.uuid4().hex  # names the model in workers that serve several queries
 
     @F.pandas_udf("lang_pred string, score double")
     def guess(text: pd.Series) -> pd.DataFrame:
-        key = id(shared)
         if key not in _models:
             _models.clear()
             _models[key] = Scorer(shared.value)
