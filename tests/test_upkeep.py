@@ -145,3 +145,23 @@ def test_generators(spark):
         w = generate.uniform_prefs(spark, 500, 4, simplex=simplex)
         assert w.filter("g1 <= 0 OR g4 <= 0").count() == 0
     assert generate.uniform(spark, 50, hashed=False).filter("a1 < 0 OR a1 >= 10000").count() == 0
+
+
+def test_bucketed_table_joins_without_a_shuffle(spark):
+    from wideappeal.plans import planner
+
+    w = generate.uniform_prefs(spark, 200)
+    files.save_bucketed(w, "prefs_bucketed", "wid", 4)
+    try:
+        t = spark.table("prefs_bucketed")
+        plan = planner.explain(t.hint("merge").join(t.select("wid", F.col("g1").alias("h")).hint("merge"), "wid"), "simple")
+        assert "Exchange hashpartitioning" not in plan and t.count() == 200
+    finally:
+        spark.sql("DROP TABLE prefs_bucketed")
+
+
+def test_timing_over_seeds():
+    from wideappeal.operators import measures
+
+    got = measures.timed(lambda seed: float(seed), range(4))
+    assert got["value"] == 1.5 and got["runs"] == 4 and got["seconds"] >= 0

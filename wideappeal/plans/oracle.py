@@ -76,3 +76,15 @@ def probing(probes: int, r: int, k: int, s: int, m: int = 3, seed: int = 0, grow
 
 def last_size(probes: int, r: int, growth: str = "listing") -> int:
     return 2 if probes == 2 else min(r, probes + 1 if growth == "listing" else probes)
+
+
+def greedy_sets(r: int, distance: str, name: str = "sj") -> str:
+    """CTE chain of the farthest-sum greedy under a set distance: n (pid, n) and i (p < q, i) must stand before it."""
+    out = [f"{name}d AS MATERIALIZED (SELECT x.pid AS p, y.pid AS q, CASE WHEN i.i IS NULL THEN 1.0::DOUBLE ELSE {distance} END AS d FROM n x JOIN n y ON x.pid <> y.pid LEFT JOIN i ON i.p = least(x.pid, y.pid) AND i.q = greatest(x.pid, y.pid))",
+           f"{name}0 AS MATERIALIZED (SELECT p, q, d FROM {name}d WHERE p < q ORDER BY round(d, 9) DESC, p, q LIMIT 1)",
+           f"{name}2 AS MATERIALIZED (SELECT 1 AS pos, p AS pid, 0.0::DOUBLE AS gain FROM {name}0 UNION ALL SELECT 2, q, d FROM {name}0)"]
+    for k in range(3, r + 1):
+        last = f"{name}{k - 1}"
+        pick = f"SELECT {k} AS pos, x.p AS pid, sum(x.d) AS gain FROM {name}d x JOIN {last} y ON x.q = y.pid WHERE x.p NOT IN (SELECT pid FROM {last}) GROUP BY x.p ORDER BY round(sum(x.d), 9) DESC, x.p LIMIT 1"
+        out.append(f"{name}{k} AS MATERIALIZED (SELECT * FROM {last} UNION ALL (SELECT * FROM ({pick})))")
+    return ",\n".join(out)

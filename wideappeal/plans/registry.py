@@ -235,7 +235,7 @@ def centroid_profile_m6(spark, d):
 _CD = "1 - (a.c1*b.c1 + a.c2*b.c2 + a.c3*b.c3) / (sqrt(a.c1*a.c1 + a.c2*a.c2 + a.c3*a.c3) * sqrt(b.c1*b.c1 + b.c2*b.c2 + b.c3*b.c3))"
 
 
-@query(f"{CENT} SELECT a.pid AS p, b.pid AS q, round({_CD}, 6) AS d FROM c a JOIN c b ON a.pid < b.pid ORDER BY round({_CD}, 9) DESC, p, q LIMIT 20")
+@query(f"{CENT} SELECT a.pid AS p, b.pid AS q, round({_CD}, 6) AS d FROM c a JOIN c b ON a.pid < b.pid ORDER BY round({_CD}, 9) DESC, p, q LIMIT 20", "cosine_pairs_topN")
 def cosine_pairs_topn(spark, d):
     c = centroids.candidates(P(spark, d), W(spark, d), K)
     got = dispersion.pairwise(c)
@@ -357,12 +357,16 @@ _exact("exact_r3", "UN", K, 3)
 _exact("exact_r4_supplier", "SUP", 5, 4)
 
 
-@query()
+def _sets_sql(measure):
+    return f"{_INTER},\n{o.greedy_sets(4, _SETS[measure].replace('i::', 'i.i::').replace('*i/', '*i.i/').replace('- i)', '- i.i)').replace('- i/', '- i.i/'))}\n{o.selection(4, 'n', 'sj')}"
+
+
+@query(_sets_sql("jaccard"))
 def greedy_jaccard_r4(spark, d):
     return out_selection(sets.greedy_sets(_pairs(spark, d), 4, "jaccard"))
 
 
-@query()
+@query(_sets_sql("dice"))
 def greedy_dice_r4(spark, d):
     return out_selection(sets.greedy_sets(_pairs(spark, d), 4, "dice"))
 
@@ -581,16 +585,19 @@ def drift(spark, d):
     return got.select(F.round("mean_cosine", 6).alias("mean_cosine"), F.round("min_cosine", 6).alias("min_cosine"), "products")
 
 
-@query()
+_LEFT = f"td AS MATERIALIZED (SELECT wid, pid FROM (SELECT w.wid, p.pid, row_number() OVER (PARTITION BY w.wid ORDER BY {o.score(3)} DESC, p.pid) AS rk FROM probe6 JOIN w USING (wid) CROSS JOIN (SELECT * FROM p WHERE pid NOT IN (SELECT pid FROM sel6_3 WHERE pos = 1)) p) WHERE rk <= {K})"
+
+
+@query(_probe_sql(6, 3, 100, "SELECT 1").replace("\nSELECT 1", f",\n{_LEFT},\n{o.cent(3, 'td', 'cd')} SELECT pid, n::BIGINT AS n, round(c1, 6) AS c1, round(c2, 6) AS c2, round(c3, 6) AS c3 FROM cd"))
 def delete_products_state(spark, d):
     p = P(spark, d)
     st = probing.probe_select(p, W(spark, d), K, 3, 6, 100)
     return out_centroids(maintain.delete_products(st, [st.chosen[0]], p)[0].centroid_frame(spark))
 
 
-@query()
+@query(_probe_sql(8, 3, 100, "SELECT 1").replace("\nSELECT 1", f",\ntg AS MATERIALIZED (SELECT wid, pid FROM pt8 WHERE wid NOT IN (SELECT wid FROM probe8 WHERE i = 4)),\n{o.cent(3, 'tg', 'cg')} SELECT pid, n::BIGINT AS n, round(c1, 6) AS c1, round(c2, 6) AS c2, round(c3, 6) AS c3 FROM cg"))
 def delete_preferences_state(spark, d):
-    st = _state(spark, d, 12, 3, 100)
+    st = _state(spark, d, 8, 3, 100)
     return out_centroids(maintain.delete_preferences(st, [st.probes[3]["wid"]])[0].centroid_frame(spark))
 
 

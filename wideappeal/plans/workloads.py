@@ -76,6 +76,21 @@ def x0_market(spark, d):
 ORACLES["x0_market"] = "SELECT * FROM (VALUES (1::BIGINT, 1::BIGINT, 2::BIGINT, 0.0::DOUBLE), (2::BIGINT, 3::BIGINT, 1::BIGINT, 0.702577::DOUBLE)) t(pos, pid, n_audience, gain)"
 
 
+@workload
+def x0b_probing_trace(spark, d):
+    """The four listed answers: candidates after each, and how many of them back product 2."""
+    import numpy as np
+
+    state, rows = probing.ProbeState(4, 3, 2, {}), []
+    for i, answer in literals.PROBE_LISTS.items():
+        state.add(np.eye(4)[i - 1], answer)
+        rows.append((i, len(state.sums), state.sums.get(2, (0, []))[0]))
+    return spark.createDataFrame(rows, "probes long, candidates long, behind_product_2 long")
+
+
+ORACLES["x0b_probing_trace"] = "SELECT * FROM (VALUES (1::BIGINT, 3::BIGINT, 1::BIGINT), (2::BIGINT, 5::BIGINT, 2::BIGINT), (3::BIGINT, 5::BIGINT, 2::BIGINT), (4::BIGINT, 6::BIGINT, 3::BIGINT)) t(probes, candidates, behind_product_2)"
+
+
 @workload
 def x1_quality(spark, d):
     return quality(spark, [(_cell(n=n), P(spark, d).filter(F.col("pid") < n), W(spark, d), 10, 3, 100) for n in (500, 1000, 2000)])
