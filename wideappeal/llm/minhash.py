@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from wideappeal.llm.common import WordHash, cut, free_shuffles, hashed, mix, stash, trim, words_of
 
-ROWS, BANDS = 6, 36
+ROWS, BANDS = 7, 36
 SKETCH_BITS = 1024
 #: Members of a large component, and documents held against it, that meet in one task.
 MEMBERS, VISITORS = 256, 1024
