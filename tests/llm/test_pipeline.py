@@ -64,3 +64,17 @@ def test_empty_table(spark):
 def test_queries_are_registered():
     names = contract.queries()
     assert [sum(n.startswith(f"op{i}_") for n in names) for i in range(1, 11)] == [1] * 10 and "pipeline" in names
+
+
+@pytest.mark.parametrize("name", ["op5_minhash", "op9_urls", "op10_quality"])
+def test_queries_match_their_sql(spark, name):
+    import duckdb
+
+    con = duckdb.connect()
+    for t in ("documents", "pages", "labels"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{DIR}/{t}.parquet')")
+    want = con.execute(contract.oracle_sql()[name]).df()
+    got = contract.queries()[name](spark, DIR).toPandas()[list(want.columns)]
+    by = want.columns[0]
+    a, b = (x.sort_values(by).reset_index(drop=True).astype(object).where(x.sort_values(by).reset_index(drop=True).notna(), None) for x in (got, want))
+    assert a.values.tolist() == b.values.tolist()
