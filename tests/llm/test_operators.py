@@ -232,6 +232,21 @@ def test_model_edges(odd, none):
     assert lone["train_tokens"] == lone["n_known"] == 0 and lone["base_score"] == 0
 
 
+def test_rarest_context_has_a_restaurant(spark):
+    """A word seen once in training tells its successor: it outscores a word that is as frequent elsewhere."""
+    train = [i for i in range(200) if zlib.crc32(str(i).encode()) % 7 != 2][:62]
+    held = [i for i in range(1000, 1200) if zlib.crc32(str(i).encode()) % 7 == 2][:2]
+    rows = list(zip(train, ["rare blue", "plain green", *[f"x{i} y{i} z{i}" for i in range(60)]])) + [(held[0], "rare blue"), (held[1], "rare green")]
+    got = {r["doc_id"]: r["score"] for r in pitmanyor.score_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got[held[0]] > got[held[1]] + 0.3
+
+
+def test_restaurants_get_the_totals_of_all_buckets():
+    one = pd.DataFrame({"home": [3, 3], "bucket": [0, 1], "blob": [pack((np.array([5, 9], np.uint64), 8), (np.array([1, 2]), 5), (np.array([1, 1]), 5)), pack((np.array([9], np.uint64), 8), (np.array([4]), 5), (np.array([2]), 5))]})
+    got = [[x.tolist() for x in unpack(b)] for b in pitmanyor._add_up(one)["blob"]]
+    assert got == [[[1, 6], [1, 3]], [[6], [3]]]
+
+
 # --- near duplicates
 def brute_groups(rows, size, least):
     def shingles(t):
