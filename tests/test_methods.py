@@ -342,3 +342,31 @@ def test_plans(spark, sf):
     assert how["strategy"] in ("window", "arrow", "blocks") and how["why"]
     assert planner.choose(planner.Stats(10**9, 10**9, 6, 10**7, True), 10, 5, 500)["route"] == "probe"
     assert planner.choose(planner.Stats(10**9, 10**9, 6, 10**7, True), 10, 5, 500)["strategy"] == "blocks"
+
+
+def test_experiments_see_the_whole_tables(spark, monkeypatch):
+    """The largest cell of every swept experiment holds all products and all preferences."""
+    from wideappeal.plans import workloads
+
+    d = "/root/testdata/sf0.001"
+    seen = {}
+    monkeypatch.setattr(workloads, "_routes", lambda spark, cells: cells)
+    monkeypatch.setattr(workloads, "_two", lambda spark, cells: cells)
+    for name in ("x6_scale_prefs", "x7_scale_products", "x8_scale_k", "x9_products", "x10_prefs", "x17_profile_prefs"):
+        last = workloads.QUERIES[name](spark, d)[-1]
+        seen[name] = last[1].count(), last[2].count()
+    n, off, parts = (products(spark, d, *a).count() for a in (("UN",), ("OFF",), ("PRT", 6)))
+    q, orders = preferences(spark, d).count(), preferences(spark, d, "orders").count()
+    assert seen == {"x6_scale_prefs": (n, orders), "x7_scale_products": (off, q), "x8_scale_k": (n, orders), "x9_products": (off, orders), "x10_prefs": (n, orders), "x17_profile_prefs": (parts, orders)}
+
+
+def test_block_reads_of_every_query(spark):
+    from wideappeal.plans import workloads
+
+    d = "/root/testdata/sf0.001"
+    p, w = products(spark, d), preferences(spark, d, "orders").limit(1100).localCheckpoint()
+    row = next(r for r in workloads._two(spark, [({}, p, w, 3, 2, 3, -1)]).collect() if r["experiment"] == "full")
+    index = topk.BlockIndex(p, rows=128)
+    every = [[r["g1"], r["g2"], r["g3"]] for r in w.orderBy("wid").collect()]
+    assert len(every) == 1100
+    assert row["blocks_lru"] == sum(measures.block_io(index, every, 3, "lru")) and row["blocks_logical"] == sum(measures.block_io(index, every, 3))

@@ -20,6 +20,12 @@ def _cell(**x) -> dict[str, str]:
     return {k: str(v) for k, v in x.items()}
 
 
+def sweep(df, *sizes):
+    """The given sizes below that of df, then df's own: the last cell is the whole table."""
+    n = df.count()
+    return [*[x for x in sizes if x < n], n]
+
+
 def full(p, w, k, r, s=None, seed=0, picks=False):
     """(diversity, seconds, candidates) of the full route."""
     t = time.perf_counter()
@@ -151,21 +157,23 @@ def _routes(spark, cells):
 
 @workload
 def x6_scale_prefs(spark, d):
-    return _routes(spark, [(_cell(q=q), P(spark, d).filter("pid < 300"), W(spark, d).filter(F.col("wid") <= q), 10, 10) for q in (250, 500, 1000)])
+    w = W(spark, d, "orders")
+    return _routes(spark, [(_cell(q=q), P(spark, d), w.orderBy("wid").limit(q), 10, 10) for q in sweep(w, 5000, 10000, 30000)])
 
 
 @workload
 def x7_scale_products(spark, d):
-    return _routes(spark, [(_cell(n=n), P(spark, d).filter(F.col("pid") < n), W(spark, d).filter("wid <= 500"), 10, 10) for n in (150, 300, 600)])
+    off = P(spark, d, "OFF")
+    return _routes(spark, [(_cell(n=n), off.orderBy("pid").limit(n), W(spark, d), 10, 10) for n in sweep(off, 5000, 10000, 30000)])
 
 
 @workload
 def x8_scale_k(spark, d):
-    return _routes(spark, [(_cell(k=k), P(spark, d).filter("pid < 300"), W(spark, d).filter("wid <= 400"), k, 10) for k in (5, 10, 30, 50)])
+    return _routes(spark, [(_cell(k=k), P(spark, d), W(spark, d, "orders"), k, 10) for k in (5, 10, 30, 50)])
 
 
 def _two(spark, cells, io=True):
-    """Full and probe routes with true diversity, top-k evaluations and block reads of a sample of queries."""
+    """Full and probe routes with true diversity, top-k evaluations and block reads of all queries."""
     rows = []
     for cell, p, w, k, r, probes, s in cells:
         p, w = cut(p), cut(w)
@@ -180,24 +188,24 @@ def _two(spark, cells, io=True):
         if io:
             index = topk.BlockIndex(p)
             g = [x["g"] for x in st.probes]
-            rows_w = w.select(*[f"g{i}" for i in range(1, index.a.shape[1] + 1)]).limit(1000).collect()
-            every = [list(x) for x in rows_w]  # of the full route: up to 1,000 of its queries, scaled to all
+            attrs = [f"g{i}" for i in range(1, index.a.shape[1] + 1)]
             for mode in ("logical", "lru"):
                 rows[-1][f"blocks_{mode}"] = sum(measures.block_io(index, g, k, mode))
-                reads = sum(measures.block_io(index, every, k, mode))
-                rows[-2][f"blocks_{mode}"] = round(reads * q / max(1, len(every))) if mode == "logical" or reads > len(index.starts) else reads
+                every = (list(x) for x in w.orderBy("wid").select(*attrs).toLocalIterator())
+                rows[-2][f"blocks_{mode}"] = sum(measures.block_io(index, every, k, mode))
     return measures.metrics_frame(spark, rows)
 
 
 @workload
 def x9_products(spark, d):
     off = P(spark, d, "OFF")
-    return _two(spark, [(_cell(n=n), off.orderBy("pid").limit(n), W(spark, d, "orders").filter("wid < 6000"), 30, 10, 100, -1) for n in (5000, 10000, 20000)])
+    return _two(spark, [(_cell(n=n), off.orderBy("pid").limit(n), W(spark, d, "orders"), 30, 10, 100, -1) for n in sweep(off, 10000, 20000, 50000, 100000, 200000, 500000)])
 
 
 @workload
 def x10_prefs(spark, d):
-    return _two(spark, [(_cell(q=q), P(spark, d), W(spark, d, "orders").orderBy("wid").limit(q), 30, 10, 100, -1) for q in (2000, 5000, 10000)])
+    w = W(spark, d, "orders")
+    return _two(spark, [(_cell(q=q), P(spark, d), w.orderBy("wid").limit(q), 30, 10, 100, -1) for q in sweep(w, 5000, 10000, 15000, 50000, 100000)])
 
 
 @workload
@@ -234,7 +242,8 @@ def x16_seed_sample(spark, d):
 
 @workload
 def x17_profile_prefs(spark, d):
-    return _two(spark, [(_cell(q=q), P(spark, d, "PRT", 6), W(spark, d, "orders", 6).orderBy("wid").limit(q), 30, 10, 100, -1) for q in (1000, 3000)])
+    w = W(spark, d, "orders", 6)
+    return _two(spark, [(_cell(q=q), P(spark, d, "PRT", 6), w.orderBy("wid").limit(q), 30, 10, 100, -1) for q in sweep(w, 5000, 10000, 50000, 100000)])
 
 
 @workload
