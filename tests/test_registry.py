@@ -57,3 +57,8 @@ def test_rest_works_without_the_text_operators(tmp_path):
     shutil.copy(top / "__spark_entry__.py", tmp_path)
     code = "import __spark_entry__ as e; q = e.queries(); assert 'greedy_r5' in q and not any(n.startswith('op1_') for n in q); e.oracle_sql()"
     subprocess.run([sys.executable, "-c", code], cwd=tmp_path, check=True, env={**os.environ, "PYTHONPATH": ""})
+
+
+def test_part_statistics_of_every_part(spark):
+    got = contract.queries()["part_statistics_all"](spark, DIR)
+    assert got.count() == spark.read.parquet(f"{DIR}/lineitem.parquet").select("l_partkey").distinct().count() > 100

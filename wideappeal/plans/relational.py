@@ -179,6 +179,12 @@ def part_statistics(spark, d):
     return x.agg(F.stddev_samp("l_quantity").isNotNull().alias("varies"), F.round(F.corr("l_quantity", "l_discount"), 4).alias("c"), F.count_if(F.col("l_discount") > 0.05).alias("cheap"), F.bool_or(F.col("l_returnflag") == "R").alias("returned"))
 
 
+@query("SELECT l_partkey AS pid, stddev_samp(l_quantity) IS NOT NULL AS varies, round(corr(l_quantity, l_discount), 4) AS c, count(*) FILTER (l_discount > 0.05)::BIGINT AS cheap, bool_or(l_returnflag = 'R') AS returned FROM lineitem GROUP BY 1")
+def part_statistics_all(spark, d):
+    x = T(spark, d, "lineitem").groupBy(F.col("l_partkey").alias("pid"))
+    return x.agg(F.stddev_samp("l_quantity").isNotNull().alias("varies"), F.round(F.corr("l_quantity", "l_discount"), 4).alias("c"), F.count_if(F.col("l_discount") > 0.05).alias("cheap"), F.bool_or(F.col("l_returnflag") == "R").alias("returned"))
+
+
 @query("SELECT brand, count(*)::BIGINT AS n, max(regexp_extract(p_name, '^([a-z]+)', 1)) AS first_word, min(upper(substr(p_type, 1, 3))) AS kind FROM (SELECT lower(p_brand) AS brand, p_name, p_type FROM part) GROUP BY 1")
 def string_attrs(spark, d):
     return T(spark, d, "part").groupBy(F.lower("p_brand").alias("brand")).agg(F.count(F.lit(1)).alias("n"), F.max(F.regexp_extract("p_name", "^([a-z]+)", 1)).alias("first_word"), F.min(F.upper(F.substring("p_type", 1, 3))).alias("kind"))
