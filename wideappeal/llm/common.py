@@ -75,6 +75,14 @@ def small(df: DataFrame, most_rows: int) -> DataFrame:
     return F.broadcast(df) if df.limit(most_rows + 1).count() <= most_rows else df
 
 
+def unused(df: DataFrame, name: str) -> str:
+    """A column name like name that df has not (Spark names match in any case)."""
+    have = {c.lower() for c in df.columns}
+    while f"__{name}".lower() in have:
+        name += "_"
+    return f"__{name}"
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

@@ -6,10 +6,12 @@
    of their XOR, most precisely where similarity is high.
 3. In every bucket the smallest id is compared with all others (a star, not all pairs); pairs whose sketches are
    clearly too far apart are dropped, all others are verified on full sets. Verified links are contracted to components.
-4. Where a bucket still holds several components, a link ACROSS them may be missing. A member x of the smaller one is
-   then held against the other component: against a single document as a pair, by sketch and full sets; against a
-   larger component in slices of its members, on full sets inside one task, which returns at most one link per x and
-   slice. So nothing is capped, and groups of copies never expand into all their pairs.
+4. Where a bucket still holds several components, a link ACROSS them may be missing. Members of such a bucket meet in
+   blocks of bounded size, where sketches are compared inside the task; it returns a spanning forest of the components
+   whose members come near, never the pairs. The forest's links are verified and contracted.
+5. What still stays apart though sketches come near forms clumps of components. The members of a clump meet in blocks
+   of bounded size and text, on full sets, and again a task returns a spanning forest only. So nothing is capped, every
+   pair that shares a bucket is decided on full sets or known to be connected, and no pair becomes a row unverified.
 """
 
 from __future__ import annotations
@@ -19,15 +21,16 @@ import math
 import numpy as np
 import pandas as pd
 import zstandard
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from wideappeal.llm.common import WordHash, cut, free_shuffles, hashed, mix, stash, trim, words_of
+from wideappeal.llm.common import WordHash, cut, free_shuffles, hashed, mix, stash, trim, unused, words_of
+from wideappeal.session import ship
 
-ROWS, BANDS = 7, 36
+ROWS, BANDS = 6, 42
 SKETCH_BITS = 1024
-#: Members of a large component, and documents held against it, that meet in one task.
-MEMBERS, VISITORS = 256, 1024
+#: Members of a bucket of which two blocks meet in one task by sketch; members of a clump, and bytes of their texts, by set.
+BLOCK, MEMBERS, MEMBER_BYTES = 1024, 256, 2_000_000
 _cache = WordHash()
 
 
@@ -183,28 +186,40 @@ def _shingles(text: bytes, size: int) -> list[tuple]:
     return list(zip(*[words[j:] for j in range(k)])) if words else []
 
 
+def row_key(doc_id: Column, text: Column) -> Column:
+    """doc_id, or for null a number from 2^62 up that equal texts share: real ids stay below."""
+    return F.coalesce(doc_id.cast("long"), F.lit(1 << 62) + F.shiftrightunsigned(F.xxhash64(text.cast("string")), 2))
+
+
 def near_duplicates(docs: DataFrame, shingle: int = 5, least: int = 80, rows: int = ROWS, bands: int = BANDS) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept, group_size for every row of docs (doc_id, text).
+    """doc_id, n_shingles, component_id, kept for every row of docs (doc_id, text).
 
     Links: 100 * intersection >= least * union of the distinct shingles of A-Z lower-cased texts. Null, empty and
     wordless texts have no shingles and no links. component_id is the smallest doc_id reachable; kept marks it. Rows
-    with one doc_id but different texts belong to one document for links; repeated rows all return. An empty table
-    gives no rows.
+    with one doc_id but different texts belong to one document for links; repeated rows all return. Rows without a
+    doc_id are documents of their own by text, larger than all ids: their component_id is null where no id is
+    reachable, and kept is then true for one text of the group. An empty table gives no rows; other columns are ignored.
     """
-    spark = docs.sparkSession
-    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    got = _grouped(docs.select(row_key(F.col("doc_id"), F.col("text")).alias("doc_id"), F.col("text").cast("string").alias("text")), shingle, least, rows, bands)
+    real = lambda c: F.when(F.col(c) < (1 << 62), F.col(c))
+    return got.select(real("doc_id").alias("doc_id"), "n_shingles", real("component_id").alias("component_id"), "kept")
+
+
+def _grouped(base: DataFrame, shingle: int, least: int, rows: int, bands: int) -> DataFrame:
+    """near_duplicates on rows whose doc_id is never null."""
+    spark = ship(base.sparkSession)
     sig = stash(signatures(base, shingle, rows, bands), "signatures")
     classes = sig.filter("set_key IS NOT NULL").groupBy("set_key").agg(F.min("doc_id").alias("rep"))
     member = sig.select("doc_id", "n_shingles", "set_key").join(classes, "set_key", "left")
-    reps = cut(sig.filter("set_key IS NOT NULL").join(classes, "set_key").filter("doc_id = rep").groupBy("set_key").agg(F.first("doc_id").alias("doc_id"), F.first("bands").alias("bands"), F.first("sketch").alias("sketch")).drop("set_key"))
+    first = sig.filter("set_key IS NOT NULL").groupBy("set_key").agg(F.min(F.struct("doc_id", "n_shingles", "bands", "sketch")).alias("r"))
+    reps = cut(first.select("r.*"))
     bits = most_bits(least / 100, rows * bands)
-    keyed = reps.select("doc_id", "sketch", F.posexplode("bands").alias("i", "k")).select("doc_id", "sketch", F.xxhash64("i", "k").alias("k"))
+    keyed = reps.select("doc_id", F.posexplode("bands").alias("i", "k")).select("doc_id", F.xxhash64("i", "k").alias("k"))
     # stars: bucket minimum against the others, by sketch
-    narrow = keyed.select("k", "doc_id")
-    shared = narrow.groupBy("k").agg(F.min("doc_id").alias("a"), F.count(F.lit(1)).alias("n")).filter("n > 1").select("k", "a")
-    in_bucket = cut(narrow.join(shared, "k").select("k", "a", F.col("doc_id").alias("b")))
+    shared = keyed.groupBy("k").agg(F.min("doc_id").alias("a"), F.count(F.lit(1)).alias("n")).filter("n > 1").select("k", "a")
+    in_bucket = cut(keyed.join(shared, "k").select("k", "a", F.col("doc_id").alias("b")))
     stars = in_bucket.filter("a <> b").select("a", "b").distinct()
-    sk = reps.select("doc_id", "sketch")
+    sk = reps.groupBy("doc_id").agg(F.max("n_shingles").alias("size"), F.first("sketch").alias("sketch"))
     stars = stars.join(sk.select(F.col("doc_id").alias("a"), F.col("sketch").alias("sa")), "a").join(sk.select(F.col("doc_id").alias("b"), F.col("sketch").alias("sb")), "b")
 
     @F.pandas_udf("int")
@@ -221,32 +236,24 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, least: int = 80, rows: in
     def squeeze(batches):
         z = zstandard.ZstdCompressor(level=3)
         for t in batches:
-            yield pd.DataFrame({"doc_id": t["doc_id"], "body": [z.compress(b" ".join(words_of(x))) for x in t["text"]]})
+            plain = [b" ".join(words_of(x)) for x in t["text"]]
+            yield pd.DataFrame({"doc_id": t["doc_id"], "bytes": [len(x) for x in plain], "body": [z.compress(x) for x in plain]})
 
     only = base.join(needed, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    sets = stash(only.mapInPandas(squeeze, "doc_id long, body binary"), "texts")
+    sets = stash(only.mapInPandas(squeeze, "doc_id long, bytes long, body binary"), "texts")
     free_shuffles(spark)
     links = stash(_verify(pairs, sets, least, shingle), "links")
     free_shuffles(spark)
-    # across components
-    size = reps.join(sig.select("doc_id", "n_shingles").dropDuplicates(["doc_id"]), "doc_id").select("doc_id", "n_shingles", "sketch")
-    roots = components(links)
-    place = in_bucket.select("k", "b").join(roots.withColumnRenamed("node", "b"), "b", "left").select("k", "b", F.coalesce("root", "b").alias("root"))
-    counts = place.select("b", "root").distinct().groupBy("root").agg(F.count(F.lit(1)).alias("size"))
-    mixed = place.groupBy("k").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).filter("r0 <> r1").select("k")
-    rest = cut(place.join(mixed, "k").join(counts, "root").select("k", "b", "root", "size"))
-    here = rest.select("k", F.col("root").alias("other"), F.col("size").alias("other_size")).distinct()
-    smaller = (F.col("size") < F.col("other_size")) | ((F.col("size") == F.col("other_size")) & (F.col("root") < F.col("other")))
-    visits = cut(rest.join(here, "k").filter(smaller).select(F.col("b").alias("x"), "other", "other_size").distinct())
-    x_side, y_side = (size.select(F.col("doc_id").alias(c), F.col("n_shingles").alias(f"n{c}"), F.col("sketch").alias(f"s{c}")) for c in ("x", "other"))
-    near = F.least("nx", "nother") * 100 >= F.greatest("nx", "nother") * least
-    single = visits.filter("other_size = 1").join(x_side, "x").join(y_side, "other").filter(near).filter(apart("sx", "sother") <= bits)
-    single = single.select(F.least("x", "other").alias("a"), F.greatest("x", "other").alias("b")).join(pairs.select("a", "b"), ["a", "b"], "left_anti")
-    grouped = visits.filter("other_size > 1").select("x", F.col("other").alias("root"))
-    more = _verify(single, sets, least, shingle).unionByName(_against(grouped, roots, sets, least, shingle))
-    links = stash(links.unionByName(more), "links")
-    free_shuffles(spark)
-    roots = components(links)
+    for last in (False, True):
+        roots = components(links)
+        rest, near = _near_components(in_bucket, roots, sk, bits, least)
+        if near.isEmpty():
+            break
+        more = _within_clumps(rest, near, sk, sets, bits, least, shingle) if last else _verify(near.select("a", "b"), sets, least, shingle)
+        links = stash(links.unionByName(more), "links")
+        free_shuffles(spark)
+    else:
+        roots = components(links)
     both = member.join(roots, member["rep"] == roots["node"], "left")
     # rows of one doc_id with different sets tie their components together
     comp = cut(both.select("doc_id", "n_shingles", F.coalesce("root", "rep", "doc_id").alias("component_id")))
@@ -257,54 +264,128 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, least: int = 80, rows: in
     return comp.select("doc_id", "n_shingles", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"))
 
 
-def _against(visits: DataFrame, roots: DataFrame, sets: DataFrame, least: int, shingle: int) -> DataFrame:
-    """Links (a, b) between documents x and members of other components: visits (x, root). At most one per x and slice.
+class Forest(dict):
+    """Union-find over numbers."""
+
+    def find(self, x: int) -> int:
+        while (up := self.get(x, x)) != x:
+            self[x] = x = self.get(up, up)
+        return x
 
-    A component is dealt into slices of about MEMBERS members and its visitors into slices of about VISITORS; every
-    member slice meets every visitor slice in one task of bounded size.
+    def join(self, x: int, y: int) -> bool:
+        """Whether x and y were apart."""
+        x, y = self.find(x), self.find(y)
+        self[max(x, y)] = min(x, y)
+        return x != y
+
+
+def _pairs_by_sketch(one: np.ndarray, two: np.ndarray, sketch: np.ndarray, size: np.ndarray, root: np.ndarray, bits: int, least: int):
+    """For each of the rows `one`: those of the rows `two` of another root that size and sketch allow a link with."""
+    if not len(two):
+        return
+    low, high = size[two] * 100, size[two] * least
+    for x in one.tolist():
+        y = two[(root[two] != root[x]) & (low >= size[x] * least) & (size[x] * 100 >= high)]
+        if len(y):
+            y = y[np.bitwise_count(sketch[y] ^ sketch[x]).sum(1) <= bits]
+            if len(y):
+                yield x, y
+
+
+def _near_components(in_bucket: DataFrame, roots: DataFrame, sk: DataFrame, bits: int, least: int) -> tuple[DataFrame, DataFrame]:
+    """(b, root) of all members of buckets with several components, and (a, b, ra, rb): a spanning forest, from every two
+    blocks of a bucket, of the components (ra, rb) of which two members (a, b) have sketches that allow a link."""
+    place = in_bucket.select("k", "b").join(roots.withColumnRenamed("node", "b"), "b", "left").select("k", "b", F.coalesce("root", "b").alias("root"))
+    mixed = place.groupBy("k").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.ceil(F.count(F.lit(1)) / BLOCK).cast("long").alias("blocks")).filter("r0 <> r1").select("k", "blocks")
+    rest = cut(place.join(mixed, "k").select("k", "blocks", "b", "root"))
+    h = F.pmod(F.xxhash64("b"), F.col("blocks"))
+    dealt = rest.join(sk.withColumnRenamed("doc_id", "b"), "b").withColumn("h", h)
+    dealt = dealt.select("k", "b", "root", "size", "sketch", "h", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("o"))
+
+    def meet(pdf):
+        block, root, ids = pdf["h"].to_numpy(np.int64), pdf["root"].to_numpy(np.int64), pdf["b"].to_numpy(np.int64)
+        sketch = np.frombuffer(b"".join(pdf["sketch"]), np.uint64).reshape(len(pdf), -1)
+        order = np.argsort(ids)
+        block, root, ids, sketch, size = block[order], root[order], ids[order], sketch[order], pdf["size"].to_numpy(np.int64)[order]
+        forest, out = Forest(), []
+        if block.min() == block.max():
+            sides = ((np.array([i]), np.arange(i + 1, len(ids))) for i in range(len(ids)))
+        else:
+            sides = [(np.flatnonzero(block == block.min()), np.flatnonzero(block == block.max()))]
+        for one, two in sides:
+            for x, near in _pairs_by_sketch(one, two, sketch, size, root, bits, least):
+                for y in near.tolist():
+                    if forest.join(int(root[x]), int(root[y])):
+                        out.append((ids[x], ids[y], root[x], root[y]))
+        return pd.DataFrame(out, columns=["a", "b", "ra", "rb"], dtype="int64")
+
+    keys = dealt.withColumn("i", F.least("h", "o")).withColumn("j", F.greatest("h", "o")).drop("o")
+    near = cut(keys.groupBy("k", "i", "j").applyInPandas(meet, "a long, b long, ra long, rb long"))
+    return rest.select("b", "root").distinct(), near
+
+
+def _within_clumps(rest: DataFrame, near: DataFrame, sk: DataFrame, sets: DataFrame, bits: int, least: int, shingle: int) -> DataFrame:
+    """Links (a, b) that connect components (root) of one clump: a spanning forest from every two blocks of members.
+
+    The largest component of a clump is dealt into blocks that meet the blocks of all other members, but not each other.
     """
-    wanted = cut(visits.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / VISITORS).cast("long").alias("vs")))
-    # the root itself is a member: components() lists every other node
-    every = roots.select("node", "root").unionByName(roots.select(F.col("root").alias("node"), "root").distinct()).distinct()
-    member = every.join(wanted, "root")
-    sizes = member.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / MEMBERS).cast("long").alias("ms"))
-    plan = cut(wanted.join(sizes, "root"))
-    texts = sets.select("doc_id", "body")
+    clump = components(near.select(F.col("ra").alias("a"), F.col("rb").alias("b")))
+    clump = clump.unionByName(clump.select(F.col("root").alias("node"), "root")).distinct().select(F.col("node").alias("root"), F.col("root").alias("clump"))
+    member = cut(rest.join(clump, "root").join(sets.select(F.col("doc_id").alias("b"), "bytes"), "b"))
+    n = F.greatest(F.ceil(F.count(F.lit(1)) / MEMBERS), F.ceil(F.sum("bytes") / MEMBER_BYTES), F.lit(1)).cast("long")
+    by_root = member.groupBy("clump", "root").agg(F.count(F.lit(1)).alias("members"))
+    largest = by_root.groupBy("clump").agg(F.max_by("root", F.struct("members", "root")).alias("largest"))
+    sided = cut(member.join(largest, "clump").withColumn("big", F.col("root") == F.col("largest")).drop("largest"))
+    counts = sided.groupBy("clump", "big").agg(n.alias("n"))
+    plan = counts.groupBy("clump").agg(F.coalesce(F.max(F.when(F.col("big"), F.col("n"))), F.lit(0)).alias("nb"), F.coalesce(F.max(F.when(~F.col("big"), F.col("n"))), F.lit(0)).alias("no"))
+    mine = F.pmod(F.xxhash64("b"), F.when(F.col("big"), F.col("nb")).otherwise(F.col("no")))
     zero = F.lit(0).cast("long")
-    m = every.join(plan, "root").select("root", F.col("node").alias("doc_id"), F.pmod(F.xxhash64("node"), F.col("ms")).alias("i"), F.explode(F.sequence(zero, F.col("vs") - 1)).alias("j"), F.lit(0).alias("visitor"))
-    v = visits.join(plan, "root").select("root", F.col("x").alias("doc_id"), F.explode(F.sequence(zero, F.col("ms") - 1)).alias("i"), F.pmod(F.xxhash64("x"), F.col("vs")).alias("j"), F.lit(1).alias("visitor"))
-    rows = m.unionByName(v).join(texts, "doc_id")
+    every = F.sequence(zero, F.col("no") - 1)
+    met = F.when(F.col("big"), F.transform(every, lambda o: F.struct(o.alias("i"), (F.col("no") + F.col("h")).alias("j")))).otherwise(
+        F.concat(F.transform(every, lambda o: F.struct(F.least(o, F.col("h")).alias("i"), F.greatest(o, F.col("h")).alias("j"))),
+                 F.transform(F.sequence(zero, F.col("nb") - 1), lambda o: F.struct(F.col("h").alias("i"), (F.col("no") + o).alias("j")))))
+    dealt = sided.join(plan, "clump").withColumn("h", mine).withColumn("at", F.explode(met))
+    dealt = dealt.select("clump", "at.i", "at.j", F.when(F.col("big"), F.col("no") + F.col("h")).otherwise(F.col("h")).alias("h"), "b", "root")
+    rows = dealt.join(sk.withColumnRenamed("doc_id", "b"), "b").join(sets.select(F.col("doc_id").alias("b"), "body"), "b")
 
     def meet(pdf):
-        z, number = zstandard.ZstdDecompressor(), {}
-        mine = pdf["visitor"].to_numpy() == 0
-        ids = pdf["doc_id"].to_numpy(np.int64)
-        flat = [np.array(list({number.setdefault(x, len(number)) for x in _shingles(z.decompress(b), shingle)}), np.int64) for b in pdf["body"]]
-        members = [i for i in np.flatnonzero(mine).tolist() if len(flat[i])]
-        good = []
-        if members:
-            size = np.array([len(flat[i]) for i in members])
-            joined, starts = np.concatenate([flat[i] for i in members]), np.concatenate([[0], np.cumsum(size)[:-1]])
-            seen = np.zeros(len(number), np.int64)
-            for i in np.flatnonzero(~mine).tolist():
-                seen[flat[i]] = 1
-                both = np.add.reduceat(seen[joined], starts)
-                seen[flat[i]] = 0
-                hit = np.flatnonzero(100 * both >= least * (len(flat[i]) + size - both))
-                if len(hit) and len(flat[i]):
-                    y = ids[members[hit[0]]]
-                    good.append((min(ids[i], y), max(ids[i], y)))
-        return pd.DataFrame(good, columns=["a", "b"], dtype="int64")
-
-    return rows.groupBy("root", "i", "j").applyInPandas(meet, "a long, b long")
+        pdf = pdf.sort_values("b", kind="stable")
+        block, root, ids, size = (pdf[c].to_numpy(np.int64) for c in ("h", "root", "b", "size"))
+        sketch = np.frombuffer(b"".join(pdf["sketch"]), np.uint64).reshape(len(pdf), -1)
+        z, number, forest, out, flat = zstandard.ZstdDecompressor(), {}, Forest(), [], {}
+
+        def numbers(i):
+            if i not in flat:
+                flat[i] = np.array(list({number.setdefault(x, len(number)) for x in _shingles(z.decompress(pdf["body"].iloc[i]), shingle)}), np.int64)
+            return flat[i]
+
+        if pdf["i"].iloc[0] == pdf["j"].iloc[0]:
+            sides = ((np.array([i]), np.arange(i + 1, len(ids))) for i in range(len(ids)))
+        else:
+            sides = [(np.flatnonzero(block == pdf["i"].iloc[0]), np.flatnonzero(block == pdf["j"].iloc[0]))]
+        for one, two in sides:
+            for x, near_x in _pairs_by_sketch(one, two, sketch, size, root, bits, least):
+                mine = numbers(x)
+                for y in near_x.tolist():
+                    if forest.find(int(root[x])) != forest.find(int(root[y])):
+                        other = numbers(y)
+                        both = len(np.intersect1d(mine, other, assume_unique=True))
+                        if both and 100 * both >= least * (len(mine) + len(other) - both):
+                            forest.join(int(root[x]), int(root[y]))
+                            out.append((min(ids[x], ids[y]), max(ids[x], ids[y])))
+        return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
+
+    return rows.groupBy("clump", "i", "j").applyInPandas(meet, "a long, b long")
 
 
 def drop_near_duplicates(docs: DataFrame, shingle: int = 5, least: int = 80) -> DataFrame:
-    """docs less all but one document of each group; documents without words stay. Repeated rows of the one kept document stay once."""
-    groups = near_duplicates(docs, shingle, least).filter("kept").select("doc_id").distinct()
-    mine = docs.withColumn("__k", F.col("doc_id").cast("long"))
-    keep = mine.join(groups.withColumnRenamed("doc_id", "__k"), "__k", "left_semi").drop("__k")
-    return keep.dropDuplicates(["doc_id"])
+    """docs less all but one document of each group; documents without words stay. Equal rows of a kept document
+    (same id and text) stay once. Rows without doc_id are documents of their own by text. Any further column stays."""
+    key = unused(docs, "key")
+    mine = docs.withColumn(key, row_key(F.col("doc_id"), F.col("text")))
+    groups = _grouped(mine.select(F.col(key).alias("doc_id"), F.col("text").cast("string").alias("text")), shingle, least, ROWS, BANDS)
+    keep = groups.filter("kept").select(F.col("doc_id").alias(key)).distinct()
+    return mine.join(keep, key, "left_semi").dropDuplicates([key, "text"]).drop(key)
 
 
 def near_duplicates_sql(least: int = 80) -> str:
