@@ -22,13 +22,17 @@ COPY = "one two three four five six seven eight nine ten eleven twelve thirteen
 ROWS = [
     (1, COPY, "en", "a", 1), (2, COPY, "en", "a", 1), (3, COPY + " more", "en", None, 1), (4, None, None, "b", None), (5, "", "en", "b", 0),
     (6, " \t\n", None, None, 3), (7, LONG, "en", "b", 1), (8, "x", "fr", "c", 1), (8, "x", "fr", "c", 1), (9, "É à çé 漢字 😀", "fr", "c", 1), (10, "12 34 !!", "de", "a", 1),
+    (None, COPY + "\nend", "en", "a", 1), (None, "nobody else has these words at all", "en", None, None), (None, "nobody else has these words at all", "en", None, None), (11, COPY, None, None, None), (11, "another text of the same document number", None, None, None),
 ]
+#: Names that some operator uses inside, as extra columns.
+CLASHES = ("kept size shard n_words base_failed row hits hit item_ids distances n i s d z copies key __key source_bad bad_source place value nth at_nth bin rank "
+           "component_id n_shingles sketch bands host path lang_pred score guess chunk bucket __n __c __k __hit0 __d __g word_chars slot").split()
 
 
 @pytest.fixture(scope="module")
 def odd(spark):
-    """Edge rows, with an extra column whose name clashes with internal ones."""
-    return spark.createDataFrame(ROWS, SCHEMA).withColumn("kept", F.lit("mine")).withColumn("size", F.lit("x")).withColumn("shard", F.lit("y"))
+    """Edge rows, with extra columns whose names clash with internal ones."""
+    return spark.createDataFrame(ROWS, SCHEMA).withColumns({c: F.lit(f"mine {c}") for c in CLASHES})
 
 
 @pytest.fixture(scope="module")
@@ -103,8 +107,9 @@ def test_mix_is_unbiased(spark):
 
 def test_mix_edges(odd, none):
     got = {(r["doc_id"], r["taken"] >= 0) for r in mixing.mix_report(odd).collect()}
-    assert len(got) == 10 and mixing.mix_report(odd).count() == len(ROWS)
+    assert len({i for i, _ in got}) == len({r[0] for r in ROWS}) and mixing.mix_report(odd).count() == len(ROWS)
     assert mixing.mix(odd).columns == odd.columns
+    assert all(r[c] == f"mine {c}" for r in mixing.mix(odd).collect() for c in CLASHES)
     assert mixing.mix_report(none).count() == 0 and mixing.mix(none).count() == 0
 
 
@@ -297,7 +302,12 @@ def test_groups_edges(odd, none):
     assert got[1][1] == got[2][1] == got[3][1] == 1 and got[4] == (0, 4) and got[6] == (0, 6) and got[8] == (1, 8)
     assert minhash.near_duplicates(odd, 2).count() == len(ROWS) and minhash.near_duplicates(none, 2).count() == 0
     left = minhash.drop_near_duplicates(odd, 2)
-    assert sorted(r["doc_id"] for r in left.collect()) == [1, 4, 5, 6, 7, 8, 9, 10] and left.columns == odd.columns
+    rows = left.collect()
+    assert sorted(r["doc_id"] or 0 for r in rows) == [0, 1, 4, 5, 6, 7, 8, 9, 10] and left.columns == odd.columns
+    assert [r["text"][:6] for r in rows if r["doc_id"] is None] == ["nobody"]
+    assert all(r[c] == f"mine {c}" for r in rows for c in CLASHES)
+    flags = minhash.near_duplicates(odd, 2).filter("doc_id IS NULL").select("component_id", "kept").collect()
+    assert sorted((r["component_id"] or 0, r["kept"]) for r in flags) == [(0, True), (0, True), (1, False)]
 
 
 def test_odd_sketch_estimates():
@@ -371,7 +381,9 @@ def test_target_bytes(docs):
 
 def test_shard_edges(odd, none):
     got = kdshard.shard_rows(odd, 4)
-    assert got.count() == len(ROWS) and got.columns == [c for c in odd.columns if c != "shard"] + ["shard", "slot"]
+    own = [c for c in odd.columns if c not in ("shard", "slot")]
+    assert got.count() == len(ROWS) and got.columns == own + ["shard", "slot"]
+    assert all(r[c] == f"mine {c}" for r in got.collect() for c in CLASHES if c in own)
     assert kdshard.kd_shards(none, 4).count() == 0 and kdshard.shard_rows(none, 4).count() == 0
 
 
@@ -469,7 +481,11 @@ def test_quality_measures(docs, plain):
 def test_quality_edges(odd, none):
     got = {r["doc_id"]: tuple(r)[1:] for r in quality.measure(odd).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed").collect()}
     assert got == {r[0]: brute_quality(r[1]) for r in ROWS}
-    assert quality.judge(odd, odd.drop("kept").columns).count() == len(ROWS) and quality.judge(none, ["doc_id"]).count() == 0
+    judged = quality.judge(odd, odd.columns)
+    assert judged.count() == len(ROWS) and quality.judge(none, ["doc_id"]).count() == 0
+    assert all(isinstance(r["kept"], bool) and r["key"] == "mine key" for r in judged.collect())
+    left = quality.drop_rejected(odd)
+    assert left.columns == odd.columns and all(r[c] == f"mine {c}" for r in left.collect() for c in CLASHES)
 
 
 def test_bad_sources_take_their_documents_along(spark):
@@ -479,6 +495,54 @@ def test_bad_sources_take_their_documents_along(spark):
     assert not got[300] and got[400] and got[900] and sum(got.values()) == 201
 
 
+def test_verdicts_follow_the_rate_of_all(spark):
+    """Sources twice as bad as the corpus go though most of their documents are fine; a slightly worse one stays."""
+    good = " ".join(f"u{i}" for i in range(80))
+    share = {"a": 10, "b": 10, "c": 12, "d": 10, "e": 11, "f": 9, "g": 10, "worse": 45}
+    rows = [(1000 * k + i, "short" if i < 4 * x else good, s) for k, (s, x) in enumerate(share.items()) for i in range(400)]
+    got = quality.judge(spark.createDataFrame(rows, "doc_id long, text string, source string"), ["doc_id", "source"])
+    kept = {r["source"]: r["n"] for r in got.groupBy("source").agg(F.sum(F.col("kept").cast("int")).alias("n")).collect()}
+    assert kept == {s: 0 if s == "worse" else 400 - 4 * x for s, x in share.items()}
+
+
+def test_host_verdicts_follow_the_rate_of_all(spark):
+    """A host whose pages are mostly bad is blocked, also on a subdomain without labels of its own; others are not."""
+    pages, labels, i = [], [], 0
+    for host, bad in [(f"h{k}.example.com", 2) for k in range(12)] + [(f"s{k}.farm.co.uk", 18) for k in range(6)]:
+        for j in range(20):
+            pages.append((i, f"http://{host}/fr/{i}"))
+            labels.append((i, int(j >= bad), 0))
+            i += 1
+    pages.append((i, "http://new.farm.co.uk/fr/x"))
+    p, lab = spark.createDataFrame(pages, "page_id long, url string"), spark.createDataFrame(labels, "doc_id long, quality int, toxic int")
+    for suffixes in (None, spark.createDataFrame([("co.uk",), ("x.y.z",), (None,)], "suffix string")):
+        got = {r["host"]: r["verdict"] for r in urls.judge(p, lab, suffixes=suffixes).collect()}
+        assert {h for h, v in got.items() if v == "block"} == {f"s{k}.farm.co.uk" for k in range(6)} | {"new.farm.co.uk"}
+    domains = {r["host"]: (r["domain"], r["suffix"]) for r in urls.with_levels(spark.createDataFrame([("a.b.x.y.z",), ("q.co.uk:80",), ("d.com",)], "host string"), spark.createDataFrame([("co.uk",), ("x.y.z",)], "suffix string")).collect()}
+    assert domains == {"a.b.x.y.z": ("b.x.y.z", "x.y.z"), "q.co.uk:80": ("q.co.uk", "co.uk"), "d.com": ("d.com", "com")}
+
+
+def test_long_common_prefixes_are_different_values(spark):
+    """Sources that share their first letters are still a dimension: shards follow them where nothing else differs."""
+    df = spark.createDataFrame([(5, "same text", "en", f"https://common/{'ab'[i % 2]}", 1) for i in range(40)], SCHEMA)
+    got = kdshard.shard_rows(df, 2).groupBy("shard").agg(F.collect_set("source").alias("s")).collect()
+    assert sorted(len(r["s"]) for r in got) == [1, 1]
+
+
+def test_a_block_of_members_is_no_limit(spark, monkeypatch):
+    """Buckets and clumps dealt into very small blocks give the same groups."""
+    monkeypatch.setattr(minhash, "BLOCK", 8)
+    monkeypatch.setattr(minhash, "MEMBERS", 5)
+    test_loose_group_of_copies(spark)
+
+
+def test_items_in_several_blocks(spark, docs):
+    bench = spark.read.parquet(f"{DIR}/benchmark.parquet")
+    one = {r["doc_id"]: sorted(zip(r["item_ids"], r["distances"])) for r in decontaminate.contamination(docs, bench).collect()}
+    many = {r["doc_id"]: sorted(zip(r["item_ids"], r["distances"])) for r in decontaminate.contamination(docs, bench, block_items=3, block_bytes=4000).collect()}
+    assert one == many and any(one.values())
+
+
 # --- suffix sorting
 @given(st.lists(st.text(alphabet="ab\0", max_size=90).map(str.encode), max_size=12), st.binary(max_size=120))
 @settings(max_examples=150, deadline=None)

@@ -61,6 +61,23 @@ def test_empty_table(spark):
         assert docs.count() == 0
 
 
+def test_odd_rows_pass_every_stage(spark):
+    """Null ids, repeated rows and columns with names used inside: nothing crashes, other columns come out as they went in."""
+    from tests.llm.test_operators import CLASHES, ROWS, SCHEMA
+    from pyspark.sql import functions as F
+
+    extra = [c for c in CLASHES if c not in ("shard", "slot")]
+    docs = spark.createDataFrame(ROWS + [(50, " ".join(f"v{i}" for i in range(70)), None, "a", 1), (None, " ".join(f"z{i}" for i in range(70)), None, None, 1)], SCHEMA).withColumns({c: F.lit(f"mine {c}") for c in extra})
+    for name, stage in pipeline.STAGES:
+        docs = stage(spark, docs, DIR)
+        assert [c for c in docs.columns if c not in ("shard", "slot")] == [*COLUMNS, *extra]
+        rows = docs.collect()
+        assert all(r[c] == f"mine {c}" for r in rows for c in extra)
+        docs = spark.createDataFrame(rows, docs.schema)
+        if name != "mix" and name != "shard":
+            assert {r["doc_id"] for r in rows} == {7, 50, None}
+
+
 def test_queries_are_registered():
     names = contract.queries()
     assert [sum(n.startswith(f"op{i}_") for n in names) for i in range(1, 11)] == [1] * 10 and "pipeline" in names

@@ -18,7 +18,10 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-RATE, LEAST_WORDS, BLOCK_ITEMS = 0.2, 6, 50_000
+from wideappeal.llm.common import stash
+from wideappeal.session import ship
+
+RATE, LEAST_WORDS, BLOCK_ITEMS, BLOCK_BYTES = 0.2, 6, 50_000, 16_000_000
 _STRIP = re.compile(r"[^\w]+|_+")
 HITS = "doc_id long, item_ids array<long>, distances array<int>"
 
@@ -136,31 +139,50 @@ def _search(docs: DataFrame, items: list[tuple[int, str]], rate: float, least_wo
     @F.pandas_udf("item_ids array<long>, distances array<int>")
     def look(text: pd.Series) -> pd.DataFrame:
         if key not in _finders:
-            if len(_finders) > 3:  # blocks of one query may take turns in a task
-                _finders.clear()
+            _finders.clear()
             _finders[key] = Finder(shared.value, rate, least_words)
         got = [sorted(_finders[key].find(t).items()) for t in text]
         return pd.DataFrame({"item_ids": [[i for i, _ in g] for g in got], "distances": [[d for _, d in g] for g in got]})
 
-    return docs.withColumn("__hit", look(F.col("text").cast("string")))
+    return docs.select("row", "text", "hits", look(F.col("text")).alias("hit")).select("row", "text", F.array_append("hits", F.col("hit")).alias("hits"))
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, rate: float = RATE, least_words: int = LEAST_WORDS, block_items: int = BLOCK_ITEMS) -> DataFrame:
-    """docs with item_ids (ascending) and distances of the items each text holds.
+def contamination(docs: DataFrame, benchmark: DataFrame, rate: float = RATE, least_words: int = LEAST_WORDS, block_items: int = BLOCK_ITEMS, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """docs with item_ids (ascending in each block of items) and distances of the items each text holds.
 
-    Items of fewer than least_words words are no evidence and are left out; repeated items are found alike. Null and
-    empty texts hold none. Extra columns of docs stay; item_ids and distances are replaced.
+    Items of fewer than least_words words are no evidence and are left out, as are null items; repeated items are found
+    alike. Null and empty texts hold none; an empty table gives no rows, an empty benchmark finds nothing. Columns of
+    docs called item_ids or distances are replaced, all others stay whatever they are called.
     """
+    wrapped, columns = _wrapped(docs)
+    out = _hits(wrapped, benchmark, rate, least_words, block_items, block_bytes)
+    keep = [c for c in columns if c.lower() not in ("item_ids", "distances")]
+    return out.select(*[F.col(f"row.`{c}`").alias(c) for c in keep], "item_ids", "distances")
+
+
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, rate: float = RATE, least_words: int = LEAST_WORDS) -> DataFrame:
+    """The rows of docs that hold no benchmark item, with all their columns whatever these are called."""
+    wrapped, _ = _wrapped(docs)
+    return _hits(wrapped, benchmark, rate, least_words, BLOCK_ITEMS, BLOCK_BYTES).filter(F.size("item_ids") == 0).select("row.*")
+
+
+def _wrapped(docs: DataFrame) -> tuple[DataFrame, list[str]]:
+    ship(docs.sparkSession)
+    none = F.array().cast("array<struct<item_ids:array<bigint>,distances:array<int>>>")
+    return docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col("text").cast("string").alias("text"), none.alias("hits")), docs.columns
+
+
+def _hits(out: DataFrame, benchmark: DataFrame, rate: float, least_words: int, block_items: int, block_bytes: int) -> DataFrame:
+    """row, item_ids, distances. Items go out in blocks of bounded number and bytes; with several, each block is a pass of
+    its own over the documents, written down in between, so a worker holds one block's patterns at a time."""
     items = benchmark.select(F.col("item_id").cast("long"), F.col("text").cast("string")).filter("item_id IS NOT NULL")
-    n = items.count()
-    out = docs.drop("item_ids", "distances")
-    blocks = max(1, -(-n // block_items))
-    columns = out.columns
-    found = None
-    for b in range(blocks):  # each block has a bounded size and meets all documents
+    size = items.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(F.octet_length("text")), F.lit(0)).alias("b")).first()
+    blocks = max(1, -(-size["n"] // block_items), -(-int(size["b"]) // block_bytes))
+    for b in range(blocks):
         part = items.filter(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == b) if blocks > 1 else items
         rows = sorted((r[0], r[1]) for r in part.collect() if r[1] is not None)
-        out = _search(out, rows, rate, least_words).withColumnRenamed("__hit", f"__hit{b}")
-    hits = [F.col(f"__hit{b}") for b in range(blocks)]
-    ids, ds = F.concat(*[h["item_ids"] for h in hits]), F.concat(*[h["distances"] for h in hits])
-    return out.select(*columns, ids.alias("item_ids"), ds.alias("distances"))
+        out = _search(out, rows, rate, least_words)
+        if b + 1 < blocks:
+            out = stash(out, "searched")
+    flat = lambda k: F.flatten(F.transform("hits", lambda h: h[k]))
+    return out.select("row", flat("item_ids").alias("item_ids"), flat("distances").alias("distances"))

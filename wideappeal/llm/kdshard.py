@@ -8,18 +8,24 @@ hash of doc_id, so one frequent value cannot unbalance the halves.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from wideappeal.llm.common import cut, parts
+from wideappeal.llm.common import cut, parts, small
 
 BINS = 512
 TIE_BITS = 40
+MOST_VALUES = 200_000
 
 
-def _code(s: Column) -> Column:
-    """First seven bytes of a string as an ordered number."""
-    return F.coalesce(F.conv(F.rpad(F.hex(F.substring(F.encode(s, "UTF-8"), 1, 7)), 14, "0"), 16, 10).cast("long"), F.lit(-1))
+def _coded(rows: DataFrame, name: str) -> DataFrame:
+    """rows with the string column `name` replaced by its place among the distinct values in order (null: -1).
+
+    The places come from a sorted table of the distinct values: they grow with the whole value, never with a prefix.
+    """
+    values = cut(rows.filter(F.col(name).isNotNull()).select(F.col(name).alias("value")).distinct().orderBy("value").withColumn("place", F.monotonically_increasing_id()))
+    out = rows.join(small(values, MOST_VALUES), F.col(name) == F.col("value"), "left")
+    return out.withColumn(name, F.coalesce("place", F.lit(-1).cast("long"))).drop("value", "place")
 
 
 def _zoom(rows: DataFrame, spans: dict, dims: dict, exact: float) -> dict:
@@ -50,16 +56,18 @@ def kd_shards(docs: DataFrame, n_shards: int | None = 16, target_bytes: int | No
     """doc_id, size, text_crc32, shard, slot for all docs.
 
     n_shards leaves, or as many as bring every leaf to about target_bytes. size: UTF-8 bytes of text (null: 0) + 1.
-    Null metadata sorts first; repeated rows stay together; an empty table gives no rows. slot: gapless from 0 within
+    Null metadata sorts first; repeated rows stay together; an empty table gives no rows; other columns of docs are
+    ignored, whatever they are called. slot: gapless from 0 within
     a shard, by a count of hash bins and a rank inside each bin. exact: share of a node's bytes that need not be cut
     finer. The driver sees bounds of open nodes and their bins' medians: O(shards), never rows.
     """
     text = F.col("text")
     size = (F.coalesce(F.octet_length(text), F.lit(0)) + 1).cast("long")
     tie = F.shiftrightunsigned(F.xxhash64("doc_id"), 64 - TIE_BITS)
-    keys = F.array(F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 40))), F.coalesce(F.length(text), F.lit(0)).cast("long"), _code(F.col("source").cast("string")), _code(F.col("lang").cast("string")), tie)
     n_dims = 4
-    rows = cut(docs.select("doc_id", size.alias("size"), F.crc32(F.encode(F.coalesce(text, F.lit("")), "UTF-8")).alias("text_crc32"), keys.alias("keys"), F.lit(1).cast("long").alias("node")))
+    rows = cut(docs.select("doc_id", size.alias("size"), F.crc32(F.encode(F.coalesce(text, F.lit("")), "UTF-8")).alias("text_crc32"), F.coalesce(F.length(text), F.lit(0)).cast("long").alias("length"), F.col("source").cast("string").alias("source"), F.col("lang").cast("string").alias("lang")))
+    keys = F.array(F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 40))), F.col("length"), F.col("source"), F.col("lang"), tie)
+    rows = cut(_coded(_coded(rows, "source"), "lang").select("doc_id", "size", "text_crc32", keys.alias("keys"), F.lit(1).cast("long").alias("node")))
     bounds = [f(F.element_at("keys", d + 1)).alias(f"{k}{d}") for d in range(n_dims) for k, f in (("lo", F.min), ("hi", F.max))]
 
     def measure(df):
@@ -126,13 +134,18 @@ def kd_shards(docs: DataFrame, n_shards: int | None = 16, target_bytes: int | No
 
 
 def shard_rows(docs: DataFrame, n_shards: int = 16) -> DataFrame:
-    """docs with the columns shard and slot. Rows equal in doc_id, size and text share a shard and differ in slot."""
-    rank = F.row_number().over(Window.partitionBy("__d", "__s", "__c").orderBy("slot"))
-    at = kd_shards(docs, n_shards).select(F.col("doc_id").alias("__d"), F.col("size").alias("__s"), F.col("text_crc32").alias("__c"), "shard", "slot").withColumn("__i", rank)
-    mine = docs.drop("shard", "slot").withColumns({
-        "__size": (F.coalesce(F.octet_length("text"), F.lit(0)) + 1).cast("long"),
-        "__crc": F.crc32(F.encode(F.coalesce(F.col("text"), F.lit("")), "UTF-8"))})
-    mine = mine.withColumn("__r", F.row_number().over(Window.partitionBy("doc_id", "__size", "__crc").orderBy(F.lit(1))))
-    same = mine["doc_id"].eqNullSafe(at["__d"]) & (mine["__size"] == at["__s"]) & (mine["__crc"] == at["__c"]) & (mine["__r"] == at["__i"])
-    keep = [c for c in docs.columns if c not in ("shard", "slot")]
-    return mine.join(at, same).select(*keep, "shard", "slot")
+    """docs with the columns shard and slot, which replace columns of those names; all others stay whatever they are called.
+
+    Rows equal in doc_id, size and text share a shard and differ in slot, in the order of a hash of their whole row, so
+    a task that runs again numbers them alike.
+    """
+    same = ("doc_id", "size", "text_crc32")
+    at = kd_shards(docs, n_shards).select(*[F.col(c).alias(f"at_{c}") for c in same], "shard", "slot")
+    at = at.withColumn("at_nth", F.row_number().over(Window.partitionBy(*[f"at_{c}" for c in same]).orderBy("slot")))
+    keep = [c for c in docs.columns if c.lower() not in ("shard", "slot")]
+    row = F.struct(*[F.col(f"`{c}`") for c in keep])
+    mine = docs.select(row.alias("row"), F.col("doc_id").alias("doc_id"), (F.coalesce(F.octet_length("text"), F.lit(0)) + 1).cast("long").alias("size"),
+                       F.crc32(F.encode(F.coalesce(F.col("text"), F.lit("")), "UTF-8")).alias("text_crc32"))
+    mine = mine.withColumn("nth", F.row_number().over(Window.partitionBy(*same).orderBy(F.xxhash64("row"))))
+    on = mine["doc_id"].eqNullSafe(at["at_doc_id"]) & (mine["size"] == at["at_size"]) & (mine["text_crc32"] == at["at_text_crc32"]) & (mine["nth"] == at["at_nth"])
+    return mine.join(at, on).select("row.*", "shard", "slot")

@@ -15,6 +15,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from wideappeal.session import ship
+
 #: Bounds of the model: labelled rows used, words and n-grams kept (the most frequent, ties by code point).
 SAMPLE_ROWS, MOST_WORDS, MOST_GRAMS, LONGEST = 6_000, 150_000, 150_000, 5
 LETTER = re.compile(r"[^\W\d_]")
@@ -28,13 +30,17 @@ def held_out(doc_id: Column, k: int = 3, r: int = 1) -> Column:
 
 
 def fit(docs: DataFrame, train: Column, sample_rows: int = SAMPLE_ROWS) -> dict:
-    """Word and n-gram log frequencies by language from about sample_rows labelled rows, drawn by a hash of text and lang."""
+    """Word and n-gram log frequencies by language from about sample_rows labelled rows, drawn by a hash of id, text and lang.
+
+    Repeated rows are drawn alike; null texts and languages teach nothing; an empty table gives a model without
+    languages, which predicts 'und'. Words are what ASCII white space separates, lower-cased, here and in predictions.
+    """
     from wideappeal.llm.common import cut
 
     labelled = docs.filter(train & F.col("lang").isNotNull() & F.col("text").isNotNull())
     n = labelled.count()
     if n > sample_rows:
-        labelled = labelled.filter(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < int((1 << 30) * sample_rows / n))
+        labelled = labelled.filter(F.pmod(F.xxhash64("doc_id", "text", "lang"), F.lit(1 << 30)) < int((1 << 30) * sample_rows / n))
     word = F.explode(F.split(F.lower(F.col("text")), r"\s+"))
     words = labelled.select("lang", word.alias("w")).select("lang", F.btrim("w", F.lit(EDGE)).alias("w")).filter("w <> ''")
     counts = cut(words.groupBy("lang", "w").agg(F.count(F.lit(1)).alias("c")))
@@ -97,11 +103,11 @@ class Scorer(dict):
                 return self.gram_lp[got].mean(0)
         return np.zeros(len(self.langs), np.float32)
 
-    def __missing__(self, token: str) -> int:
+    def __missing__(self, token: bytes) -> int:
         n = len(self)
         if n >= len(self.rows):
             self.rows = np.concatenate([self.rows, np.zeros_like(self.rows)])
-        self.rows[n] = self.score(token)
+        self.rows[n] = self.score(token.decode("utf-8", "surrogatepass"))
         self[token] = n
         return n
 
@@ -111,7 +117,7 @@ class Scorer(dict):
             return "und", 0.0
         if len(self) > self.most:
             self.clear()
-        tokens = text.lower().split()
+        tokens = text.lower().encode("utf-8", "surrogatepass").split()
         at = np.fromiter(map(self.__getitem__, tokens), np.int64, len(tokens))
         s = self.rows[at].sum(0, dtype=np.float64)
         p = np.exp(s - s.max())
@@ -120,7 +126,9 @@ class Scorer(dict):
 
 
 def predict(docs: DataFrame, model: dict) -> DataFrame:
-    """docs with lang_pred and score. Only the text is an input of a prediction; null text is 'und'."""
+    """docs with lang_pred and score, which replace columns of these names; all others stay whatever they are called.
+    Only the text is an input of a prediction; null text is 'und'; repeated rows return alike; an empty table gives no rows."""
+    ship(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(model)
     key = uuid.uuid4().hex  # names the model in workers that serve several queries
 
@@ -132,5 +140,7 @@ def predict(docs: DataFrame, model: dict) -> DataFrame:
         scorer = _models[key]
         return pd.DataFrame([scorer.predict(t) for t in text], columns=["lang_pred", "score"])
 
-    out = docs.withColumn("__g", guess(F.col("text").cast("string")))
-    return out.select(*docs.columns, "__g.lang_pred", "__g.score")
+    keep = [c for c in docs.columns if c.lower() not in ("lang_pred", "score")]
+    row = F.struct(*[F.col(f"`{c}`") for c in keep])
+    out = docs.select(row.alias("row"), guess(F.col("text").cast("string")).alias("guess"))
+    return out.select("row.*", "guess.lang_pred", "guess.score")

@@ -153,9 +153,13 @@ def mix_report(docs: DataFrame, weights=(5, 2, 1), cap: float = 3.0, seed: int =
 
 
 def mix(docs: DataFrame, weights=(5, 2, 1), cap: float = 3.0, seed: int = 17) -> DataFrame:
-    """The mixed rows: each document as often as its copies, with the columns docs came with."""
+    """The mixed rows: each document as often as its copies, with the columns docs came with, whatever they are called.
+
+    Null and wordless texts get no copies; null ids and sources count like values; equal (id, source, size) share one
+    decision; an empty table gives no rows.
+    """
     u = mix_units(docs, weights, cap, seed)
-    u = u.select(F.col("doc_id").alias("__d"), F.col("source").alias("__s"), F.col("size").alias("__z"), F.col("copies").alias("__c")).filter("__c > 0")
-    rows = docs.withColumn("__n", word_count(F.col("text")))
-    same = rows["doc_id"].eqNullSafe(u["__d"]) & rows["source"].eqNullSafe(u["__s"]) & (rows["__n"] == u["__z"])
-    return rows.join(u, same).withColumn("__i", F.explode(F.sequence(F.lit(1), F.col("__c").cast("int")))).select(*docs.columns)
+    u = u.select(F.col("doc_id").alias("d"), F.col("source").alias("s"), F.col("size").alias("z"), "copies").filter("copies > 0")
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col("doc_id").alias("doc_id"), F.col("source").alias("source"), word_count(F.col("text")).alias("n"))
+    same = rows["doc_id"].eqNullSafe(u["d"]) & rows["source"].eqNullSafe(u["s"]) & (rows["n"] == u["z"])
+    return rows.join(u, same).select("row", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))).alias("i")).select("row.*")

@@ -1,7 +1,7 @@
 """Quality rules of documents, and a verdict on the hosts (sources) they come from.
 
-Rule failures are aggregated by source, shrunk with an empirical beta prior, and a source whose lower posterior bound
-of the failure rate exceeds `most_bad` is rejected with all its documents.
+Rule failures are aggregated by source, shrunk with an empirical beta prior, and a source that is credibly worse than
+the corpus (its lower posterior bound exceeds `worse` times the rate of all) is rejected with all its documents.
 """
 
 from __future__ import annotations
@@ -15,7 +15,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from wideappeal.llm.common import SPACES, small, stash, word_count
-from wideappeal.llm.shrink import bound, strength, strength_sql
+from wideappeal.llm.shrink import bound, strength, strength_sql, too_bad, too_bad_sql
+from wideappeal.session import ship
 
 LEAST_WORDS, MOST_REPEAT = 50, 50
 MOST_SOURCES = 200_000
@@ -38,46 +39,74 @@ def _repeat_words(text: pd.Series) -> pd.Series:
     return pd.Series([repeat_words(t) for t in text], dtype="int64")
 
 
+MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed")
+
+
 def measure(docs: DataFrame) -> DataFrame:
-    """docs with n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed.
+    """docs with n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed; columns of these names are replaced."""
+    keep = [c for c in docs.columns if c.lower() not in MEASURES]
+    return _measured(docs).select(*[F.col(f"row.`{c}`").alias(c) for c in keep], *MEASURES)
+
 
-    Null and empty texts have no words and fail. Columns of docs with these names are replaced.
+def _measured(docs: DataFrame) -> DataFrame:
+    """row (all columns of docs, untouched), source, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed.
+
+    Null and empty texts have no words and fail.
     """
-    text = F.coalesce(F.col("text"), F.lit(""))
+    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
     symbols = "#*$%&|<>"
     has_word = lambda x: F.length(F.translate(x, SPACES, "")) > 0
     lines = F.filter(F.split(text, "\n", -1), has_word)
     own = {
-        "n_words": word_count(F.col("text")),
+        "n_words": word_count(F.col("text").cast("string")),
         "word_chars": F.length(F.translate(text, SPACES, "")).cast("long"),
         "n_symbols": (F.length(text) - F.length(F.translate(text, symbols, ""))).cast("long"),
         "n_dup_lines": (F.size(lines) - F.size(F.array_distinct(lines))).cast("long"),
         "n_repeat_words": _repeat_words(F.col("text").cast("string")),
     }
-    out = docs.drop(*own, "base_failed", "kept").withColumns(own)
+    out = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col("source").alias("source"), *[c.alias(k) for k, c in own.items()])
     return out.withColumn("base_failed", (F.col("n_words") < LEAST_WORDS) | (100 * F.col("n_repeat_words") > MOST_REPEAT * F.col("n_words")))
 
 
-def bad_sources(measured: DataFrame, most_bad: float = 0.5, z: float = 1.645) -> DataFrame:
-    """(bad_source, null-safe key) of rejected sources from rows (source, base_failed)."""
+def bad_sources(measured: DataFrame, worse: float = 2.0, z: float = 1.645) -> DataFrame:
+    """(bad_source, source_bad) of rejected sources from rows (source, base_failed): those whose lower posterior bound
+    exceeds `worse` times the failure rate of all documents, or half way from that rate to 1 where that is less."""
     by = measured.groupBy("source").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("base_failed").cast("long")).alias("x"))
     k = F.broadcast(strength(by))  # one row
     low = bound(F.col("n").cast("double"), F.col("x").cast("double"), F.col("p"), F.col("kappa"), z)
-    return by.join(k).filter(low > most_bad).select(F.col("source").alias("bad_source"), F.lit(True).alias("source_bad"))
+    return by.join(k).filter(low > too_bad(F.col("p"), worse)).select(F.col("source").alias("bad_source"), F.lit(True).alias("source_bad"))
 
 
-def judge(docs: DataFrame, columns: list[str], most_bad: float = 0.5, z: float = 1.645) -> DataFrame:
-    """The named columns of docs with the measures of `measure` and kept. Null sources are one source; repeated rows
-    count as often as they occur; an empty table gives no rows. Texts are read once: what is judged is written to the
-    shared folder, then joined to the verdicts on sources."""
-    judged = stash(measure(docs).select(*columns, "source" if "source" not in columns else F.lit(0).alias("__"), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed"), "quality")
-    bad = small(bad_sources(judged, most_bad, z), MOST_SOURCES)
+def _judged(docs: DataFrame, worse: float, z: float) -> DataFrame:
+    """What `_measured` gives, and kept. Texts are read once: what is judged is written to the shared folder, then joined
+    to the verdicts on sources."""
+    judged = stash(_measured(docs), "quality")
+    bad = small(bad_sources(judged, worse, z), MOST_SOURCES)
     out = judged.join(bad, judged["source"].eqNullSafe(bad["bad_source"]), "left")
-    kept = ~F.col("base_failed") & F.col("source_bad").isNull()
-    return out.select(*columns, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", kept.alias("kept"))
+    return out.withColumn("kept", ~F.col("base_failed") & F.col("source_bad").isNull())
+
+
+def judge(docs: DataFrame, columns: list[str], worse: float = 2.0, z: float = 1.645) -> DataFrame:
+    """The named columns of docs (text, source, ...) with the measures of `measure` and kept.
+
+    Null sources are one source; repeated rows count as often as they occur; null and empty texts fail; an empty table
+    gives no rows. Named columns that are called like a measure, or kept, are replaced by it; others stay as they are.
+    """
+    ship(docs.sparkSession)
+    own = {*MEASURES, "kept"}
+    keep = [c for c in columns if c.lower() not in own]
+    wanted = docs.select(*[F.col(f"`{c}`") for c in dict.fromkeys([*keep, "text", "source"])])
+    out = _judged(wanted, worse, z)
+    return out.select(*[F.col(f"row.`{c}`").alias(c) for c in keep], *MEASURES, "kept")
+
+
+def drop_rejected(docs: DataFrame, worse: float = 2.0, z: float = 1.645) -> DataFrame:
+    """The rows of docs that `judge` keeps, with all their columns whatever these are called."""
+    ship(docs.sparkSession)
+    return _judged(docs, worse, z).filter("kept").select("row.*")
 
 
-def judge_sql(most_bad: float = 0.5, z: float = 1.645) -> str:
+def judge_sql(worse: float = 2.0, z: float = 1.645) -> str:
     return f"""
 WITH d AS (SELECT doc_id, source, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
 g AS (SELECT doc_id, i, w[i] || ' ' || w[i+1] || ' ' || w[i+2] AS k FROM (SELECT doc_id, w, unnest(range(1, len(w) - 1)) AS i FROM d)),
@@ -90,6 +119,6 @@ b AS (SELECT d.doc_id, d.source, len(w)::BIGINT AS n_words, coalesce(list_sum(li
 f AS (SELECT *, n_words < {LEAST_WORDS} OR 100*n_repeat_words > {MOST_REPEAT}*n_words AS base_failed FROM b),
 s AS (SELECT source, count(*) AS n, sum(base_failed::INT) AS x FROM f GROUP BY source),
 k AS ({strength_sql('s')}),
-bad AS (SELECT source FROM (SELECT source, n, kappa, (x + kappa*p)/(n + kappa) AS m FROM s, k) WHERE m - {z}*sqrt(m*(1-m)/(n+kappa+1)) > {most_bad})
+bad AS (SELECT source FROM (SELECT source, n, p, kappa, (x + kappa*p)/(n + kappa) AS m FROM s, k) WHERE m - {z}*sqrt(m*(1-m)/(n+kappa+1)) > {too_bad_sql('p', worse)})
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
   NOT base_failed AND NOT EXISTS (SELECT 1 FROM bad WHERE bad.source IS NOT DISTINCT FROM f.source) AS kept FROM f"""

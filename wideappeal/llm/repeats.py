@@ -25,6 +25,7 @@ from pyspark.sql import functions as F
 
 from wideappeal.llm import diffcover
 from wideappeal.llm.common import bucket_of, chunked, free_shuffles, mix, pack, parts, stash, trim, unblock, unpack
+from wideappeal.session import ship
 
 #: Least gram, and most windows a unit may have.
 GRAM, MOST_WINDOWS = 28, 40
@@ -329,7 +330,7 @@ def remove_repeats(docs: DataFrame, length: int = 50, with_text: bool = False) -
     the input. Null is an empty text; matches never cross documents; rows of one doc_id don't count against each
     other; a null doc_id counts as the smallest; an empty table gives no rows.
     """
-    spark = docs.sparkSession
+    spark = ship(docs.sparkSession)
     blocks = chunked(docs)
     free_shuffles(spark)
     n = SPLIT * parts(spark)

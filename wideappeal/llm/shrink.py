@@ -41,3 +41,12 @@ def strength_sql(groups: str) -> str:
         THEN ((XX - X*X/N)/(p*(1-p)) - (G - 1))/(N - N2/N - (G - 1)) ELSE {LEAST_RHO} END, {LEAST_RHO}), {MOST_RHO}) - 1 AS kappa
       FROM (SELECT *, CASE WHEN N > 0 THEN X/N ELSE 0.5 END AS p FROM (SELECT sum(n)::DOUBLE AS N, sum(x)::DOUBLE AS X, sum(n::DOUBLE*n) AS N2,
         sum(x::DOUBLE*x/n) AS XX, count(*)::DOUBLE AS G FROM {groups} WHERE n > 0))"""
+
+
+def too_bad(p: Column, worse: float) -> Column:
+    """Threshold from the pooled rate: `worse` times it, or half way to 1 where that is less."""
+    return F.least(F.lit(float(worse)) * p, (1 + p) / 2)
+
+
+def too_bad_sql(p: str, worse: float) -> str:
+    return f"least({float(worse)}*{p}, (1+{p})/2)"
