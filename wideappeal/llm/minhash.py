@@ -17,6 +17,7 @@
 from __future__ import annotations
 
 import math
+from itertools import chain
 
 import numpy as np
 import pandas as pd
@@ -24,7 +25,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from wideappeal.llm.common import WordHash, cut, free_shuffles, hashed, mix, stash, trim, unused, words_of
+from wideappeal.llm.common import WordHash, cut, free_shuffles, hashed, mix, parts, stash, trim, unused, words_of
 from wideappeal.session import ship
 
 ROWS, BANDS = 6, 42
@@ -302,25 +303,41 @@ def _near_components(in_bucket: DataFrame, roots: DataFrame, sk: DataFrame, bits
     dealt = rest.join(sk.withColumnRenamed("doc_id", "b"), "b").withColumn("h", h)
     dealt = dealt.select("k", "b", "root", "size", "sketch", "h", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("o"))
 
-    def meet(pdf):
-        block, root, ids = pdf["h"].to_numpy(np.int64), pdf["root"].to_numpy(np.int64), pdf["b"].to_numpy(np.int64)
-        sketch = np.frombuffer(b"".join(pdf["sketch"]), np.uint64).reshape(len(pdf), -1)
+    def forest_of(block, root, ids, sketch, size):
         order = np.argsort(ids)
-        block, root, ids, sketch, size = block[order], root[order], ids[order], sketch[order], pdf["size"].to_numpy(np.int64)[order]
-        forest, out = Forest(), []
+        block, root, ids, sketch, size = block[order], root[order], ids[order], sketch[order], size[order]
         if block.min() == block.max():
-            sides = ((np.array([i]), np.arange(i + 1, len(ids))) for i in range(len(ids)))
+            sides = ((np.array([i]), np.arange(i + 1, len(ids))) for i in range(len(ids) - 1))
         else:
             sides = [(np.flatnonzero(block == block.min()), np.flatnonzero(block == block.max()))]
+        forest = Forest()
         for one, two in sides:
             for x, near in _pairs_by_sketch(one, two, sketch, size, root, bits, least):
                 for y in near.tolist():
                     if forest.join(int(root[x]), int(root[y])):
-                        out.append((ids[x], ids[y], root[x], root[y]))
-        return pd.DataFrame(out, columns=["a", "b", "ra", "rb"], dtype="int64")
+                        yield ids[x], ids[y], root[x], root[y]
+
+    def meet(batches):  # rows come sorted by group: whole groups at a time, the last one of a batch waits for the next
+        held = None
+        for t in chain(batches, [None]):
+            last = t is None
+            t = held if last else t if held is None else pd.concat([held, t], ignore_index=True)
+            if t is None or not len(t):
+                continue
+            k, i, j = (t[c].to_numpy(np.int64) for c in ("k", "i", "j"))
+            new = np.flatnonzero((k[1:] != k[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])) + 1
+            ends = [*new.tolist(), *([len(t)] if last else [])]
+            held = None if last else t.iloc[ends[-1] if ends else 0 :]
+            if not ends:
+                continue
+            block, root, ids, size = (t[c].to_numpy(np.int64) for c in ("h", "root", "b", "size"))
+            sketch = np.frombuffer(b"".join(t["sketch"]), np.uint64).reshape(len(t), -1)
+            out = [x for at, end in zip([0, *ends], ends) if end - at > 1 for x in forest_of(block[at:end], root[at:end], ids[at:end], sketch[at:end], size[at:end])]
+            yield pd.DataFrame(out, columns=["a", "b", "ra", "rb"], dtype="int64")
 
     keys = dealt.withColumn("i", F.least("h", "o")).withColumn("j", F.greatest("h", "o")).drop("o")
-    near = cut(keys.groupBy("k", "i", "j").applyInPandas(meet, "a long, b long, ra long, rb long"))
+    keys = keys.repartition(parts(in_bucket.sparkSession), "k", "i", "j").sortWithinPartitions("k", "i", "j")
+    near = cut(keys.mapInPandas(meet, "a long, b long, ra long, rb long"))
     return rest.select("b", "root").distinct(), near
 
 
