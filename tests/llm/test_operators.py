@@ -2,7 +2,9 @@
 
 import collections
 import hashlib
+import itertools
 import math
+import random
 import zlib
 
 import numpy as np
@@ -12,7 +14,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from wideappeal.llm import decontaminate, html, kdshard, langid, minhash, mixing, pitmanyor, quality, repeats, urls
+from wideappeal.llm import decontaminate, html, kdshard, langid, minhash, mixing, pitmanyor, quality, repeats, seating, urls
 from wideappeal.llm.common import pack, unpack
 
 DIR = "/root/testdata/sf0.001"
@@ -197,34 +199,160 @@ def test_model_counts_and_base_score(docs, plain):
     assert held["score"].sum() > held["base_score"].sum() and (got["score"] < 0).all()
 
 
-def test_seating_has_the_right_mean():
-    """Expected tables of c customers against the exact recursion of the seating process."""
-    c, a, d = 30, 2.5, 0.4
-    p = {1: 1.0}
-    for j in range(1, c):
-        new = collections.defaultdict(float)
-        for t, x in p.items():
-            q = a / (a + j - d * t)
-            new[t + 1] += x * q
-            new[t] += x * (1 - q)
-        p = new
-    got = pitmanyor.seat(np.full(20000, c), np.full(20000, a), d, np.random.default_rng(1))
-    assert abs(got.mean() - sum(t * x for t, x in p.items())) < 0.1
-    big = pitmanyor.seat(np.full(2000, 5000), np.full(2000, a), d, np.random.default_rng(2))
-    one = pitmanyor.seat(np.full(2000, 5000), np.full(2000, a), d, np.random.default_rng(3))
-    assert abs(big.mean() - one.mean()) < 1 and (big >= 1).all()
-    assert pitmanyor.seat(np.array([0, 1]), np.array([1.0, 1.0]), d, np.random.default_rng(1)).tolist() == [0, 1]
-
-
-def test_model_is_a_distribution(spark):
-    """Probabilities of all known words and the unknown one after a context sum to 1 (up to the seating's noise)."""
+def stirling(most, d):
+    """Generalised Stirling numbers by their recursion."""
+    s = np.zeros((most + 1, most + 2))
+    s[0, 0] = 1
+    for c in range(most):
+        for t in range(c + 2):
+            s[c + 1, t] = (s[c, t - 1] if t else 0) + (c - d * t) * s[c, t]
+    return s
+
+
+def test_gibbs_has_the_exact_posterior():
+    """Mean tables of a restaurant's dishes against enumeration of all table counts."""
+    d, theta, customers, p = 0.7, 1.3, [1, 3, 6, 2], [0.1, 0.05, 0.3, 0.2]
+    s, weights = stirling(8, d), {}
+    for ts in itertools.product(*[range(1, c + 1) for c in customers]):
+        weights[ts] = math.prod(s[c, t] * x**t for c, t, x in zip(customers, ts, p)) * math.prod(theta + i * d for i in range(sum(ts)))
+    want = sum(np.array(ts) * w for ts, w in weights.items()) / sum(weights.values())
+    rooms = 3000
+    c, ps, room = np.tile(customers, rooms), np.tile(p, rooms), np.repeat(np.arange(rooms), 4)
+    rng, ratios, t, seen = np.random.default_rng(0), seating.Ratios(d), np.ones(4 * rooms, np.int64), 0
+    for i in range(24):
+        t = seating.gibbs(c, t, ps, room, rooms, theta, ratios, rng)
+        seen = seen + t.reshape(rooms, 4).mean(0) * (i >= 8) / 16
+    assert np.abs(seen - want).max() < 0.03 and (t >= 1).all() and (t <= c).all()
+
+
+@pytest.mark.parametrize("d", [0.3, 0.5, 0.8])
+def test_stirling_ratios(d):
+    ratios, s = seating.Ratios(d), stirling(120, d)
+    for c in (1, 2, 5, 60, 120):
+        t = np.arange(1, c)
+        assert np.allclose(ratios(np.full(len(t), c), t), s[c, 2 : c + 1] / s[c, 1:c])
+    far = np.array([1, 5, 20, 60, 150, 250])
+    assert np.abs(np.log(ratios(np.full(6, seating.EXACT + 1), far) / ratios(np.full(6, seating.EXACT), far))).max() < 0.15
+
+
+class OneSeat:
+    """A restaurant with every table kept, customer by customer: the plainest form of the model, as a yardstick."""
+
+    def __init__(self, theta, d, parent):
+        self.theta, self.d, self.parent, self.tables, self.n, self.t = theta, d, parent, collections.defaultdict(list), 0, 0
+
+    def p(self, w):
+        s = self.tables[w]
+        return (sum(s) - self.d * len(s) + (self.theta + self.d * self.t) * self.parent.p(w)) / (self.theta + self.n)
+
+    def add(self, w, rng):
+        s = self.tables[w]
+        odds = [x - self.d for x in s] + [(self.theta + self.d * self.t) * self.parent.p(w)]
+        at = rng.choices(range(len(odds)), odds)[0]
+        if at == len(s):
+            s.append(0)
+            self.t += 1
+            self.parent.add(w, rng)
+        s[at] += 1
+        self.n += 1
+
+    def remove(self, w, rng):
+        s = self.tables[w]
+        at = rng.choices(range(len(s)), s)[0]
+        s[at] -= 1
+        self.n -= 1
+        if not s[at]:
+            s.pop(at)
+            self.t -= 1
+            self.parent.remove(w, rng)
+
+
+class Uniform:
+    def __init__(self, n):
+        self.n = n
+
+    def p(self, w):
+        return 1 / self.n
+
+    def add(self, w, rng):
+        pass
+
+    remove = add
+
+
+def test_scores_follow_a_plain_sampler(spark):
+    """Scores of seen and unseen documents against customer-by-customer Gibbs with explicit tables."""
+    r = np.random.default_rng(5)
+    vocabulary, step = [f"w{i}" for i in range(30)], r.dirichlet(np.full(30, 0.15), 30)
+    rows = []
+    for i in range(120):
+        at, words = int(r.integers(30)), []
+        for _ in range(12):
+            words.append(vocabulary[at])
+            at = int(r.choice(30, p=step[at]))
+        rows.append((i, " ".join(words)))
+    got = {x["doc_id"]: x["score"] for x in pitmanyor.score_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    pairs = {i: [(a, b) for a, b in zip([None, *t.split()], [*t.split(), None])] for i, t in rows}
+    train = [x for i, p in pairs.items() if zlib.crc32(str(i).encode()) % 7 != 2 for x in p]
+    counts = collections.Counter(train)
+    d = pitmanyor.discount(sum(c == 1 for c in counts.values()), sum(c == 2 for c in counts.values()), 0.3, 0.95)
+    # the discount of the parent is estimated from its customers: take the engine's bounds' middle, it matters little here
+    rng = random.Random(3)
+    top = OneSeat(pitmanyor.THETA_BASE, 0.4, Uniform(len({w for _, w in train}) + 1))
+    rooms = collections.defaultdict(lambda: OneSeat(pitmanyor.THETA, d, top))
+    for u, w in train:
+        rooms[u].add(w, rng)
+    total, n = collections.Counter(), 0
+    for sweep in range(14):
+        for u, w in train:
+            rooms[u].remove(w, rng)
+            rooms[u].add(w, rng)
+        if sweep >= 6:
+            n += 1
+            for x in {y for p in pairs.values() for y in p}:
+                total[x] += rooms[x[0]].p(x[1])
+    want = {i: sum(math.log10(total[x] / n) for x in p) for i, p in pairs.items()}
+    apart = [(got[i] - want[i]) / len(pairs[i]) for i in want]
+    assert abs(np.mean(apart)) < 0.01 and np.abs(apart).max() < 0.06
+
+
+def test_split_contexts_score_alike(spark, docs, monkeypatch):
+    """Contexts dealt over several buckets: the same model up to the noise of its seating."""
+    whole = pitmanyor.score_documents(docs).toPandas().set_index("doc_id")
+    plan = pitmanyor.plan_layout
+
+    def many(blocks, buckets, k, r):
+        got = plan(blocks, 40, k, r)
+        assert len(got.split)
+        return got
+
+    monkeypatch.setattr(pitmanyor, "plan_layout", many)
+    parts_ = pitmanyor.score_documents(docs).toPandas().set_index("doc_id").loc[whole.index]
+    same = ["held_out", "n_tokens", "n_known", "train_tokens"]
+    assert (whole[same] == parts_[same]).all().all() and np.allclose(whole["base_score"], parts_["base_score"])
+    assert ((whole["score"] - parts_["score"]).abs() / whole["n_tokens"]).mean() < 0.02
+
+
+def test_model_is_a_distribution():
+    """Probabilities of all known words and the unknown one sum to 1, in the parent and after a context."""
+    rng = np.random.default_rng(2)
+    customers = rng.integers(1, 9, 40)
+    tables = np.array([rng.integers(1, c + 1) for c in customers])
+    g = {"V": 40, "theta0": 10.0, "d0": 0.6, "customers0": customers.sum(), "tables0": tables.sum()}
+    p = pitmanyor.parent_probability(np.append(customers, 0), np.append(tables, 0), g)
+    assert math.isclose(p.sum(), 1)
+    c = rng.integers(0, 5, 41)
+    t = np.minimum(c, rng.integers(1, 4, 41))
+    assert math.isclose(seating.predictive(c, t, p, c.sum(), t.sum(), 2.0, 0.8).sum(), 1)
+
+
+def test_seen_beats_rare_beats_unknown(spark):
     text = "a b a c a b b a d a b c " * 30
     train = [(i, text) for i in range(20) if zlib.crc32(str(i).encode()) % 7 != 2]
-    probe = next(i for i in range(100, 900) if zlib.crc32(str(i).encode()) % 7 == 2)
     held = [i for i in range(100, 9000) if zlib.crc32(str(i).encode()) % 7 == 2][:6]
     rows = train + [(h, f"a {w}") for h, w in zip(held, ["a", "b", "c", "d", "new", ""])]
     got = {r["doc_id"]: r["score"] for r in pitmanyor.score_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    assert probe in held and all(got[h] < 0 for h in held)
+    assert all(got[h] < 0 for h in held)
     assert got[held[1]] > got[held[3]] > got[held[4]]  # a b, a d, a new
 
 
@@ -246,10 +374,12 @@ def test_rarest_context_has_a_restaurant(spark):
     assert got[held[0]] > got[held[1]] + 0.3
 
 
-def test_restaurants_get_the_totals_of_all_buckets():
-    one = pd.DataFrame({"home": [3, 3], "bucket": [0, 1], "blob": [pack((np.array([5, 9], np.uint64), 8), (np.array([1, 2]), 5), (np.array([1, 1]), 5)), pack((np.array([9], np.uint64), 8), (np.array([4]), 5), (np.array([2]), 5))]})
-    got = [[x.tolist() for x in unpack(b)] for b in pitmanyor._add_up(one)["blob"]]
-    assert got == [[[1, 6], [1, 3]], [[6], [3]]]
+def test_parent_gets_the_tables_of_all_buckets():
+    told = lambda b, h, t: (0, 3, b, pack((np.array(h, np.uint64), 8), (np.array(t), 5), (np.array(t) * 2, 5)))
+    one = pd.DataFrame([told(0, [5, 9], [1, 2]), told(1, [9], [4])], columns=["kind", "home", "bucket", "blob"])
+    got = pitmanyor._parent({"V": 2, "theta0": 10.0, "d0": 0.5, "tables0": 2.0, "customers0": 1.0})(one)
+    assert [unpack(b)[0].tolist() for b in got["blob"]] == [[1, 6], [6]] and [unpack(b)[2].tolist() for b in got["blob"]] == [[2, 12], [12]]
+    assert got["customers"].tolist() == [7, 0] and got["n"].tolist() == [14, 0] and got["v"].sum() == 2
 
 
 # --- near duplicates
