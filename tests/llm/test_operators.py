@@ -14,7 +14,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from wideappeal.llm import decontaminate, html, kdshard, langid, minhash, mixing, pitmanyor, quality, repeats, seating, urls
+from wideappeal.llm import decontaminate, hostarray, html, kdshard, langid, minhash, mixing, pitmanyor, quality, repeats, seating, urls
 from wideappeal.llm.common import pack, unpack
 
 DIR = "/root/testdata/sf0.001"
@@ -477,6 +477,56 @@ def test_repeated_runs_of_a_host_go(spark):
     assert got == [(1, "first own words", 15), (1, "first own words", 15), (2, "second own words", 16), (3, bar, len(bar)), (4, "", 0)]
 
 
+@given(st.lists(st.tuples(st.integers(0, 3), st.lists(st.integers(0, 2), max_size=14)), max_size=6))
+@settings(max_examples=200, deadline=None)
+def test_page_array_equals_brute_force(streams):
+    """Longest repeats on another page and pages that share a prefix, against looking at all pairs of positions."""
+    pages = np.array([p for p, _ in streams], np.int64)
+    array = hostarray.PageArray([np.array(t, np.int64) for _, t in streams], pages)
+    long, sharing, at = array.longest(), array.sharing(3), 0
+    for p, t in streams:
+        for i in range(len(t)):
+            best, seen = 0, {p}
+            for q, u in streams:
+                for j in range(len(u)):
+                    n = 0
+                    while i + n < len(t) and j + n < len(u) and t[i + n] == u[j + n]:
+                        n += 1
+                    best = max(best, n if q != p else 0)
+                    if n >= 3:
+                        seen.add(q)
+            assert long[at + i] == best and sharing[at + i] == len(seen)
+        at += len(t) + 1
+
+
+def test_repeats_between_arrays_of_a_large_host(spark):
+    """A host dealt page by page into many arrays loses the same runs, and others only those of its pages."""
+    r = np.random.default_rng(3)
+    bars = [" ".join(f"b{k}x{i}" for i in range(12 + k)) for k in range(4)]
+    rows = [(i, "http://big/x", f"<p>{bars[i % 4]}<p>own{i} words{i}<p>{' '.join(f'z{x}' for x in r.integers(0, 9, 8))}") for i in range(24)]
+    df = spark.createDataFrame(rows + [(99, "http://other/x", f"<p>{bars[0]}")], "page_id long, url string, html string")
+    whole = {x["page_id"]: x["text"] for x in html.extract(df).collect()}
+    dealt = {x["page_id"]: x["text"] for x in html.extract(df, part_bytes=600).collect()}
+    assert whole == dealt and whole[99] == bars[0] and all(whole[i].startswith(f"own{i} words{i} z") for i in range(24))
+
+
+def test_articles_lose_templates_only(spark):
+    """Inside articles a run goes if most pages of the host have it; what two pages share stays, and so does a whole article."""
+    call = " ".join(f"subscribe{i}" for i in range(11))
+    quote = " ".join(f"quote{i}" for i in range(15))
+    rows = [(i, "http://h/x", f"<article><p>story{i} alpha{i}</p>{f'<p>{quote}</p>' if i < 2 else ''}<p>{call}</p></article>") for i in range(9)]
+    rows += [(50 + i, "http://mirror/x", f"<article>{quote}</article>") for i in range(9)]
+    got = {x["page_id"]: x["text"] for x in html.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert all(got[i] == f"story{i} alpha{i}" + (f" {quote}" if i < 2 else "") for i in range(9)) and all(got[50 + i] == quote for i in range(9))
+
+
+def test_extract_edges(spark):
+    rows = [(None, None, None), (None, "http://h/1", "<p>one two three"), (5, "nonsense", ""), (5, "nonsense", "<p></p>"), (6, "http://h/2", "<article>" + LONG + "</article>")]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").withColumns({c: F.lit("mine") for c in ("host", "part", "parts", "guarded", "body", "kind", "keys", "text", "n_chars", "large")})
+    got = sorted(((r["page_id"] or 0), r["text"]) for r in html.extract(df).collect())
+    assert got == [(0, ""), (0, "one two three"), (5, ""), (5, ""), (6, LONG)]
+
+
 def test_extract_keeps_articles_whole(spark):
     pages = spark.read.parquet(f"{DIR}/pages.parquet")
     got = html.extract(pages).collect()
