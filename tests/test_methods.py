@@ -370,3 +370,37 @@ def test_block_reads_of_every_query(spark):
     every = [[r["g1"], r["g2"], r["g3"]] for r in w.orderBy("wid").collect()]
     assert len(every) == 1100
     assert row["blocks_lru"] == sum(measures.block_io(index, every, 3, "lru")) and row["blocks_logical"] == sum(measures.block_io(index, every, 3))
+
+
+def test_optimum_with_many_ties_and_ranges_in_any_order(spark, monkeypatch):
+    """Candidates in few directions: very many subsets tie, and the smallest ids must win however ranges are dealt."""
+    import itertools
+
+    import numpy as np
+
+    from wideappeal.operators import dispersion
+
+    u = np.array([[1.0, 0.0], [0.0, 1.0], [0.6, 0.8], [0.8, 0.6]])
+    rows = [(100 - 3 * i if i % 2 else 3 * i, 1, *u[i % 4].tolist()) for i in range(21)]
+    c = spark.createDataFrame(rows, "pid long, n long, u1 double, u2 double")
+    vec = {r[0]: np.array(r[2:]) for r in rows}
+    value = lambda ids: round(sum(round(1 - vec[a] @ vec[b], 12) for a, b in itertools.combinations(ids, 2)), 9)
+    want = min(itertools.combinations(sorted(vec), 3), key=lambda ids: (-value(ids), ids))
+    for cores in (1, 5, 8):
+        got = [r["pid"] for r in dispersion.exact(c.repartition(cores), 3).collect()]
+        assert tuple(got) == want
+
+
+def test_seeds_from_blocks_equal_all_pairs(spark):
+    """Blocks of vectors that meet in tasks find the pair that comparing everything finds, ties by smaller ids."""
+    import numpy as np
+
+    from wideappeal.operators import dispersion
+
+    r = np.random.default_rng(1)
+    v = np.round(r.random((300, 3)), 1) + 0.01
+    v = v / np.linalg.norm(v, axis=1, keepdims=True)
+    c = spark.createDataFrame([(int(i), *map(float, x)) for i, x in zip(r.permutation(1000)[:300], v)], "pid long, u1 double, u2 double, u3 double")
+    assert dispersion.farthest_pair_blocks(c, rows=16) == dispersion.farthest_pair(c)
+    alone = spark.createDataFrame([(3, 1.0, 0.0), (2, 1.0, 0.0), (9, 1.0, 0.0)], "pid long, u1 double, u2 double")
+    assert dispersion.farthest_pair_blocks(alone) == (2, 3, 0.0) and dispersion.farthest_pair_blocks(alone.limit(1)) is None

@@ -76,8 +76,17 @@ def by_forward_scan(p: DataFrame, w: DataFrame, k: int, ties: str = "strict", st
     return finish(rows.mapInPandas(run, _sums(m)))
 
 
+def by_reverse_counted(p: DataFrame, w: DataFrame, k: int, ties: str = "strict", strategy: str = "scan", pids: list[int] | None = None) -> tuple[DataFrame, int]:
+    """(centroids, top-k evaluations carried out) of one reverse query per product."""
+    rows = cut(reverse._by_product(p, w, k, pids, ties, strategy))
+    calls = rows.filter("wid IS NULL").agg(F.coalesce(F.sum("calls"), F.lit(0)).alias("c")).first()["c"]
+    return from_pairs(rows.filter("wid IS NOT NULL").select("pid", "wid"), w), int(calls)
+
+
 def by_reverse_scan(p: DataFrame, w: DataFrame, k: int, ties: str = "strict", strategy: str = "scan", pids: list[int] | None = None) -> DataFrame:
     """One reverse query per product; 'scan' and 'buffer' share nothing between products, 'cells' tests open cells only."""
+    if strategy == "cells" and not topk.fits(reverse.survivors(p, w, k + 1, ties)):
+        return by_forward_scan(p, w, k, ties)  # too many products for bounds in every task
     if strategy != "cells":
         return from_pairs(reverse.audiences(p, w, k, pids, ties, strategy), w)
     m = dims_of(p, "a")
@@ -97,18 +106,23 @@ def by_influence_scan(p: DataFrame, w: DataFrame, k: int, ties: str = "strict",
     """(centroids with pid, n, ..., info): reverse queries in falling order of an upper bound of the audience size.
 
     Products of bound 0 are never queried. With a limit, stops once that many products are at least as large as every
-    bound still open. info: queries, skipped, rounds, order (pids by size, at most `limit`).
+    bound still open. info: queries, calls (top-k evaluations carried out), skipped, rounds, order (pids by size, at most `limit`).
     """
+    if not topk.fits(reverse.survivors(p, w, k + 1, ties)):  # too many products for bounds in every task: exact sizes
+        c = cut(by_forward_scan(p, w, k, ties))
+        order = [r["pid"] for r in c.orderBy(F.desc("n"), "pid").select("pid").limit(limit or topk.LOCAL_PRODUCTS).collect()]
+        return (c if limit is None else c.filter(F.col("pid").isin(order))), {"queries": 0, "skipped": p.count(), "rounds": 0, "order": order, "calls": w.count()}
     rows = cut(reverse.classify(p, reverse.cells(w), k, ties))
     bounds = cut(rows.groupBy("pid").agg(F.sum("mult").alias("bound")))
     total, possible = p.count(), bounds.count()
-    done, found, last, rounds, queried = None, [], None, 0, 0
+    done, found, last, rounds, queried, calls = None, [], None, 0, 0, 0
     while queried < possible:
         todo = bounds if last is None else bounds.filter((F.col("bound") < last[0]) | ((F.col("bound") == last[0]) & (F.col("pid") > last[1])))
         some = todo.orderBy(F.desc("bound"), "pid").limit(batch).collect()
         if not some or limit is not None and sum(n >= some[0]["bound"] for n, _ in found) >= limit:
             break
-        got = cut(by_reverse_scan(p, w, k, ties, "scan", [r["pid"] for r in some]))
+        got, spent = by_reverse_counted(p, w, k, ties, "scan", [r["pid"] for r in some])
+        got, calls = cut(got), calls + spent
         done = got if done is None else done.unionByName(got)
         found += [(r["n"], r["pid"]) for r in got.select("pid", "n").collect()]
         last, rounds, queried = (some[-1]["bound"], some[-1]["pid"]), rounds + 1, queried + len(some)
@@ -118,7 +132,7 @@ def by_influence_scan(p: DataFrame, w: DataFrame, k: int, ties: str = "strict",
     if limit is not None:
         keep = [pid for _, pid in found[:limit]]
         done = done.filter(F.col("pid").isin(keep))
-    return done, {"queries": queried, "skipped": total - queried, "rounds": rounds, "order": [pid for _, pid in found[: limit or len(found)]]}
+    return done, {"queries": queried, "skipped": total - queried, "rounds": rounds, "calls": calls, "order": [pid for _, pid in found[: limit or len(found)]]}
 
 
 def candidates(p: DataFrame, w: DataFrame, k: int, ties: str = "strict", route: str = "forward", pruned: bool = True) -> DataFrame:

@@ -17,6 +17,8 @@ from wideappeal.plans.cut import cut
 from wideappeal.session import ship
 
 LOCAL_CANDIDATES = 200_000
+#: Candidates whose pairs are all compared for the seeds, on the driver; vectors of a block when more of them meet in tasks.
+ALL_PAIRS, PAIR_BLOCK = 20_000, 4096
 SELECTION = "pos int, pid long, n_audience long, gain double"
 
 
@@ -43,12 +45,51 @@ def farthest_pair(sample: DataFrame, key: str = "pid", most: int = 20_000) -> tu
         ids = rows[key].to_numpy(np.int64)
         i, j, d = kernel.farthest(rows.drop(columns=key).to_numpy(np.float64), ids)
         return min(int(ids[i]), int(ids[j])), max(int(ids[i]), int(ids[j])), d
-    top = farthest_pair_sql(sample, key).first()
-    return (top["p"], top["q"], top["d"])
+    return farthest_pair_blocks(sample, key)
 
 
-def farthest_pair_sql(sample: DataFrame, key: str = "pid") -> DataFrame:
-    """(p, q, d): the same as a self-join p < q and a top-1; quadratic in the sample, so only for samples."""
+def farthest_pair_blocks(c: DataFrame, key: str = "pid", rows: int = PAIR_BLOCK, most_pairs: float = 1e12) -> tuple[int, int, float] | None:
+    """The same for any number of vectors: every two blocks of about `rows` vectors meet in one task, which returns its
+    one best pair. Vectors in few directions are condensed first. Refuses more than most_pairs pairs."""
+    m = dims_of(c, "u")
+    cols = [f"u{i}" for i in range(1, m + 1)]
+    spark = ship(c.sparkSession)
+    few = cut(c.groupBy(*cols).agg(F.min(key).alias("id")))
+    n = few.count()
+    if n * (n - 1) / 2 > most_pairs:
+        raise ValueError(f"{n} directions: too many pairs; choose the seeds from a sample")
+    blocks = max(1, -(-n // rows))
+    zero = F.lit(0).cast("long")
+    own = few.withColumn("h", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("long")).withColumn("o", F.explode(F.sequence(zero, F.lit(blocks - 1).cast("long"))))
+    own = own.withColumn("i", F.least("h", "o")).withColumn("j", F.greatest("h", "o")).drop("o")
+
+    def best(pdf):
+        pdf = pdf.sort_values("id")
+        ids, h, u = pdf["id"].to_numpy(np.int64), pdf["h"].to_numpy(np.int64), pdf[cols].to_numpy(np.float64)
+        one, two = np.flatnonzero(h == pdf["i"].iloc[0]), np.flatnonzero(h == pdf["j"].iloc[0])
+        out = []
+        for at in range(0, len(one), 512):
+            x = one[at : at + 512]
+            d = np.round(1 - u[x] @ u[two].T, 9)
+            d[ids[x][:, None] == ids[two][None, :]] = -1.0
+            if d.size and (top := d.max()) >= 0:
+                for a, b in zip(*np.nonzero(d == top)):
+                    p, q = sorted((int(ids[x[a]]), int(ids[two[b]])))
+                    out.append((-float(top), p, q))
+        out = sorted(out)[:1]
+        return pd.DataFrame([(p, q, -d) for d, p, q in out], columns=["p", "q", "d"]).astype({"p": "int64", "q": "int64", "d": "float64"})
+
+    top = own.groupBy("i", "j").applyInPandas(best, "p long, q long, d double").orderBy(F.desc("d"), "p", "q").first()
+    if top is not None and top["d"] > 0:
+        return top["p"], top["q"], top["d"]
+    two = [r[key] for r in c.select(key).distinct().orderBy(key).limit(2).collect()]  # all in one direction
+    return (two[0], two[1], 0.0) if len(two) == 2 else None
+
+
+def farthest_pair_sql(sample: DataFrame, key: str = "pid", most: int = ALL_PAIRS) -> DataFrame:
+    """(p, q, d): the same as a self-join p < q and a top-1, for samples of a checked size."""
+    if sample.limit(most + 1).count() > most:
+        raise ValueError(f"more than {most} vectors: use farthest_pair_blocks")
     m = dims_of(sample, "u")
     x = sample.select(F.col(key).alias("p"), *[F.col(f"u{i}").alias(f"x{i}") for i in range(1, m + 1)])
     y = sample.select(F.col(key).alias("q"), *[F.col(f"u{i}").alias(f"y{i}") for i in range(1, m + 1)])
@@ -83,12 +124,15 @@ def greedy(c: DataFrame, r: int, sample: int | None = None, seed: int = 0, mode:
         if len(pid) == 0:
             return selection(spark, [])
         seeds = None
-        if sample is not None and len(pid) > 2:
+        if sample is None and len(pid) > ALL_PAIRS:
+            pair = farthest_pair_blocks(c)
+            seeds = None if pair is None else (int(np.searchsorted(pid, pair[0])), int(np.searchsorted(pid, pair[1])))
+        elif sample is not None and len(pid) > 2:
             pair = farthest_pair(hash_sample(c, "pid", sample, seed))
             seeds = None if pair is None else (int(np.searchsorted(pid, pair[0])), int(np.searchsorted(pid, pair[1])))
         return selection(spark, [(pid[i], n[i], g) for i, g in kernel.greedy(u, pid, r, seeds)])
     m = dims_of(c, "u")
-    pair = farthest_pair(hash_sample(c, "pid", sample, seed))
+    pair = farthest_pair(c if sample is None else hash_sample(c, "pid", sample, seed))
     cols = [f"u{i}" for i in range(1, m + 1)]
     if pair is None:
         return selection(spark, [(x["pid"], x["n"], 0.0) for x in c.select("pid", "n").limit(1).collect()])
@@ -159,7 +203,7 @@ def exact(c: DataFrame, r: int, max_subsets: int = 100_000_000, most: int = 400)
                     base = sum(dist[i, j] for x, i in enumerate(head) for j in head[x + 1 :])
                     value = np.round(base + dist[head][:, first : first + take].sum(0), 9)
                     i = int(value.argmax())
-                    if value[i] > best:
+                    if value[i] > best or value[i] == best and [*head, first + i] < at:  # ranges come in any order
                         best, at = float(value[i]), [*head, first + i]
                     done += take
                     if done >= hi:
@@ -174,7 +218,7 @@ def exact(c: DataFrame, r: int, max_subsets: int = 100_000_000, most: int = 400)
             yield pd.DataFrame({"value": [best], "ids": [[int(ids[i]) for i in at]]})
 
     tasks = min(total, 64)
-    edges = spark.range(tasks).select((F.col("id") * total / tasks).cast("long").alias("lo"), ((F.col("id") + 1) * total / tasks).cast("long").alias("hi"))
+    edges = spark.createDataFrame([(i * total // tasks, (i + 1) * total // tasks) for i in range(tasks)], "lo long, hi long")
     top = edges.repartition(min(tasks, max(1, spark.sparkContext.defaultParallelism))).mapInPandas(run, "value double, ids array<long>").orderBy(F.desc("value"), "ids").limit(1).first()
     rows, at = [], {p: i for i, p in enumerate(pid.tolist())}
     for x, p in enumerate(top["ids"]):

@@ -9,10 +9,16 @@ from pyspark.sql import functions as F
 
 from wideappeal.functions import kernel
 from wideappeal.model import dims_of
-from wideappeal.operators.topk import LOCAL_PRODUCTS
+from wideappeal.operators.topk import LOCAL_PRODUCTS, fits
 from wideappeal.session import ship
 
 
+#: Products that a task prunes: fewer are not worth a task, more are split.
+LEAST_ROWS, MOST_ROWS = 4096, 200_000
+#: Products of a dominance join.
+SQL_PRODUCTS = 50_000
+
+
 def weights_positive(w: DataFrame) -> bool:
     """Whether every weight is above 0 (the stronger pruning rule needs it): one aggregation of minima."""
     m = dims_of(w, "g")
@@ -41,14 +47,18 @@ def skyband(p: DataFrame, k: int, ties: str = "strict", positive: bool = False,
                 yield x.iloc[keep]
 
     out = p.select(*cols)
-    parts = out.rdd.getNumPartitions()
-    out = out.mapInPandas(local, schema)
+    n = out.count()
+    cores = p.sparkSession.sparkContext.defaultParallelism
+    # the file's partitions may be one or huge: dealt evenly by a hash, some partitions per core, none above its bound
+    parts = max(1, min(4 * cores, n // LEAST_ROWS), -(-n // MOST_ROWS))
+    out = (out.repartition(parts, "pid") if parts > 1 else out.coalesce(1)).mapInPandas(local, schema)
     while parts > 1:
         out = _cut(out)
-        if out.count() > local_most:
+        left = out.count()
+        if left > local_most:
             return out
-        parts = max(1, parts // 8)
-        out = out.repartition(parts).mapInPandas(local, schema)
+        parts = max(1, min(parts // 8, -(-left // LEAST_ROWS)))
+        out = (out.repartition(parts, "pid") if parts > 1 else out.coalesce(1)).mapInPandas(local, schema)
     return _cut(out)
 
 
@@ -59,7 +69,9 @@ def _cut(df: DataFrame) -> DataFrame:
 
 
 def skyband_sql(p: DataFrame, k: int) -> DataFrame:
-    """The same by a dominance join with positive weights and strict ties; for products of a broadcast size."""
+    """The same by a dominance join with positive weights and strict ties; for products of a broadcast size (checked)."""
+    if not fits(p, SQL_PRODUCTS):
+        raise ValueError(f"more than {SQL_PRODUCTS} products: use skyband")
     m = dims_of(p, "a")
     q = F.broadcast(p.select(F.col("pid").alias("qid"), *[F.col(f"a{i}").alias(f"b{i}") for i in range(1, m + 1)]))
     ge = F.lit(True)

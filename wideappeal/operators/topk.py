@@ -46,7 +46,10 @@ def fits(p: DataFrame, most: int = LOCAL_PRODUCTS) -> bool:
 
 
 def by_window(p: DataFrame, w: DataFrame, k: int, ties: str = "strict") -> DataFrame:
-    """Broadcast products against preferences dealt by wid first, so the rank filter needs the one exchange of W only."""
+    """Broadcast products against preferences dealt by wid first, so the rank filter needs the one exchange of W only.
+    Products beyond a broadcast's bound are answered block by block instead."""
+    if not fits(p):
+        return by_blocks(p, w, k, ties)
     m = dims_of(p, "a")
     small = F.broadcast(p.select("pid", *[f"a{i}" for i in range(1, m + 1)]))
     pairs = w.select("wid", *[f"g{i}" for i in range(1, m + 1)]).repartition("wid").crossJoin(small).select("wid", "pid", score_expr(m).alias("score"))

@@ -134,7 +134,7 @@ def x5_optimum_time(spark, d):
 
 
 def _routes(spark, cells):
-    """Seconds and top-k evaluations of the four routes."""
+    """Seconds and top-k evaluations of the four routes; those of the reverse routes are counted where they are carried out."""
     rows = []
     for cell, p, w, k, r in cells:
         p, w = cut(p), cut(w)
@@ -143,10 +143,11 @@ def _routes(spark, cells):
             t = time.perf_counter()
             if route == "influence":
                 c, info = centroids.by_influence_scan(p, w, k)
-                calls = info["queries"] * q
+                calls = info["calls"]
+            elif route == "reverse":
+                c, calls = centroids.by_reverse_counted(p, w, k)
             else:
-                c = centroids.candidates(p, w, k, route=route)
-                calls = q if route == "forward" else p.count() * q
+                c, calls = centroids.candidates(p, w, k), q
             c = cut(c)
             ids = [x["pid"] for x in dispersion.greedy(c, r).collect()]
             rows.append({"experiment": route, "cell": cell, "seconds": time.perf_counter() - t, "topk_calls": calls, "diversity": measures.diversity(c, ids)})
