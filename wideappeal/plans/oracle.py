@@ -88,3 +88,14 @@ def greedy_sets(r: int, distance: str, name: str = "sj") -> str:
         pick = f"SELECT {k} AS pos, x.p AS pid, sum(x.d) AS gain FROM {name}d x JOIN {last} y ON x.q = y.pid WHERE x.p NOT IN (SELECT pid FROM {last}) GROUP BY x.p ORDER BY round(sum(x.d), 9) DESC, x.p LIMIT 1"
         out.append(f"{name}{k} AS MATERIALIZED (SELECT * FROM {last} UNION ALL (SELECT * FROM ({pick})))")
     return ",\n".join(out)
+
+
+def pruned(kind: str, prefs: str, m: int, n: int | None, q: int | None, k: int) -> str:
+    """CTEs pall (first n products), w (first q preferences) and p: products that fewer than k others dominate (weights above 0)."""
+    first = lambda sql, key, many: f"SELECT * FROM ({sql})" + (f" ORDER BY {key} LIMIT {many}" if many else "")
+    ge = " AND ".join(f"y.a{i} >= x.a{i}" for i in range(1, m + 1))
+    ne = " OR ".join(f"y.a{i} <> x.a{i}" for i in range(1, m + 1))
+    return (f"pall AS MATERIALIZED ({first(product_sql(kind, m, Duck), 'pid', n)}),\n"
+            f"w AS MATERIALIZED ({first(preference_sql(prefs, m, Duck), 'wid', q)}),\n"
+            f"above AS MATERIALIZED (SELECT x.pid FROM pall x JOIN pall y ON {ge} AND ({ne} OR y.pid < x.pid) GROUP BY x.pid HAVING count(*) >= {k}),\n"
+            f"p AS MATERIALIZED (SELECT * FROM pall WHERE pid NOT IN (SELECT pid FROM above))")
