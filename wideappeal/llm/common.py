@@ -45,6 +45,16 @@ def stash(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def forget(*tables: DataFrame) -> None:
+    """Delete stashed tables that no later step reads: what was computed from them has been written down."""
+    for df in tables:
+        for path in {p.rsplit("/", 1)[0] for p in df.inputFiles()}:
+            spark = df.sparkSession
+            if path.startswith(shared_dir(spark)) or shared_dir(spark).split(":", 1)[-1].rstrip("/") in path:
+                where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+                where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
 def free_shuffles(spark: SparkSession) -> None:
     """Let Spark drop the shuffle files of finished jobs now instead of at the next garbage collection.
 

@@ -25,7 +25,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from wideappeal.llm.common import WordHash, cut, free_shuffles, hashed, mix, parts, stash, trim, unused, words_of
+from wideappeal.llm.common import WordHash, cut, forget, free_shuffles, hashed, mix, parts, stash, trim, unused, words_of
 from wideappeal.session import ship
 
 ROWS, BANDS = 6, 42
@@ -244,6 +244,7 @@ def _grouped(base: DataFrame, shingle: int, least: int, rows: int, bands: int) -
     sets = stash(only.mapInPandas(squeeze, "doc_id long, bytes long, body binary"), "texts")
     free_shuffles(spark)
     links = stash(_verify(pairs, sets, least, shingle), "links")
+    written = [links]
     free_shuffles(spark)
     for last in (False, True):
         roots = components(links)
@@ -252,6 +253,7 @@ def _grouped(base: DataFrame, shingle: int, least: int, rows: int, bands: int) -
             break
         more = _within_clumps(rest, near, sk, sets, bits, least, shingle) if last else _verify(near.select("a", "b"), sets, least, shingle)
         links = stash(links.unionByName(more), "links")
+        written.append(links)
         free_shuffles(spark)
     else:
         roots = components(links)
@@ -262,6 +264,7 @@ def _grouped(base: DataFrame, shingle: int, least: int, rows: int, bands: int) -
     if not twice.isEmpty():
         again = components(comp.join(twice.select("doc_id"), "doc_id", "left_semi").select(F.col("doc_id").alias("a"), F.col("component_id").alias("b")))
         comp = comp.join(again, comp["component_id"] == again["node"], "left").select("doc_id", "n_shingles", F.coalesce("root", "component_id").alias("component_id"))
+    forget(sig, sets, *written)
     return comp.select("doc_id", "n_shingles", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"))
 
 
