@@ -499,12 +499,12 @@ def topk_calls(spark, d):
 # --- baselines -----------------------------------------------------------------------------------------------
 @query()
 def attribute_diverse_r5(spark, d):
-    return baselines.attribute_diverse(P(spark, d), R)
+    return baselines.attribute_diverse(P(spark, d), R).withColumn("gain", F.round("gain", 6))
 
 
 @query()
 def attribute_cosine_r5(spark, d):
-    return baselines.attribute_diverse(P(spark, d), R, "cosine")
+    return baselines.attribute_diverse(P(spark, d), R, "cosine").withColumn("gain", F.round("gain", 6))
 
 
 @query(f"{TOP} SELECT pid FROM (SELECT DISTINCT pid FROM t) ORDER BY ('0x' || substr(md5('s:0:' || CAST(pid AS VARCHAR)), 1, 7))::BIGINT, pid LIMIT {R}")

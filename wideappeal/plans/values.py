@@ -7,7 +7,7 @@ from dataclasses import dataclass
 
 from pyspark.sql import functions as F
 
-from wideappeal.operators import centroids, dispersion, measures, probing, prune
+from wideappeal.operators import baselines, centroids, dispersion, measures, probing, prune, sets, topk
 from wideappeal.plans import oracle as o
 from wideappeal.plans.cut import cut
 from wideappeal.sources.fixtures import Duck, preference_sql, preferences, product_sql, products
@@ -142,3 +142,109 @@ QUERIES["generated_moments"] = generated_moments
 ORACLES["generated_moments"] = "\nUNION ALL ".join(
     [f"SELECT '{k}' AS kind, count(*) AS n, sum(a1)::BIGINT AS s1, sum(a2)::BIGINT AS s2, sum(a3)::BIGINT AS s3, sum(a1 * a2)::BIGINT AS s12 FROM ({product_sql(k, 3, Duck)})" for k in ("UN", "CO", "AC", "ACplane", "CL")]
     + [f"SELECT '{k}' AS kind, count(*) AS n, sum(g1)::BIGINT AS s1, sum(g2)::BIGINT AS s2, sum(g3)::BIGINT AS s3, sum(g1 * g2)::BIGINT AS s12 FROM ({preference_sql(k, 3, Duck)})" for k in ("customers", "orders")])
+
+
+# --- text for registered queries whose chains are long -----------------------------------------------------------------
+def _mean(name: str, c: str = "c", m: int = 3) -> str:
+    return f"(SELECT avg(1 - {o.dot('a', 'b', m)}) FROM (SELECT {c}.* FROM {c} JOIN {name} USING (pid)) a JOIN (SELECT {c}.* FROM {c} JOIN {name} USING (pid)) b ON a.pid < b.pid)"
+
+
+def _gap_sql(k: int = 10, probes: int = 30, s: int = 100) -> str:
+    best = f"(SELECT max(3 - {o.dot('x', 'y', 3)} - {o.dot('x', 'z', 3)} - {o.dot('y', 'z', 3)}) / 3 FROM c x JOIN c y ON x.pid < y.pid JOIN c z ON y.pid < z.pid)"
+    return f"""WITH {o.base()},\n{o.top(k)},\n{o.cent()},\n{o.greedy(3)},\n{o.probing(probes, 3, k, s)},
+v AS (SELECT {best} AS best, {_mean('sel3')} AS got, {_mean(f'sel{probes}_3')} AS asked)
+SELECT 'optimum' AS method, round(best, 6) AS diversity, 0.0::DOUBLE AS gap FROM v UNION ALL SELECT 'full', round(got, 6), round((best - got) / best, 6) FROM v
+UNION ALL SELECT 'probe', round(asked, 6), round((best - asked) / best, 6) FROM v"""
+
+
+def _growth_sql(k: int = 10, r: int = 5, probes: int = 20, s: int = 100) -> str:
+    return "\nUNION ALL ".join(
+        f"SELECT * FROM (WITH {o.base()},\n{o.top(k)},\n{o.probing(probes, r, k, s, 3, 0, growth)}\nSELECT '{growth}' AS growth, pos::INT AS pos, pid FROM sel{probes}_{o.last_size(probes, r, growth)})" for growth in ("listing", "prose"))
+
+
+ORACLES["gap_table"] = _gap_sql()
+ORACLES["probe_listing_vs_prose"] = _growth_sql()
+
+
+def _scaled(m: int = 3) -> str:
+    bounds = ", ".join(f"min(a{i}) AS lo{i}, max(a{i}) AS hi{i}" for i in range(1, m + 1))
+    own = ", ".join(f"CASE WHEN hi{i} > lo{i} THEN (a{i} - lo{i})::DOUBLE / (hi{i} - lo{i}) ELSE 0.0 END AS x{i}" for i in range(1, m + 1))
+    return f"p AS MATERIALIZED ({product_sql('UN', m, Duck)}),\nx AS MATERIALIZED (SELECT pid, {own} FROM p, (SELECT {bounds} FROM p))"
+
+
+def _hashed(limit: int, name: str) -> str:
+    return f"(SELECT pid FROM {name} ORDER BY ('0x' || substr(md5('s:0:' || CAST(pid AS VARCHAR)), 1, 7))::BIGINT, pid LIMIT {limit})"
+
+
+def _attribute_sql(r: int = 5, m: int = 3) -> str:
+    far = lambda a, b: "sqrt(" + " + ".join(f"({a}.x{i} - {b}.x{i}) * ({a}.x{i} - {b}.x{i})" for i in range(1, m + 1)) + ")"
+    ends = " UNION ".join(f"SELECT * FROM (SELECT pid FROM x ORDER BY x{i} {way}, pid LIMIT 1)" for i in range(1, m + 1) for way in ("ASC", "DESC"))
+    out = [_scaled(m), f"pool AS MATERIALIZED (SELECT x.* FROM x JOIN ({ends} UNION SELECT pid FROM {_hashed(200, 'x')}) USING (pid))",
+           f"first AS MATERIALIZED (SELECT a.pid AS p, b.pid AS q, {far('a', 'b')} AS d FROM pool a JOIN pool b ON a.pid < b.pid ORDER BY round({far('a', 'b')}, 9) DESC, a.pid, b.pid LIMIT 1)",
+           "s2 AS MATERIALIZED (SELECT 1 AS pos, p AS pid, 0.0::DOUBLE AS gain FROM first UNION ALL SELECT 2, q, d FROM first)"]
+    for i in range(3, r + 1):
+        out.append(f"s{i} AS MATERIALIZED (SELECT * FROM s{i - 1} UNION ALL (SELECT * FROM (SELECT {i} AS pos, x.pid, sum({far('x', 'y')}) AS gain FROM x, (SELECT x.* FROM x JOIN s{i - 1} USING (pid)) y WHERE x.pid NOT IN (SELECT pid FROM s{i - 1}) GROUP BY x.pid ORDER BY round(sum({far('x', 'y')}), 9) DESC, x.pid LIMIT 1)))")
+    return "WITH " + ",\n".join(out) + f"\nSELECT pos::INT AS pos, pid, round(gain, 6) AS gain FROM s{r}"
+
+
+def _attribute_cosine_sql(r: int = 5, m: int = 3) -> str:
+    norm = "sqrt(" + " + ".join(f"x{i}*x{i}" for i in range(1, m + 1)) + ")"
+    unit = ", ".join(f"x{i}/{norm} AS u{i}" for i in range(1, m + 1))
+    some = " + ".join(f"x{i}" for i in range(1, m + 1))
+    chain = o.greedy(r, m).replace("FROM c a JOIN c b", "FROM cs a JOIN cs b", 1)
+    return f"WITH {_scaled(m)},\nc AS MATERIALIZED (SELECT pid, {unit} FROM x WHERE {some} > 0),\ncs AS MATERIALIZED (SELECT c.* FROM c JOIN {_hashed(1000, 'c')} USING (pid)),\n{chain}\nSELECT pos::INT AS pos, pid, round(gain, 6) AS gain FROM sel{r}"
+
+
+ORACLES["attribute_diverse_r5"] = _attribute_sql()
+ORACLES["attribute_cosine_r5"] = _attribute_cosine_sql()
+
+
+def x23_values(spark, d):
+    """Diversity and covered customers of the diverse and of the most influential choice."""
+    rows = []
+    for kind in ("UN", "AC", "ACplane", "CL"):
+        p, w = cut(products(spark, d, kind)), cut(preferences(spark, d))
+        pairs = cut(topk.forward_topk(p, w, 10).select("pid", "wid"))
+        c = cut(centroids.from_pairs(pairs, w))
+        for name, got in (("diverse", dispersion.greedy(c, 5)), ("influential", baselines.top_influential(p, w, 10, 5))):
+            ids = [x["pid"] for x in got.collect()]
+            rows.append((kind, name, round(measures.diversity(c, ids), 6), measures.coverage(pairs, ids).first()[0]))
+    return spark.createDataFrame(rows, "kind string, choice string, diversity double, customers long")
+
+
+def _influence_sql(kind: str) -> str:
+    cover = lambda name: f"(SELECT count(DISTINCT wid) FROM t WHERE pid IN (SELECT pid FROM {name}))"
+    return f"""SELECT * FROM (WITH {o.base(kind)},\n{o.top(10)},\n{o.cent()},\n{o.greedy(5)},
+inf AS MATERIALIZED (SELECT pid FROM t GROUP BY pid ORDER BY count(*) DESC, pid LIMIT 5)
+SELECT '{kind}' AS kind, 'diverse' AS choice, round({_mean('sel5')}, 6) AS diversity, {cover('sel5')} AS customers UNION ALL SELECT '{kind}', 'influential', round({_mean('inf')}, 6), {cover('inf')})"""
+
+
+QUERIES["x23_values"] = x23_values
+ORACLES["x23_values"] = "\nUNION ALL ".join(_influence_sql(k) for k in ("UN", "AC", "ACplane", "CL"))
+
+
+def x22_values(spark, d):
+    """Own and cosine diversity of the choices under set measures."""
+    p, w = products(spark, d), preferences(spark, d)
+    pairs = cut(topk.forward_topk(p, w, 10).select("pid", "wid"))
+    c = cut(centroids.from_pairs(pairs, w))
+    rows = []
+    for name in SETS:
+        ids = [x["pid"] for x in sets.greedy_sets(pairs, 4, name).collect()]
+        rows.append((name, round(measures.diversity(c, ids, pairs, name), 6), round(measures.diversity(c, ids), 6)))
+    return spark.createDataFrame(rows, "measure string, own_diversity double, cosine_diversity double")
+
+
+SETS = {"jaccard": "1 - i.i::DOUBLE/(x.n + y.n - i.i)", "dice": "1 - 2.0*i.i/(x.n + y.n)", "overlap": "1 - i.i::DOUBLE/least(x.n, y.n)", "ochiai": "1 - i.i/sqrt(x.n::DOUBLE*y.n)"}
+
+
+def _set_sql(name: str) -> str:
+    own = "(SELECT avg(e.d) FROM sjd e WHERE e.p < e.q AND e.p IN (SELECT pid FROM sj4) AND e.q IN (SELECT pid FROM sj4))"
+    return f"""SELECT * FROM (WITH {o.base()},\n{o.top(10)},\n{o.cent()},
+n AS (SELECT pid, count(*) AS n FROM t GROUP BY pid), i AS (SELECT a.pid AS p, b.pid AS q, count(*) AS i FROM t a JOIN t b ON a.wid = b.wid AND a.pid < b.pid GROUP BY 1, 2),
+{o.greedy_sets(4, SETS[name])}
+SELECT '{name}' AS measure, round({own}, 6) AS own_diversity, round({_mean('sj4')}, 6) AS cosine_diversity)"""
+
+
+QUERIES["x22_values"] = x22_values
+ORACLES["x22_values"] = "\nUNION ALL ".join(_set_sql(k) for k in SETS)
