@@ -88,6 +88,37 @@ def test_streams_update_once(spark, sf, tmp_path):
     assert probing.ProbeState.load(spark, str(tmp_path / "state")).chosen == keep.state.chosen
 
 
+def test_upkeep_goes_on_after_a_restart(spark, sf, tmp_path):
+    """Batches replayed after a restart count once; products that came before it answer for preferences that come after."""
+    p, w = products(spark, sf), preferences(spark, sf)
+    old, state = p.filter("pid % 10 <> 9"), state_of(spark, p.filter("pid % 10 <> 9"), w.filter("wid % 10 <> 9"))
+    path = str(tmp_path / "kept")
+    one = upkeep.Upkeep(spark, state, old, path, threshold="paper")
+    one.on_products(p.filter("pid % 10 = 9 AND pid % 20 = 9"), 0)
+    one.on_preferences(w.filter("wid % 10 = 9 AND wid % 20 = 9"), 0)
+    two = upkeep.Upkeep(spark, state, old, path, threshold="paper")
+    assert sums(two.state) == sums(one.state) and two.last == {"products": 0, "preferences": 0}
+    two.on_preferences(w.filter("wid % 10 = 9 AND wid % 20 = 9"), 0)  # replayed
+    assert sums(two.state) == sums(one.state)
+    two.on_preferences(w.filter("wid % 20 = 9"), 1)  # the same customers under another number
+    assert sums(two.state) == sums(one.state)
+    two.on_products(p.filter("pid % 10 = 9 AND pid % 20 <> 9"), 1)
+    two.on_preferences(w.filter("wid % 10 = 9 AND wid % 20 <> 9"), 2)
+    assert two.products.count() == p.count() and sums(two.state) == answers(two.state, p, spark)
+    three = upkeep.Upkeep(spark, state, old, path, threshold="paper")
+    assert sums(three.state) == sums(two.state) and three.products.count() == p.count()
+    assert len(probing.versions(spark, path)) == 5 and upkeep.Upkeep(spark, state, old, path, resume=False).last["products"] == -1
+
+
+def test_upkeep_without_a_folder_keeps_arrived_products(spark, sf):
+    p, w = products(spark, sf), preferences(spark, sf)
+    old, state = p.filter("pid % 10 <> 9"), state_of(spark, p.filter("pid % 10 <> 9"), w.filter("wid % 10 <> 9"))
+    keep = upkeep.Upkeep(spark, state, old, threshold="paper")
+    keep.on_products(p.filter("pid % 10 = 9"), 0)
+    keep.on_preferences(w.filter("wid % 10 = 9"), 0)
+    assert sums(keep.state) == answers(keep.state, p, spark)
+
+
 def test_keyed_state_keeps_the_best(spark, sf, tmp_path):
     p, w = products(spark, sf), preferences(spark, sf).limit(4)
     p.repartition(2).write.parquet(str(tmp_path / "in"))

@@ -98,9 +98,11 @@ def passing_preferences(state: ProbeState, new: DataFrame, threshold: str = "ful
 
 
 def insert_preferences(state: ProbeState, new: DataFrame, p: DataFrame, threshold: str = "full", most: int = 10_000) -> tuple[ProbeState, int]:
-    """State after new preferences and how many were asked. Passing rows are taken by falling distance in rounds of `most`."""
+    """State after new preferences and how many were asked. Passing rows are taken by falling distance in rounds of `most`.
+    Preferences that the state has asked already are left out, so nobody counts twice."""
     m = dims_of(new, "g")
-    passing = passing_preferences(state, new, threshold)
+    known = new.sparkSession.createDataFrame([(x["wid"],) for x in state.probes], "wid long").distinct()
+    passing = passing_preferences(state, new.join(F.broadcast(known), "wid", "left_anti"), threshold)  # as many as probes
     out, asked, last = state, 0, None
     while True:
         todo = passing if last is None else passing.filter((F.col("total") < last[0]) | ((F.col("total") == last[0]) & (F.col("wid") > last[1])))

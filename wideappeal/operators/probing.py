@@ -87,13 +87,26 @@ class ProbeState:
 
     @staticmethod
     def load(spark: SparkSession, path: str) -> ProbeState:
-        body = json.loads(spark.read.parquet(path).first()["state"])
+        """A saved state, or the latest whole one of a folder of numbered states."""
+        numbered = versions(spark, path)
+        body = json.loads(spark.read.parquet(numbered[-1] if numbered else path).first()["state"])
         body["sums"] = {p: (n, s) for p, n, s in body["sums"]}
         for x in body["probes"]:
             x["topk"] = [tuple(t) for t in x["topk"]]
         return ProbeState(**body)
 
 
+def versions(spark: SparkSession, path: str, prefix: str = "state-") -> list[str]:
+    """Folders path/<prefix><number> that were written to their end, in order of the number."""
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    fs = where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    if not fs.exists(where):
+        return []
+    found = [x.getPath() for x in fs.listStatus(where) if x.isDirectory() and x.getPath().getName().startswith(prefix)]
+    whole = [x.toString() for x in found if fs.exists(spark.sparkContext._jvm.org.apache.hadoop.fs.Path(x, "_SUCCESS"))]
+    return sorted(whole, key=lambda x: int(x.rsplit(prefix, 1)[1]))
+
+
 class Products:
     """Answers top-k for single vectors: from driver memory if the pruned products fit, else by one Spark job each."""
 

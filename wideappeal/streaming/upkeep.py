@@ -7,35 +7,64 @@ from pyspark.sql import DataFrame, SparkSession
 
 from wideappeal.model import dims_of
 from wideappeal.operators import maintain
-from wideappeal.operators.probing import ProbeState
+from wideappeal.operators.probing import ProbeState, versions
+from wideappeal.plans.cut import cut
 from wideappeal.session import ship
 
 
 class Upkeep:
-    """Holds the state between micro-batches and writes it, with the number of the last batch, to a folder.
+    """Holds the state between micro-batches; with a folder, every batch leaves a numbered state with the last batches applied.
 
-    A batch that was already applied (after a restart) is skipped, so the sink is idempotent. rerun is set when the
-    centroids have drifted below tau from those at the start.
+    A new Upkeep on the same folder goes on where the last whole state ended: batches up to it are skipped, so each counts
+    once even if a stream replays it. Arrived products are kept in the folder too and answer for later preferences. rerun is
+    set when the centroids have drifted below tau from those at the start. resume=False starts anew.
     """
 
-    def __init__(self, spark: SparkSession, state: ProbeState, products: DataFrame, path: str | None = None, tau: float = 0.95, threshold: str = "full"):
-        self.spark, self.state, self.products, self.path, self.tau, self.threshold = spark, state, products, path, tau, threshold
-        self.start = state.centroid_frame(spark)
-        self.last = {"products": -1, "preferences": -1}
+    def __init__(self, spark: SparkSession, state: ProbeState, products: DataFrame, path: str | None = None, tau: float = 0.95, threshold: str = "full", resume: bool = True):
+        self.spark, self.state, self.base, self.path, self.tau, self.threshold = spark, state, products, path, tau, threshold
+        self.last, self.number = {"products": -1, "preferences": -1}, 0
         self.changes, self.rerun = [], False
+        self.arrived: list[DataFrame] = []
+        saved = versions(spark, path) if path and resume else []
+        if saved:
+            self.state, self.number = ProbeState.load(spark, path), int(saved[-1].rsplit("state-", 1)[1]) + 1
+            self.last, self.rerun = dict(self.state.params["last_batch"]), self.state.params["rerun"]
+        elif path and versions(spark, path):
+            self.number = int(versions(spark, path)[-1].rsplit("state-", 1)[1]) + 1
+        self.first = self.state.params.get("first") if saved else [[p, n, list(s)] for p, (n, s) in self.state.sums.items()]
+        self.start = ProbeState(state.m, state.k, state.r, {}, sums={p: (n, s) for p, n, s in self.first}).centroid_frame(spark)
+
+    @property
+    def products(self) -> DataFrame:
+        """All products so far."""
+        cols = self.base.columns
+        out = self.base
+        if self.path:
+            for folder in versions(self.spark, self.path, "products-"):
+                if int(folder.rsplit("products-", 1)[1]) <= self.last["products"]:
+                    out = out.unionByName(self.spark.read.schema(self.base.select(*cols).schema).parquet(folder))
+        for batch in self.arrived:
+            out = out.unionByName(batch)
+        return out
 
     def _after(self, kind: str, batch_id: int, changed: bool) -> None:
         self.last[kind] = batch_id
         self.changes.append((kind, batch_id, changed))
         if changed:
             self.rerun = self.rerun or maintain.should_rerun(maintain.drift(self.start, self.state.centroid_frame(self.spark)), self.tau)
-            if self.path:
-                self.state.params["last_batch"] = dict(self.last)
-                self.state.save(self.spark, self.path)
+        if self.path:
+            self.state.params |= {"last_batch": dict(self.last), "first": self.first, "rerun": self.rerun}
+            self.state.save(self.spark, f"{self.path}/state-{self.number:012d}")
+            self.number += 1
 
     def on_products(self, batch: DataFrame, batch_id: int) -> None:
         if batch_id <= self.last["products"]:
             return
+        batch = batch.select(*self.base.columns)
+        if self.path:  # written before the state that counts it; a crash in between writes it again
+            batch.write.mode("overwrite").parquet(f"{self.path}/products-{batch_id:012d}")
+        else:
+            self.arrived.append(cut(batch))
         self.state, changed = maintain.insert_products(self.state, batch)
         self._after("products", batch_id, changed)
 
