@@ -404,3 +404,45 @@ def test_seeds_from_blocks_equal_all_pairs(spark):
     assert dispersion.farthest_pair_blocks(c, rows=16) == dispersion.farthest_pair(c)
     alone = spark.createDataFrame([(3, 1.0, 0.0), (2, 1.0, 0.0), (9, 1.0, 0.0)], "pid long, u1 double, u2 double")
     assert dispersion.farthest_pair_blocks(alone) == (2, 3, 0.0) and dispersion.farthest_pair_blocks(alone.limit(1)) is None
+
+
+def test_set_greedy_with_a_users_function_and_small_batches(spark):
+    """A user's Jaccard chooses as the built-in one; the first far pair is found whatever the batch of ids."""
+    from wideappeal.operators import sets
+
+    rows = [(p, wid) for p in range(12) for wid in range(40) if (wid * (p + 3)) % 7 < 2 or p % 5 == wid % 5]
+    pairs = spark.createDataFrame(rows, "pid long, wid long")
+    jaccard = lambda a, b: 1 - len(set(a) & set(b)) / len(set(a) | set(b))
+    one = [tuple(r) for r in sets.greedy_sets(pairs, 5, "jaccard").collect()]
+    two = [tuple(r) for r in sets.greedy_sets(pairs, 5, jaccard).collect()]
+    assert [(a, b, c) for a, b, c, _ in one] == [(a, b, c) for a, b, c, _ in two]
+    near = sets.set_distances(pairs, "jaccard")
+    some = pairs.select("pid").distinct()
+    common = {(r["p"], r["q"]) for r in near.collect()}
+    want = next(((p, q) for p in range(12) for q in range(p + 1, 12) if (p, q) not in common), None)
+    assert all(sets._first_far(near, some, b) == want for b in (1, 3, 1000))
+
+
+def test_route_is_chosen(spark, sf):
+    from wideappeal.plans.pipeline import diverse_products
+    from wideappeal.sources.fixtures import preferences, products
+
+    p, w = products(spark, sf), preferences(spark, sf)
+    got = diverse_products(p, w, 10, 5, route="auto", probes=20)
+    assert got.info["route"] in ("forward", "probe") and "multiply-adds" in got.info["why"] and got.selection.count() == 5
+    assert diverse_products(p, w, 10, 5, route="probe", probes=20).info["topk_calls"] == 20
+
+
+def test_two_dimensional_picture():
+    """In two dimensions a centroid lies between the outermost vectors of its audience, and nearer audiences make narrower angles."""
+    import numpy as np
+
+    from wideappeal.functions import kernel
+
+    low, high = np.array([[0.9, 0.1], [0.8, 0.2], [0.7, 0.3]]), np.array([[0.2, 0.8], [0.1, 0.9]])
+    angle = lambda v: np.arctan2(v[..., 1], v[..., 0])
+    for some in (low, high):
+        assert angle(some).min() < angle(some.mean(0)) < angle(some).max()
+    between = lambda x, y: float(1 - kernel.unit(x) @ kernel.unit(y))
+    assert between(low.mean(0), high.mean(0)) > max(between(low.mean(0), v) for v in low) > 0
+    assert between(low.mean(0), high.mean(0)) < max(between(a, b) for a in low for b in high)

@@ -56,22 +56,23 @@ def sketch_distance(a: str = "sketch_a", b: str = "sketch_b"):
     return 1 - same / F.size(a)
 
 
-def greedy_sets(pairs: DataFrame, r: int, measure="jaccard", sample: int | None = None, seed: int = 0) -> DataFrame:
+def greedy_sets(pairs: DataFrame, r: int, measure="jaccard", sample: int | None = None, seed: int = 0, disjoint: float = 1.0) -> DataFrame:
     """(pos, pid, n_audience, gain) of the farthest-sum greedy under a set measure.
 
     Each candidate's total grows by its distance to the newest member, which needs that member's customers only: one
-    equi-join with the pairs per pick. Disjoint audiences are at distance 1, so the first pair is mostly a tie: ids decide.
+    equi-join with the pairs per pick. Disjoint audiences are at distance 1, the largest, so the first pair is mostly a
+    tie: ids decide. A user's function is called for audiences with common customers; disjoint ones are at `disjoint`,
+    which must be the largest distance it gives.
     """
     spark = pairs.sparkSession
     pairs = cut(pairs.select("pid", "wid").distinct())
     n = cut(sizes(pairs))
     some = hash_sample(n, "pid", sample, seed).select("pid")
     few = pairs.join(some, "pid", "left_semi")
-    ids = [x["pid"] for x in some.orderBy("pid").limit(100_000).collect()]
-    if len(ids) < 2:
-        return selection(spark, [(x["pid"], x["n"], 0.0) for x in n.limit(1).collect()])
-    near = set_distances(few, measure)
-    pair = _first_far(near, ids)
+    if some.limit(2).count() < 2:
+        return selection(spark, [(x["pid"], x["n"], 0.0) for x in n.orderBy("pid").limit(1).collect()])
+    near = cut(set_distances(few, measure))
+    pair = _first_far(near, some)
     if pair is None:
         top = near.orderBy(F.desc(F.round("d", 9)), "p", "q").limit(1).first()
         pair = (top["p"], top["q"])
@@ -81,7 +82,7 @@ def greedy_sets(pairs: DataFrame, r: int, measure="jaccard", sample: int | None
         newest = chosen[step] if step < len(chosen) else None
         if newest is None:
             break
-        acc = _add(acc, pairs, n, newest, measure)
+        acc = _add(acc, pairs, n, newest, measure, disjoint)
         if step % 4 == 3:
             acc = cut(acc)
         if step == 0:
@@ -99,23 +100,37 @@ def greedy_sets(pairs: DataFrame, r: int, measure="jaccard", sample: int | None
     return selection(spark, [(p, count[p], g) for p, g in zip(chosen, gains)][:r])
 
 
-def _first_far(near: DataFrame, ids: list[int]):
-    """The smallest pair without common customers, or None: the first id with fewer near partners than ids follow it."""
-    few = {x["p"]: x["c"] for x in near.groupBy("p").agg(F.count(F.lit(1)).alias("c")).collect()}
-    for i, p in enumerate(ids):
-        if few.get(p, 0) < len(ids) - i - 1:
-            close = {x["q"] for x in near.filter(F.col("p") == p).select("q").collect()}
-            return p, next(q for q in ids[i + 1 :] if q not in close)
-    return None
-
-
-def _add(acc: DataFrame, pairs: DataFrame, n: DataFrame, newest: int, measure) -> DataFrame:
+def _first_far(near: DataFrame, some: DataFrame, batch: int = 1000):
+    """The smallest pair without common customers, or None: the first id with fewer near partners than ids follow it.
+    Ids are looked at in order, a batch at a time; mostly the very first one settles it."""
+    follow, last = some.count(), None
+    while True:
+        ids = [x["pid"] for x in (some if last is None else some.filter(F.col("pid") > last)).orderBy("pid").limit(batch).collect()]
+        if not ids:
+            return None
+        few = {x["p"]: x["c"] for x in near.filter(F.col("p").between(ids[0], ids[-1])).groupBy("p").agg(F.count(F.lit(1)).alias("c")).collect()}
+        for p in ids:
+            follow -= 1
+            if few.get(p, 0) < follow:
+                close = near.filter(F.col("p") == p).select(F.col("q").alias("pid"))
+                return p, some.filter(F.col("pid") > p).join(close, "pid", "left_anti").orderBy("pid").first()["pid"]
+        last = ids[-1]
+
+
+def _add(acc: DataFrame, pairs: DataFrame, n: DataFrame, newest: int, measure, disjoint: float = 1.0) -> DataFrame:
     mine = pairs.filter(F.col("pid") == newest).select("wid")
     if callable(measure):
-        d = set_distances(pairs, measure).filter((F.col("p") == newest) | (F.col("q") == newest)).select(F.when(F.col("p") == newest, F.col("q")).otherwise(F.col("p")).alias("other"), "d")
+        own = sorted(x["wid"] for x in mine.collect())  # one audience
+
+        @F.pandas_udf("double")
+        def apply(a: pd.Series) -> pd.Series:
+            return pd.Series([float(measure(x, own)) for x in a], dtype="float64")
+
+        met = pairs.join(pairs.join(mine, "wid", "left_semi").select("pid").distinct(), "pid", "left_semi")
+        d = met.groupBy(F.col("pid").alias("other")).agg(F.sort_array(F.collect_set("wid")).alias("s")).select("other", apply("s").alias("d"))
     else:
         size = n.filter(F.col("pid") == newest).select(F.col("n").alias("nn"))
         i = pairs.join(mine, "wid").groupBy(F.col("pid").alias("other")).agg(F.count(F.lit(1)).alias("i"))
         i = i.join(n.withColumnRenamed("pid", "other"), "other").crossJoin(F.broadcast(size))
         d = i.select("other", SET_DISTANCES[measure](F.col("i").cast("double"), F.col("n").cast("double"), F.col("nn").cast("double")).alias("d"))
-    return acc.join(d, acc["pid"] == d["other"], "left").select("pid", "n", (F.col("acc") + F.coalesce("d", F.lit(1.0))).alias("acc"))
+    return acc.join(d, acc["pid"] == d["other"], "left").select("pid", "n", (F.col("acc") + F.coalesce("d", F.lit(float(disjoint)))).alias("acc"))

@@ -28,8 +28,8 @@ class Cell:
     q: int | None = None
     k: int = 10
     r: int = 5
-    probes: int = 5
-    probe_r: int = 3
+    probes: int = 30
+    probe_r: int = 5
     s: int = 40
 
     def frames(self, spark, d):
@@ -78,7 +78,7 @@ family("x11_values", *[Cell(f"kind={x}", x, k=30, r=10) for x in ("UN", "CL", "C
 family("x12_values", *[Cell(f"m={m}", m=m, k=30, r=10) for m in (3, 4, 5, 6)])
 family("x13_values", *[Cell(f"r={r}", k=30, r=r) for r in (5, 10, 30)])
 family("x14_values", *[Cell(f"k={k}", k=k, r=10) for k in (5, 10, 30, 50)])
-family("x15_values", *[Cell(f"probes={n}", k=30, probes=n, probe_r=4) for n in (4, 6, 8)])
+family("x15_values", *[Cell(f"probes={n}", k=30, probes=n) for n in (5, 10, 50, 100)])
 family("x16_values", *[Cell(f"s={s}", k=30, r=10, s=s) for s in (2, 15, 150)])
 family("x17_values", *[Cell(f"q={q}", "PRT", "orders", 6, q=q, k=30, r=10) for q in (5000, 10000, None)])
 family("x18_values", *[Cell(f"k={k}", "PRT", m=6, k=k, r=10) for k in (5, 10, 30, 50)])
@@ -248,3 +248,21 @@ SELECT '{name}' AS measure, round({own}, 6) AS own_diversity, round({_mean('sj4'
 
 QUERIES["x22_values"] = x22_values
 ORACLES["x22_values"] = "\nUNION ALL ".join(_set_sql(k) for k in SETS)
+
+
+PICTURE = {1: [(9, 1), (8, 2), (7, 3)], 2: [(2, 8), (1, 9)]}
+
+
+def x0c_picture(spark, d):
+    """Two audiences in two dimensions: each centroid lies between its outermost vectors, and the distance of the two."""
+    w = spark.createDataFrame([(10 * p + i, *g) for p, v in PICTURE.items() for i, g in enumerate(v)], "wid long, g1 long, g2 long")
+    c = centroids.from_pairs(w.select((F.col("wid") / 10).cast("long").alias("pid"), "wid"), w)
+    other = c.select(F.col("pid").alias("o"), F.col("u1").alias("v1"), F.col("u2").alias("v2"))
+    both = c.join(other, F.col("o") != F.col("pid"))
+    return both.select("pid", "n", F.round("c1", 6).alias("c1"), F.round("c2", 6).alias("c2"), F.round(1 - F.col("u1") * F.col("v1") - F.col("u2") * F.col("v2"), 6).alias("distance"))
+
+
+QUERIES["x0c_picture"] = x0c_picture
+ORACLES["x0c_picture"] = """WITH w AS (SELECT p AS pid, g1::DOUBLE / (g1 + g2) AS w1, g2::DOUBLE / (g1 + g2) AS w2 FROM (VALUES """ + ", ".join(f"({p}::BIGINT, {a}, {b})" for p, v in PICTURE.items() for a, b in v) + """) t(p, g1, g2)),
+c AS (SELECT pid, count(*) AS n, avg(w1) AS c1, avg(w2) AS c2 FROM w GROUP BY pid)
+SELECT x.pid, x.n, round(x.c1, 6) AS c1, round(x.c2, 6) AS c2, round(1 - (x.c1 * y.c1 + x.c2 * y.c2) / sqrt((x.c1 * x.c1 + x.c2 * x.c2) * (y.c1 * y.c1 + y.c2 * y.c2)), 6) AS distance FROM c x JOIN c y ON x.pid <> y.pid"""

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from wideappeal.operators import baselines, centroids, dispersion, measures, probing, prune, reverse, topk
 from wideappeal.plans.cut import cut
 from wideappeal.plans.registry import P, W
-from wideappeal.sources import literals
+from wideappeal.sources import generate, literals
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
@@ -311,6 +311,28 @@ def x23_influence_vs_diverse(spark, d):
     return spark.createDataFrame(rows, "kind string, choice string, diversity double, customers long, with_audience int")
 
 
+@workload
+def x26_ten_seeds(spark, d):
+    """The quality setting on ten generated instances: 5,000 products and preferences, k = 10, r = 5, 100 probes."""
+    rows, found = [], {}
+
+    def one(seed, route):
+        if seed not in found:
+            p, w = cut(generate.uniform(spark, 5000, seed=seed)), cut(generate.uniform_prefs(spark, 5000, seed=seed))
+            found[seed] = (p, w, cut(centroids.candidates(p, w, 10)))
+        p, w, c = found[seed]
+        if route == "full":
+            return measures.diversity(c, [x["pid"] for x in dispersion.greedy(cut(centroids.candidates(p, w, 10)), 5).collect()])
+        return measures.diversity(c, probing.probe_select(p, w, 10, 5, 100, seed=seed).chosen)
+
+    for seed in range(10):  # instances are made before they are timed
+        one(seed, "probe")
+    for route in ("full", "probe"):
+        got = measures.timed(lambda s: one(s, route), range(10))
+        rows.append((route, got["runs"], got["seconds"], got["seconds_sd"], got["value"], got["value_sd"]))
+    return spark.createDataFrame(rows, "route string, runs int, seconds double, seconds_sd double, diversity double, diversity_sd double")
+
+
 @workload
 def x24_pruning(spark, d):
     """Products the skyband leaves, by distribution and rule: what every later step has to read."""
