@@ -1,17 +1,18 @@
 """Removal of byte strings that already start in an earlier document, suffix bucket by suffix bucket.
 
-Blockwise suffix sorting over many machines, in two steps that both settle long ties by ranks worked out beforehand.
+Blockwise suffix sorting over many machines, in two steps; every byte that goes has been compared as a byte.
 
 1. Every `length`-byte window (a suffix cut to that depth) belongs to one bucket: the fingerprint of its least
    GRAM-byte gram, so equal windows always meet. The windows of one such gram form a unit, a run of neighbouring
-   suffixes with one small piece of text. Units whose texts are equal (by fingerprint) tie throughout; the smallest
-   document of such a class settles all its members at once. Only classes that share a bucket with another go on.
-2. Buckets are ranges of the fingerprint. The texts of a bucket's open classes are one block; its suffixes are sorted
-   with a difference cover (`diffcover`), one bucket at a time, and neighbours that agree on `length` bytes are the
-   repeats. A difference cover over the whole corpus would sample 19 to 31 % of all positions; step 1 leaves a few.
-
-Blocks of documents (`chunked`) first keep one entry per class, its smallest document, so a passage shared by very many
-documents reaches its bucket once per block.
+   suffixes with one small piece of text. Blocks of documents (`chunked`) tell each bucket the fingerprints of their
+   units, equal ones once; a gram that occurs in one unit only ties with nothing and goes no further.
+2. Blocks send the texts of all other units to their buckets, where equal texts are found by comparing bytes and the
+   suffixes of different texts that share a gram are sorted one bucket at a time, with long ties resolved by the ranks
+   of a difference-cover sample (`diffcover`). Neighbours that agree on `length` bytes are the repeats. A difference
+   cover over the whole corpus would sample 19 to 31 % of all positions; unique grams leave a few.
+
+A passage shared by very many documents reaches its bucket once per block. Inside a block, units of one class are
+compared byte by byte with the class's first before anything is removed.
 """
 
 from __future__ import annotations
@@ -24,17 +25,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from wideappeal.llm import diffcover
-from wideappeal.llm.common import bucket_of, chunked, free_shuffles, mix, pack, parts, stash, trim, unblock, unpack
+from wideappeal.llm.common import bucket_of, chunked, forget, free_shuffles, mix, pack, parts, stash, trim, unblock, unpack
 from wideappeal.session import ship
 
 #: Least gram, and most windows a unit may have.
 GRAM, MOST_WINDOWS = 28, 40
 PIECE = 1 << 18
-#: Buckets per shuffle partition: a task sorts one at a time.
-SPLIT = 3
+#: Buckets per shuffle partition at least (a task sorts one at a time), and text whose units a bucket holds.
+SPLIT, BUCKET_BYTES = 3, 16_000_000
 _BYTES = np.random.default_rng(7).integers(0, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _MUL = np.random.default_rng(8).integers(0, 1 << 63, 64, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
-ANSWER = "chunk long, kind int, blob binary"
+ANSWER = "chunk long, blob binary"
 NOTE = "bucket long, chunk long, blob binary"
 
 
@@ -117,16 +118,16 @@ class Units:
             x.append(v)
 
     def classes(self, same: np.ndarray):
-        """Units in order of (cover, kind), class number of every unit, one unit of every class, least document of every
-        class, document of every unit (in that order). same: row -> document. Units of one class have equal texts."""
+        """Units in order of class, class number of every unit in that order, first unit of every class, its document, and
+        the document of every unit (in that order). same: row -> document. Units of one class have equal fingerprints."""
         key = self.cover >> np.uint64(40) << np.uint64(40) | _short(self.kind, 5)
         order = np.argsort(key)
         key, doc = key[order], same[self.doc][order]
         head = np.ones(len(order), bool)
         head[1:] = key[1:] != key[:-1]
         heads = np.flatnonzero(head)
-        owner = np.minimum.reduceat(doc, heads) if len(heads) else doc
-        return order, np.cumsum(head) - 1, order[heads], owner, doc
+        first = np.minimum.reduceat(order, heads) if len(heads) else order  # units stand in order of documents
+        return order, np.cumsum(head) - 1, first, same[self.doc[first]], doc
 
 
 def _same(ids: np.ndarray) -> np.ndarray:
@@ -139,14 +140,16 @@ def _short(x: np.ndarray, bytes_: int) -> np.ndarray:
 
 
 def _ask(length: int, buckets: int):
+    """Block -> (gram, class, place in the block, windows) of the first unit of every class, by bucket."""
+
     def work(batches):
         for t in batches:
             for chunk, ids, sizes, body in zip(t["chunk"], t["ids"], t["sizes"], t["body"]):
                 ids, sizes, body = unblock(ids, sizes, body)
                 u = Units(sizes, body, length)
-                _, _, first, owner, _ = u.classes(_same(ids))
-                yield from _deal(chunk, u.cover[first], buckets, (_short(u.cover[first], 6), 6), (_short(u.kind[first], 5), 5), _plain(ids[owner]))
-                del u, first, owner
+                _, _, first, _, _ = u.classes(_same(ids))
+                yield from _deal(chunk, u.cover[first], buckets, (_short(u.cover[first], 6), 6), (_short(u.kind[first], 5), 5), (u.s1[first], 4), (u.s2[first] - u.s1[first], 1))
+                del u, first
             trim()
 
     return work
@@ -158,74 +161,53 @@ def _plain(ids: np.ndarray) -> tuple[np.ndarray, int]:
 
 
 def _deal(chunk, key, buckets, *columns):
-    """Rows (bucket, chunk, blob) of columns sorted by key. A column of three has its ends: values of varying length."""
+    """Rows (bucket, chunk, blob) of columns in runs of one bucket."""
     b = bucket_of(key, buckets)
     cuts = np.flatnonzero(np.diff(b)) + 1
-    rows = []
-    for x, y in zip([0, *cuts.tolist()], [*cuts.tolist(), len(b)]):
-        if y > x:
-            part = [(c[0][x:y], c[1]) if len(c) == 2 else (c[0][(c[2][x - 1] if x else 0) : c[2][y - 1]], c[1]) for c in columns]
-            rows.append((int(b[x]), int(chunk), pack(*part)))
+    rows = [(int(b[x]), int(chunk), pack(*[(v[x:y], w) for v, w in columns])) for x, y in zip([0, *cuts.tolist()], [*cuts.tolist(), len(b)]) if y > x]
     if rows:
         yield pd.DataFrame(rows, columns=["bucket", "chunk", "blob"])
 
 
-def _gather(pdf: pd.DataFrame, n: int):
-    """n columns, the doc_id (last column) and the row number of the note, over all notes of a bucket."""
-    got = [unpack(b) for b in pdf["blob"]]
-    columns = [np.concatenate([g[i] for g in got]) for i in range(n)]
-    ids = np.concatenate([g[n] for g in got])
-    return columns, (ids ^ np.uint64(1 << 63)).view(np.int64), np.repeat(np.arange(len(got)), [len(g[0]) for g in got])
+#: Marks a unit whose gram other texts have too: its suffixes must be sorted with theirs.
+SORTED = 128
+ASKED = "chunk long, bucket long, blob binary"
 
 
 def _settle(pdf: pd.DataFrame) -> pd.DataFrame:
-    """One bucket of units: 0: classes that an earlier document has too; 1: smallest documents of classes to be sorted by suffix."""
-    (cover, kind), ids, note = _gather(pdf, 2)
+    """One bucket of units -> places and windows of those whose gram occurs again, for each block."""
+    got = [unpack(b) for b in pdf["blob"]]
+    cover, kind, place, span = (np.concatenate([g[i] for g in got]) for i in range(4))
+    note = np.repeat(np.arange(len(got)), [len(g[0]) for g in got])
+    del got
     order = np.argsort(cover)
     new = np.ones(len(order) + 1, bool)
     new[1:-1] = cover[order[1:]] != cover[order[:-1]]
     order = order[~(new[:-1] & new[1:])]  # a gram that occurs once ties with nothing
     if not len(order):
-        return pd.DataFrame({"chunk": [], "kind": [], "blob": []})
-    order = order[np.lexsort((ids[order], kind[order], cover[order]))]
-    c, k, d = cover[order], kind[order], ids[order]
-    new_c, new_k = np.ones(len(c), bool), np.ones(len(c), bool)
-    new_c[1:] = c[1:] != c[:-1]
-    new_k[1:] = new_c[1:] | (k[1:] != k[:-1])
-    gc, gk = np.cumsum(new_c) - 1, np.cumsum(new_k) - 1
-    whole = d > d[np.flatnonzero(new_k)][gk]
-    low, high = np.minimum.reduceat(d, np.flatnonzero(new_c)), np.maximum.reduceat(d, np.flatnonzero(new_c))
-    kinds = np.add.reduceat(new_k.astype(np.int64), np.flatnonzero(new_c))
-    several = (kinds > 1) & (low < high)
-    mixed = several[gc] & ~whole
-    out = _answers(pdf, note[order], ((0, whole), (1, mixed)), (_plain(d), (k, 5)))
-    del cover, kind, ids, note, order, c, k, d, gc, gk
-    trim()
-    return out
-
-
-def _answers(pdf, note, kinds, columns):
+        return pd.DataFrame({"chunk": [], "bucket": [], "blob": []})
+    c = cover[order]
+    head = np.ones(len(c), bool)
+    head[1:] = c[1:] != c[:-1]
+    starts = np.flatnonzero(head)
+    k = kind[order]
+    several = np.minimum.reduceat(k, starts) != np.maximum.reduceat(k, starts)
+    flag = np.where(several[np.cumsum(head) - 1], SORTED, 0).astype(np.uint64)
+    note, place, span = note[order], place[order], span[order] | flag
+    by = np.lexsort((place, note))
     rows = []
-    for kind, on in kinds:
-        at = np.flatnonzero(on)
-        at = at[np.argsort(note[at], kind="stable")]
-        cuts = np.flatnonzero(np.diff(note[at])) + 1
-        for part in np.split(at, cuts):
-            if len(part):
-                rows.append((int(pdf["chunk"].iloc[note[part[0]]]), kind, pack(*[(v[part], w) for v, w in columns])))
-    return pd.DataFrame(rows, columns=["chunk", "kind", "blob"])
-
-
-def _listed(answers: pd.DataFrame, kind: int, n: int):
-    got = [unpack(b) for b, k in zip(answers["blob"], answers["kind"]) if k == kind]
-    return [np.concatenate([g[i] for g in got]) if got else np.empty(0, np.uint64) for i in range(n)]
+    for x, y in _runs(note[by]):
+        at = by[x:y]
+        rows.append((int(pdf["chunk"].iloc[note[at[0]]]), int(pdf["bucket"].iloc[0]), pack((np.diff(place[at].astype(np.int64), prepend=0), 4), (span[at], 1))))
+    del cover, kind, order, c, k, by
+    trim()
+    return pd.DataFrame(rows, columns=["chunk", "bucket", "blob"])
 
 
-def _member(ids: np.ndarray, doc: np.ndarray, kind: np.ndarray, listed) -> np.ndarray:
-    """Which (document, class) are listed (by doc_id)."""
-    d, k = listed
-    row = np.searchsorted(ids, (d ^ np.uint64(1 << 63)).view(np.int64)).astype(np.uint64)
-    return np.isin(doc.astype(np.uint64) << np.uint64(40) | _short(kind, 5), row << np.uint64(40) | k)
+def _runs(x: np.ndarray):
+    """(start, end) of runs of equal values."""
+    cuts = (np.flatnonzero(np.diff(x)) + 1).tolist()
+    return zip([0, *cuts], [*cuts, len(x)]) if len(x) else ()
 
 
 def _spans(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
@@ -235,50 +217,90 @@ def _spans(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     return np.repeat(starts - np.concatenate([[0], np.cumsum(sizes)[:-1]]), sizes) + np.arange(sizes.sum())
 
 
-def _suffixes(length: int, buckets: int):
-    """Block and its answers -> notes (class, document, length, text) of its open classes."""
-    nothing = pd.DataFrame({"bucket": [], "chunk": [], "blob": []})
+def _texts(length: int):
+    """Block and the places it is asked for -> notes (place, windows, document, text) by bucket."""
 
     def work(left, right):
-        if not len(left) or not (right["kind"] == 1).any():
-            return nothing
-        ids, sizes, body = unblock(left["ids"].iloc[0], left["sizes"].iloc[0], left["body"].iloc[0])
-        u = Units(sizes, body, length)
-        _, _, first, owner, _ = u.classes(_same(ids))
-        on = _member(ids, owner, u.kind[first], _listed(right, 1, 2))
-        first, owner = first[on], owner[on]
-        size = u.s2[first] - u.s1[first] + length
-        text = np.frombuffer(body, np.uint8)[_spans(u.s1[first], size)]
-        rows = list(_deal(left["chunk"].iloc[0], u.cover[first], buckets, (_short(u.kind[first], 5), 5), _plain(ids[owner]), (size, 3), (text, 1, np.cumsum(size))))
-        del u, text
-        trim()
-        return pd.concat(rows) if rows else nothing
+        rows = []
+        if len(left) and len(right):
+            ids, sizes, body = unblock(left["ids"].iloc[0], left["sizes"].iloc[0], left["body"].iloc[0])
+            ends, raw = np.cumsum(np.maximum(sizes, 0)), np.frombuffer(body, np.uint8)
+            same = _same(ids)
+            for bucket, blob in zip(right["bucket"], right["blob"]):
+                step, span = unpack(blob)
+                place = np.cumsum(step.astype(np.int64))
+                doc = ids[same[np.searchsorted(ends, place, side="right")]]
+                text = raw[_spans(place, (span & np.uint64(SORTED - 1)).astype(np.int64) + length)]
+                rows.append((int(bucket), int(left["chunk"].iloc[0]), pack((step, 4), (span, 1), _plain(doc), (text, 1))))
+            trim()
+        return pd.DataFrame(rows, columns=["bucket", "chunk", "blob"])
 
     return work
 
 
+def _same_texts(text: np.ndarray, start: np.ndarray, size: np.ndarray, ids: np.ndarray):
+    """(class of every text, its entry of least id): texts of a class are equal byte by byte."""
+    inside = np.arange(len(text)) - np.repeat(start, size)
+    h = np.add.reduceat((text.astype(np.uint64) + np.uint64(1)) * mix(inside.astype(np.uint64) + np.uint64(977)), start)
+    order = np.lexsort((ids, h, size))
+    h, n = h[order], size[order]
+    head = np.ones(len(order), bool)
+    head[1:] = (h[1:] != h[:-1]) | (n[1:] != n[:-1])
+    heads = order[np.flatnonzero(head)][np.cumsum(head) - 1]  # least id of the class, for every text in order
+    check = np.flatnonzero(~head)
+    equal = _equal(text, start[order[check]], start[heads[check]], n[check])
+    first = heads.copy()
+    first[check[~equal]] = order[check[~equal]]  # texts that only hash alike: each a class of its own
+    out = np.empty(len(order), np.int64)
+    out[order] = first
+    return out
+
+
+def _equal(raw: np.ndarray, a: np.ndarray, b: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """Whether the strings of the given sizes at a and at b are equal, byte by byte."""
+    if not len(a):
+        return np.empty(0, bool)
+    differ = raw[_spans(a, size)] != raw[_spans(b, size)]
+    return np.add.reduceat(differ.astype(np.int64), np.cumsum(size) - size) == 0
+
+
 def _sort_suffixes(length: int):
-    """One bucket: sort all suffixes of its open classes; answer which windows of each an earlier document has."""
+    """One bucket: compare texts, sort the suffixes of those that share a gram; answer which windows an earlier document has."""
 
     def work(pdf: pd.DataFrame) -> pd.DataFrame:
         got = [unpack(b) for b in pdf["blob"]]
-        kind, doc, size, text = (np.concatenate([g[i] for g in got]) for i in range(4))
+        place = np.concatenate([np.cumsum(g[0].astype(np.int64)) for g in got])
+        span, ids = np.concatenate([g[1] for g in got]), (np.concatenate([g[2] for g in got]) ^ np.uint64(1 << 63)).view(np.int64)
+        text = np.concatenate([g[3] for g in got]).astype(np.uint8)
         note = np.repeat(np.arange(len(got)), [len(g[0]) for g in got])
-        size = size.astype(np.int64)
+        del got
+        windows = (span & np.uint64(SORTED - 1)).astype(np.int64) + 1
+        size = windows + length - 1
         start = np.cumsum(size) - size
-        block = diffcover.Block(text.astype(np.uint8), size)
-        windows = size - length + 1
-        order = block.sort(_spans(start, windows))
-        unit = np.searchsorted(start, order, side="right") - 1
-        group = block.runs(order, length)
-        ids = (doc[unit] ^ np.uint64(1 << 63)).view(np.int64)
-        least = np.minimum.reduceat(ids, np.searchsorted(group, np.arange(group[-1] + 1)))
-        seen = ids > least[group]
-        mask = np.bincount(unit[seen], np.exp2((order - start[unit])[seen]), len(size)).astype(np.uint64)
-        out = _answers(pdf, note, ((2, mask > 0),), ((doc, 8), (kind, 5), (mask, 5)))
-        del block, order, unit, group, ids, least
+        rep = _same_texts(text, start, size, ids)
+        every = (np.uint64(1) << windows.astype(np.uint64)) - np.uint64(1)
+        mask = np.where(ids > ids[rep], every, np.uint64(0))
+        some = np.flatnonzero((rep == np.arange(len(rep))) & (span >= SORTED))
+        if len(some):
+            text, size, windows, ids = text[_spans(start[some], size[some])], size[some], windows[some], ids[some]
+            start = np.cumsum(size) - size
+            block = diffcover.Block(text, size)
+            order = block.sort(_spans(start, windows))
+            unit = np.searchsorted(start, order, side="right") - 1
+            group = block.runs(order, length)
+            mine = ids[unit]
+            least = np.minimum.reduceat(mine, np.searchsorted(group, np.arange(group[-1] + 1)))
+            seen = mine > least[group]
+            mask[some] = np.bincount(unit[seen], np.exp2((order - start[unit])[seen]), len(size)).astype(np.uint64)
+            del block, order, unit, group, mine, least
+        rows = []
+        on = np.flatnonzero(mask)
+        for x, y in _runs(note[on]):
+            at = on[x:y]
+            rows.append((int(pdf["chunk"].iloc[note[at[0]]]), pack((np.diff(place[at], prepend=0), 4), (mask[at], 5))))
+        del text, rep, mask
         trim()
-        return out
+        return pd.DataFrame(rows, columns=["chunk", "blob"])
 
     return work
 
@@ -288,28 +310,39 @@ def _finish(length: int):
         rows = []
         for ids, sizes, body in zip(left["ids"], left["sizes"], left["body"]):
             ids, sizes, body = unblock(ids, sizes, body)
+            raw = np.frombuffer(body, np.uint8)
             u = Units(sizes, body, length)
             order, group, first, owner, doc = u.classes(_same(ids))
-            whole = _member(ids, owner, u.kind[first], _listed(right, 0, 2))
-            on = whole[group] | (doc > owner[group]) if len(order) else np.empty(0, bool)
             step = np.zeros(len(body) + 1, np.int32)
-            np.add.at(step, u.s1[order[on]], 1)
-            np.add.at(step, u.s2[order[on]] + length, -1)
-            d, k, mask = _listed(right, 2, 3)
-            if len(d) and len(first):
-                row = np.searchsorted(ids, (d ^ np.uint64(1 << 63)).view(np.int64)).astype(np.uint64)
-                listed, mine = row << np.uint64(40) | k, owner.astype(np.uint64) << np.uint64(40) | _short(u.kind[first], 5)
-                by = np.argsort(listed)
-                at = by[np.minimum(np.searchsorted(listed[by], mine), len(by) - 1)]
-                bits = np.where(listed[at] == mine, mask[at], np.uint64(0))
-                own = np.flatnonzero((bits[group] > 0) & (doc == owner[group]))  # its least document may have a class twice
+            if len(order):
+                bits = np.zeros(len(first), np.uint64)
+                listed = [unpack(b) for b in right["blob"]]
+                if listed:
+                    by = np.argsort(u.s1[first])
+                    at = np.concatenate([np.cumsum(g[0].astype(np.int64)) for g in listed])
+                    bits[by[np.searchsorted(u.s1[first][by], at)]] = np.concatenate([g[1] for g in listed])
+                later = doc > owner[group]
+                check = np.flatnonzero((later | (bits[group] > 0)) & (order != first[group]))
+                a, b = order[check], first[group[check]]
+                size = u.s2[a] - u.s1[a] + length
+                equal = size == u.s2[b] - u.s1[b] + length
+                equal[equal] = _equal(raw, u.s1[a[equal]], u.s1[b[equal]], size[equal])
+                odd = np.zeros(len(order), bool)
+                odd[check[~equal]] = True  # same fingerprint, other bytes: nothing goes
+                whole = order[later & ~odd]
+                np.add.at(step, u.s1[whole], 1)
+                np.add.at(step, u.s2[whole] + length, -1)
+                own = np.flatnonzero((bits[group] > 0) & ~later & ~odd)  # a document may have a class twice
+                every = (np.uint64(1) << (u.s2 - u.s1 + 1)[order[own]].astype(np.uint64)) - np.uint64(1) == bits[group[own]]
+                np.add.at(step, u.s1[order[own[every]]], 1)
+                np.add.at(step, u.s2[order[own[every]]] + length, -1)
+                own = own[~every]
                 s1, bits = u.s1[order[own]], bits[group[own]]
                 for o in range(MOST_WINDOWS):
                     p = s1[(bits >> np.uint64(o) & np.uint64(1)).astype(bool)] + o
                     np.add.at(step, p, 1)
                     np.add.at(step, p + length, -1)
-            covered = np.cumsum(step[:-1]) > 0
-            raw, at = np.frombuffer(body, np.uint8), 0
+            covered, at = np.cumsum(step[:-1]) > 0, 0
             for doc_id, size in zip(ids.tolist(), np.maximum(sizes, 0).tolist()):
                 c = covered[at : at + size]
                 spans = int(np.count_nonzero(c[1:] & ~c[:-1]) + (size > 0 and c[0]))
@@ -331,18 +364,19 @@ def remove_repeats(docs: DataFrame, length: int = 50, with_text: bool = False) -
     other; a null doc_id counts as the smallest; an empty table gives no rows.
     """
     spark = ship(docs.sparkSession)
-    blocks = chunked(docs)
+    total = int(docs.agg(F.coalesce(F.sum(F.octet_length(F.col("text").cast("string"))), F.lit(0)).alias("b")).first()["b"])
+    blocks = chunked(docs, max(2_000_000, int(6 * total**0.5)))  # fewer, larger blocks where there are very many buckets
     free_shuffles(spark)
-    n = SPLIT * parts(spark)
+    n = max(SPLIT * parts(spark), total // BUCKET_BYTES + 1)
     notes = blocks.mapInPandas(_ask(length, n), NOTE)
-    units = stash(notes.groupBy("bucket").applyInPandas(_settle, ANSWER), "units")
+    asked = stash(notes.groupBy("bucket").applyInPandas(_settle, ASKED), "asked")
     free_shuffles(spark)
-    asked = units.filter("kind = 1")
-    notes = blocks.groupBy("chunk").cogroup(asked.groupBy("chunk")).applyInPandas(_suffixes(length, n), NOTE)
-    single = stash(notes.groupBy("bucket").applyInPandas(_sort_suffixes(length), ANSWER), "suffixes")
+    notes = blocks.groupBy("chunk").cogroup(asked.groupBy("chunk")).applyInPandas(_texts(length), NOTE)
+    repeats = stash(notes.groupBy("bucket").applyInPandas(_sort_suffixes(length), ANSWER), "repeats")
+    forget(asked)
     free_shuffles(spark)
     done = _finish(length)
     drop = (lambda l, r: done(l, r)) if with_text else (lambda l, r: done(l, r).drop(columns="kept"))  # noqa: E741
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * with_text
-    out = blocks.groupBy("chunk").cogroup(units.unionByName(single).groupBy("chunk")).applyInPandas(drop, schema)
+    out = blocks.groupBy("chunk").cogroup(repeats.groupBy("chunk")).applyInPandas(drop, schema)
     return out.withColumn("doc_id", F.when(F.col("doc_id") > -(1 << 63), F.col("doc_id")))
