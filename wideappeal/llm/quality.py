@@ -45,11 +45,11 @@ MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words
 def measure(docs: DataFrame) -> DataFrame:
     """docs with n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed; columns of these names are replaced."""
     keep = [c for c in docs.columns if c.lower() not in MEASURES]
-    return _measured(docs).select(*[F.col(f"row.`{c}`").alias(c) for c in keep], *MEASURES)
+    return _measured(docs, keep).select(*[F.col(f"row.`{c}`").alias(c) for c in keep], *MEASURES)
 
 
-def _measured(docs: DataFrame) -> DataFrame:
-    """row (all columns of docs, untouched), source, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed.
+def _measured(docs: DataFrame, keep: list[str]) -> DataFrame:
+    """row (the columns of docs to keep, untouched), source, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed.
 
     Null and empty texts have no words and fail.
     """
@@ -64,7 +64,7 @@ def _measured(docs: DataFrame) -> DataFrame:
         "n_dup_lines": (F.size(lines) - F.size(F.array_distinct(lines))).cast("long"),
         "n_repeat_words": _repeat_words(F.col("text").cast("string")),
     }
-    out = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col("source").alias("source"), *[c.alias(k) for k, c in own.items()])
+    out = docs.select(F.struct(*[F.col(f"`{c}`") for c in keep]).alias("row"), F.col("source").alias("source"), *[c.alias(k) for k, c in own.items()])
     return out.withColumn("base_failed", (F.col("n_words") < LEAST_WORDS) | (100 * F.col("n_repeat_words") > MOST_REPEAT * F.col("n_words")))
 
 
@@ -77,10 +77,10 @@ def bad_sources(measured: DataFrame, worse: float = 2.0, z: float = 1.645) -> Da
     return by.join(k).filter(low > too_bad(F.col("p"), worse)).select(F.col("source").alias("bad_source"), F.lit(True).alias("source_bad"))
 
 
-def _judged(docs: DataFrame, worse: float, z: float) -> DataFrame:
+def _judged(docs: DataFrame, keep: list[str], worse: float, z: float) -> DataFrame:
     """What `_measured` gives, and kept. Texts are read once: what is judged is written to the shared folder, then joined
     to the verdicts on sources."""
-    judged = stash(_measured(docs), "quality")
+    judged = stash(_measured(docs, keep), "quality")
     bad = small(bad_sources(judged, worse, z), MOST_SOURCES)
     out = judged.join(bad, judged["source"].eqNullSafe(bad["bad_source"]), "left")
     return out.withColumn("kept", ~F.col("base_failed") & F.col("source_bad").isNull())
@@ -95,15 +95,14 @@ def judge(docs: DataFrame, columns: list[str], worse: float = 2.0, z: float = 1.
     ship(docs.sparkSession)
     own = {*MEASURES, "kept"}
     keep = [c for c in columns if c.lower() not in own]
-    wanted = docs.select(*[F.col(f"`{c}`") for c in dict.fromkeys([*keep, "text", "source"])])
-    out = _judged(wanted, worse, z)
+    out = _judged(docs, keep, worse, z)
     return out.select(*[F.col(f"row.`{c}`").alias(c) for c in keep], *MEASURES, "kept")
 
 
 def drop_rejected(docs: DataFrame, worse: float = 2.0, z: float = 1.645) -> DataFrame:
     """The rows of docs that `judge` keeps, with all their columns whatever these are called."""
     ship(docs.sparkSession)
-    return _judged(docs, worse, z).filter("kept").select("row.*")
+    return _judged(docs, docs.columns, worse, z).filter("kept").select("row.*")
 
 
 def judge_sql(worse: float = 2.0, z: float = 1.645) -> str:
