@@ -83,7 +83,7 @@ def test_queries_are_registered():
     assert [sum(n.startswith(f"op{i}_") for n in names) for i in range(1, 11)] == [1] * 10 and "pipeline" in names
 
 
-@pytest.mark.parametrize("name", ["op5_minhash", "op9_urls", "op10_quality"])
+@pytest.mark.parametrize("name", ["op5_minhash", "op8_repeats", "op9_urls", "op10_quality"])
 def test_queries_match_their_sql(spark, name):
     import duckdb
 

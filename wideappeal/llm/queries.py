@@ -66,4 +66,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_minhash": minhash.near_duplicates_sql(), "op9_urls": urls.judge_sql(), "op10_quality": quality.judge_sql()}
+    return {"op5_minhash": minhash.near_duplicates_sql(), "op8_repeats": repeats.remove_repeats_sql(), "op9_urls": urls.judge_sql(), "op10_quality": quality.judge_sql()}

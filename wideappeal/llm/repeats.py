@@ -380,3 +380,19 @@ def remove_repeats(docs: DataFrame, length: int = 50, with_text: bool = False) -
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * with_text
     out = blocks.groupBy("chunk").cogroup(repeats.groupBy("chunk")).applyInPandas(drop, schema)
     return out.withColumn("doc_id", F.when(F.col("doc_id") > -(1 << 63), F.col("doc_id")))
+
+
+def remove_repeats_sql(length: int = 50, piece: int = 2000) -> str:
+    """DuckDB: the same by listing every window with its least doc_id (small tables only). Bytes are pairs of hex digits."""
+    return f"""
+WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h, octet_length(encode(coalesce(text, ''))) AS n FROM documents),
+q AS (SELECT doc_id, n, a, substr(h, 2 * a + 1, 2 * ({piece} + {length - 1})) AS h FROM (SELECT doc_id, n, h, unnest(range(0, n, {piece})) AS a FROM d WHERE n >= {length})),
+w AS (SELECT doc_id, a + o AS i, substr(h, 2 * o + 1, {2 * length}) AS s FROM (SELECT doc_id, a, h, unnest(range(0, least({piece}, n - a - {length - 1}))) AS o FROM q WHERE n - a >= {length})),
+f AS (SELECT s, min(doc_id) AS m FROM w GROUP BY s HAVING min(doc_id) < max(doc_id)),
+r AS (SELECT DISTINCT doc_id, i FROM w JOIN f USING (s) WHERE doc_id > m),
+g AS (SELECT doc_id, i, sum(new) OVER (PARTITION BY doc_id ORDER BY i) AS k FROM (SELECT doc_id, i, CASE WHEN i <= lag(i) OVER (PARTITION BY doc_id ORDER BY i) + {length} THEN 0 ELSE 1 END AS new FROM r)),
+s AS (SELECT doc_id, k, min(i) AS x, max(i) + {length} AS y FROM g GROUP BY doc_id, k),
+b AS (SELECT doc_id, x, y, coalesce(lag(y) OVER (PARTITION BY doc_id ORDER BY x), 0) AS z FROM s),
+c AS (SELECT doc_id, count(*) AS spans, sum(y - x) AS removed, max(y) AS last, string_agg(substr(h, 2 * z + 1, 2 * (x - z)), '' ORDER BY x) AS kept FROM b JOIN d USING (doc_id) GROUP BY doc_id)
+SELECT doc_id, n::BIGINT AS n_bytes, coalesce(removed, 0)::BIGINT AS n_removed, coalesce(spans, 0)::BIGINT AS n_spans,
+  sha256(unhex(CASE WHEN c.doc_id IS NULL THEN h ELSE kept || substr(h, 2 * last + 1) END)) AS kept_sha256 FROM d LEFT JOIN c USING (doc_id)"""
