@@ -8,9 +8,13 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def prepare(spark: SparkSession) -> None:
-    """Take spark.checkpoint.dir as given; set a folder of our own only where none is set (tests)."""
+    """Take spark.checkpoint.dir as given; a temporary folder of our own only in local mode (tests), never on a cluster."""
     if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
-        where = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="wideappeal-cut-")
+        where = spark.conf.get("spark.checkpoint.dir", None)
+        if not where:
+            if not spark.sparkContext.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+            where = tempfile.mkdtemp(prefix="wideappeal-cut-")
         spark.sparkContext.setCheckpointDir(where)
 
 
