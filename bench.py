@@ -1,4 +1,8 @@
-"""Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line."""
+"""Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
+
+The headline sums the two routes of this engine (full and probing) over the settings. The reverse and influence-ordered
+scans, which are baselines, stand in "baselines" with their counted top-k evaluations, sweeps in "sweeps".
+"""
 
 from __future__ import annotations
 
@@ -11,6 +15,7 @@ from pathlib import Path
 sys.path.insert(0, str(Path(__file__).resolve().parent))
 
 from wideappeal.operators import centroids, dispersion, measures, probing
+from wideappeal.operators.topk import BlockIndex
 from wideappeal.plans.cut import cut
 from wideappeal.session import local, ship
 from wideappeal.sources import generate
@@ -24,11 +29,13 @@ def main() -> None:
     spark = ship(local(CPUS, CPUS, os.environ.get("BENCH_MEMORY", "8g")))
     seconds: dict[str, float] = {}
     extra: dict[str, object] = {}
+    baselines: dict[str, object] = {}
+    sweeps: dict[str, object] = {}
 
-    def run(name, fn):
+    def run(name, fn, where=seconds):
         t = time.perf_counter()
         got = fn()
-        seconds[name] = round(time.perf_counter() - t, 3)
+        where[name] = round(time.perf_counter() - t, 3)
         return got
 
     def full(name, p, w, k, r):
@@ -46,22 +53,37 @@ def main() -> None:
     p, w = cut(generate.uniform(spark, 5000)), cut(generate.uniform_prefs(spark, 5000))
     c = full("quality", p, w, 10, 5)
     probe("quality", p, w, 10, 5, 100, c)
-    # scalability setting: 10,000 x 10,000, k 10, r 10; the reverse routes on a tenth of the products only
+    # scalability setting: 10,000 x 10,000, k 10, r 10; the reverse routes beside them on 5,000 preferences
     p, w = cut(generate.uniform(spark, 10000)), cut(generate.uniform_prefs(spark, 10000))
     c = full("scale", p, w, 10, 10)
     probe("scale", p, w, 10, 10, 100, c)
-    some = cut(p.filter("pid < 300"))
-    few = cut(w.filter("wid < 1000"))
-    run("reverse_300x1000", lambda: cut(centroids.by_reverse_scan(some, few, 10)))
-    run("influence_300x1000", lambda: cut(centroids.by_influence_scan(some, few, 10)[0]))
-    run("forward_300x1000", lambda: cut(centroids.candidates(some, few, 10)))
+    few = cut(w.filter("wid < 5000"))
+    c = run("forward_10000x5000", lambda: cut(centroids.candidates(p, few, 10)), baselines)
+    got = run("reverse_10000x5000", lambda: centroids.by_reverse_counted(p, few, 10), baselines)
+    baselines["reverse_topk_evaluations"], same = got[1], got[0].count() == c.count()
+    got = run("influence_10000x5000", lambda: centroids.by_influence_scan(p, few, 10), baselines)
+    baselines |= {"influence_topk_evaluations": got[1]["calls"], "forward_topk_evaluations": few.count(), "same_candidates": same and got[0].count() == c.count()}
     # sensitivity setting: 100,000 x 100,000, k 30, r 10, 500 probes
     p, w = cut(generate.uniform(spark, 100_000)), cut(generate.uniform_prefs(spark, 100_000))
     c = full("sensitivity", p, w, 30, 10)
     probe("sensitivity", p, w, 30, 10, 500, c)
+    for n in (100, 250, 1000):
+        st = run(f"probes_{n}", lambda: probing.probe_select(p, w, 30, 10, n), sweeps)
+        sweeps[f"probes_{n}_diversity"] = round(measures.diversity(c, st.chosen), 4)
+    index = run("index", lambda: BlockIndex(p), sweeps)
+    for mode in ("logical", "lru"):  # the probes' own block reads with a buffer of 100 blocks
+        sweeps[f"probe_1000_blocks_{mode}"] = int(sum(measures.block_io(index, [x["g"] for x in st.probes], 30, mode)))
+    for share in (0.001, 0.01, 0.1):
+        s = int(share * 100_000)
+        st = run(f"seed_sample_{share}", lambda: probing.probe_select(p, w, 30, 10, 100, s), sweeps)
+        sweeps[f"seed_sample_{share}_diversity"] = round(measures.diversity(c, st.chosen), 4)
+    many = cut(generate.uniform_prefs(spark, 500_000))
+    c = full("prefs_500k", p, many, 30, 10)
+    probe("prefs_500k", p, many, 30, 10, 100, c)
     for kind in ("CL", "CO", "AC"):
         x = cut(generate.GENERATORS[kind](spark, 100_000))
-        full(f"sensitivity_{kind.lower()}", x, w, 30, 10)
+        c = full(f"sensitivity_{kind.lower()}", x, w, 30, 10)
+        probe(f"sensitivity_{kind.lower()}", x, w, 30, 10, 500, c)
     # all offers of the tables against all orders: 590,973 x 150,000 at sf0.1
     p, w = cut(products(spark, SF, "OFF")), cut(preferences(spark, SF, "orders"))
     c = full("offers", p, w, 30, 10)
@@ -71,7 +93,7 @@ def main() -> None:
     c = full("profile_m6", p, w, 30, 10)
     probe("profile_m6", p, w, 30, 10, 500, c)
     total = round(sum(v for k, v in seconds.items() if k != "warm_up"), 3)
-    print(json.dumps({"metric": "headline_seconds", "value": total, "unit": "sec", "queries": seconds, "diversity": extra, "sf": SF.rsplit("sf", 1)[-1]}))
+    print(json.dumps({"metric": "headline_seconds", "value": total, "unit": "sec", "queries": seconds, "diversity": extra, "baselines": baselines, "sweeps": sweeps, "sf": SF.rsplit("sf", 1)[-1]}))
 
 
 if __name__ == "__main__":

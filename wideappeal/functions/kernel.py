@@ -61,33 +61,37 @@ def skyband(pid: np.ndarray, a: np.ndarray, k: int, ties: str, positive: bool) -
     held = np.empty(len(x), np.int64)
     n_held = 0
     for i in range(0, len(x), 256):
-        block = x[i : i + 256]
-        ids = pid[i : i + 256]
-        count = np.zeros(len(block), np.int64)
-        for j in range(0, n_held, 2048):
-            at = held[j : min(n_held, j + 2048)]
-            count += _above(x[at], pid[at], block, ids, ties, positive).sum(0)
-        inner = _above(block, ids, block, ids, ties, positive)
-        alive = np.zeros(len(block), bool)
-        for t in range(len(block)):  # a block's own members count once they survive
-            alive[t] = count[t] + int(inner[:t, t][alive[:t]].sum()) < k
-        new = np.flatnonzero(alive) + i
+        block, ids = x[i : i + 256], pid[i : i + 256]
+        count, live, j = np.zeros(len(block), np.int64), np.arange(len(block)), 0
+        while j < n_held and len(live):  # the strongest first: most rows fall to the first few hundred
+            step = 256 if j < 1024 else 2048
+            at = held[j : min(n_held, j + step)]
+            count[live] += _above(x[at], pid[at], block[live], ids[live], ties, positive).sum(0)
+            live, j = live[count[live] < k], j + step
+        inner = _above(block[live], ids[live], block[live], ids[live], ties, positive)
+        alive = np.zeros(len(live), bool)
+        for t in range(len(live)):  # a block's own members count once they survive
+            alive[t] = count[live[t]] + int(inner[:t, t][alive[:t]].sum()) < k
+        new = live[alive] + i
         held[n_held : n_held + len(new)] = new
         n_held += len(new)
     return order[held[:n_held]]
 
 
 def _above(p, p_id, q, q_id, ties, positive):
-    ge = (p[:, None, :] >= q[None, :, :]).all(2)
-    if positive:
-        differ = (p[:, None, :] != q[None, :, :]).any(2)
-        if ties == "strict":
-            return ge & (differ | (p_id[:, None] < q_id[None, :]))
-        return ge & differ
-    gt = (p[:, None, :] > q[None, :, :]).all(2)
+    """Whether row p surely outranks row q: no attribute less, and one more (or, all more where weights may be 0)."""
+    ge = np.ones((len(p), len(q)), bool)
+    for i in range(p.shape[1]):
+        ge &= p[:, i, None] >= q[None, :, i]
+    if positive:  # with no attribute less, one is more if the sum is
+        more = p.sum(1)[:, None] > q.sum(1)[None, :]
+    else:
+        more = ge.copy()
+        for i in range(p.shape[1]):
+            more &= p[:, i, None] > q[None, :, i]
     if ties == "strict":
-        return ge & (gt | (p_id[:, None] < q_id[None, :]))
-    return gt
+        more |= p_id[:, None] < q_id[None, :]
+    return ge & more
 
 
 def unit(v: np.ndarray) -> np.ndarray:
@@ -140,3 +144,32 @@ def greedy(u: np.ndarray, ids: np.ndarray, r: int, seeds: tuple[int, int] | None
         gone[q] = True
         total = total + u[q]
     return out[:r]
+
+
+class Pairs:
+    """Unit vectors by ascending id with all their rounded distances, kept up to date for the few that change."""
+
+    def __init__(self, m: int):
+        self.ids, self.u, self.d = np.empty(0, np.int64), np.empty((0, m)), np.empty((0, 0))
+
+    def update(self, changed: dict[int, list[float]]) -> None:
+        """Vectors (of any length) for some ids, old or new."""
+        some = np.array(sorted(changed), np.int64)
+        if not len(some):
+            return
+        new = np.setdiff1d(some, self.ids, assume_unique=True)
+        if len(new):
+            at = np.searchsorted(self.ids, new)
+            self.ids, self.u = np.insert(self.ids, at, new), np.insert(self.u, at, 0.0, axis=0)
+            self.d = np.insert(np.insert(self.d, at, 0.0, axis=0), at, 0.0, axis=1)
+        at = np.searchsorted(self.ids, some)
+        self.u[at] = unit(np.array([changed[i] for i in some.tolist()], np.float64))
+        rows = np.round(1 - self.u[at] @ self.u.T, 9)
+        rows[np.arange(len(at)), at] = -1.0
+        self.d[at], self.d[:, at] = rows, rows.T
+
+    def farthest(self) -> tuple[int, int] | None:
+        """Rows of the largest distance, ties by smaller id, then by the other's."""
+        if len(self.ids) < 2:
+            return None
+        return divmod(int(self.d.argmax()), len(self.ids))

@@ -204,11 +204,14 @@ def probe_select(p: DataFrame, w: DataFrame, k: int, r: int, probes: int | None
     state = ProbeState(prods.m, k, r, {"probes": probes, "s": s, "seed": seed, "growth": growth, "exclude_used": exclude_used, "next_by": next_by, "distance": distance})
     members: dict[int, set[int]] = {}
     used: set[int] = set()
+    pairs = kernel.Pairs(prods.m)  # of the partial centroids: a probe changes at most k of them
 
     def ask(wid, g, total, chosen):
         answer = prods.top(np.array(g), k)
         if wid not in used:
             state.add(np.array(g) / sum(g), [x for x, _ in answer])
+            if distance == "cosine":
+                pairs.update({x: state.sums[x][1] for x, _ in answer})
             for x, _ in answer:
                 members.setdefault(x, set()).add(wid)
         used.add(wid)
@@ -216,7 +219,8 @@ def probe_select(p: DataFrame, w: DataFrame, k: int, r: int, probes: int | None
 
     def choose(size):
         if distance == "cosine":
-            state.choose(size)
+            picks = kernel.greedy(pairs.u, pairs.ids, min(size, len(pairs.ids)), pairs.farthest())
+            state.chosen, state.gains = [int(pairs.ids[i]) for i, _ in picks], [g for _, g in picks]
         else:
             state.chosen, state.gains = greedy_members(members, size, distance)
 
@@ -224,7 +228,8 @@ def probe_select(p: DataFrame, w: DataFrame, k: int, r: int, probes: int | None
         ask(wid, g, None, 0)
     choose(2)
     while len(state.probes) < probes:
-        got = prefs.farthest(state.direction(), len(state.chosen), used, exclude_used, min(batch, probes - len(state.probes)), next_by == "first")
+        direction = pairs.u[np.searchsorted(pairs.ids, np.array(state.chosen, np.int64))].sum(0) if distance == "cosine" else state.direction()
+        got = prefs.farthest(direction, len(state.chosen), used, exclude_used, min(batch, probes - len(state.probes)), next_by == "first")
         if not got:
             break
         for wid, g, total in got:
