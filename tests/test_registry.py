@@ -61,5 +61,5 @@ def test_rest_works_without_the_text_operators(tmp_path):
 
 
 def test_part_statistics_of_every_part(spark):
-    got = contract.queries()["part_statistics_all"](spark, DIR)
+    got = contract.queries()["part_statistics"](spark, DIR)
     assert got.count() == spark.read.parquet(f"{DIR}/lineitem.parquet").select("l_partkey").distinct().count() > 100

@@ -163,21 +163,14 @@ def audience_cells(spark, d):
     return reverse.audiences(P(spark, d), W(spark, d), K, strategy="cells")
 
 
-def _top20(spark, d):
-    return [x["pid"] for x in baselines.top_influential(P(spark, d), W(spark, d), K, 20).collect()]
-
-
-_TOP20 = "(SELECT pid FROM t GROUP BY pid ORDER BY count(*) DESC, pid LIMIT 20)"
-
-
-@query(f"{TOP} SELECT pid, wid FROM t WHERE pid IN {_TOP20}")
+@query(f"{TOP} SELECT pid, wid FROM t")
 def audience_scan(spark, d):
-    return reverse.audiences(P(spark, d), W(spark, d), K, _top20(spark, d), strategy="scan")
+    return reverse.audiences(P(spark, d), W(spark, d), K, strategy="scan")
 
 
-@query(f"{TOP} SELECT pid, wid FROM t WHERE pid IN {_TOP20}")
+@query(f"{TOP} SELECT pid, wid FROM t")
 def audience_buffer(spark, d):
-    return reverse.audiences(P(spark, d), W(spark, d), K, _top20(spark, d), strategy="buffer")
+    return reverse.audiences(P(spark, d), W(spark, d), K, strategy="buffer")
 
 
 @query(f"{TOP} SELECT pid, count(*)::BIGINT AS n FROM t GROUP BY pid")
@@ -483,9 +476,10 @@ def candidate_counts(spark, d):
 
 @query()
 def block_io(spark, d):
-    index = topk.BlockIndex(P(spark, d))
-    q = [[x["g1"], x["g2"], x["g3"]] for x in hash_sample(W(spark, d), "wid", 100).collect()]
-    rows = [(mode, sum(v), max(v), len(index.starts)) for mode in ("logical", "lru") for v in [measures.block_io(index, q, K, mode, 8)]]
+    """Block reads of the queries of all customers on the offers: all visits, and what a buffer of 100 blocks misses."""
+    index = topk.BlockIndex(P(spark, d, "OFF"))
+    q = [[x["g1"], x["g2"], x["g3"]] for x in W(spark, d).orderBy("wid").toLocalIterator()]
+    rows = [(mode, sum(v), max(v), len(index.starts)) for mode in ("logical", "lru") for v in [measures.block_io(index, q, K, mode, 100)]]
     return spark.createDataFrame([(a, int(b), int(c), int(e)) for a, b, c, e in rows], "mode string, reads long, most long, blocks long")
 
 
