@@ -53,25 +53,38 @@ def selection(r: int, c: str = "c", name: str = "sel") -> str:
     return f"SELECT s.pos::BIGINT AS pos, s.pid, {c}.n::BIGINT AS n_audience, round(s.gain, 6) AS gain FROM {name}{r} s JOIN {c} USING (pid)"
 
 
-def probing(probes: int, r: int, k: int, s: int, m: int = 3, seed: int = 0, growth: str = "listing") -> str:
-    """CTE chain of a probe-guided run: probe{probes} (i, wid, total), pc{probes} centroids, and the last choice sel{probes}_{size}."""
+def probing(probes: int, r: int, k: int, s: int | None, m: int = 3, seed: int = 0, growth: str = "listing", exclude: bool = True, next_by: str = "cosine", batch: int = 1, sets: str | None = None) -> str:
+    """CTE chain of a probe-guided run: probe{probes} (i, wid, total, chosen), pc{probes} centroids, and the last choice sel{probes}_{size}.
+
+    sets: distance of two audiences (i.i, x.n, y.n) for the choice; probes stay guided by cosine.
+    """
     key = f"('0x' || substr(md5('s:{seed}:' || CAST(wid AS VARCHAR)), 1, 7))::BIGINT"
     wn = "sqrt(" + " + ".join(f"(g{i}*g{i})::DOUBLE" for i in range(1, m + 1)) + ")"
+    sample = "wu" if s is None else f"wu JOIN (SELECT wid FROM w ORDER BY {key}, wid LIMIT {s}) USING (wid)"
     out = [f"wu AS MATERIALIZED (SELECT wid, {', '.join(f'g{i}/{wn} AS u{i}' for i in range(1, m + 1))} FROM w)",
-           f"samp AS MATERIALIZED (SELECT wu.* FROM wu JOIN (SELECT wid FROM w ORDER BY {key}, wid LIMIT {s}) USING (wid))",
+           f"samp AS MATERIALIZED (SELECT wu.* FROM {sample})",
            f"seed AS MATERIALIZED (SELECT a.wid AS p, b.wid AS q FROM samp a JOIN samp b ON a.wid < b.wid ORDER BY round(1 - {dot('a', 'b', m)}, 9) DESC, a.wid, b.wid LIMIT 1)",
-           "probe2 AS MATERIALIZED (SELECT 1 AS i, p AS wid, NULL::DOUBLE AS total FROM seed UNION ALL SELECT 2, q, NULL FROM seed)"]
-    size = 2
-    for i in range(2, probes + 1):
-        if i > 2:
-            chosen = f"(SELECT pc{i - 1}.* FROM sel{i - 1}_{size} JOIN pc{i - 1} USING (pid))"
-            pick = f"SELECT {i} AS i, x.wid, sum(1 - {dot('x', 'y', m)}) AS total FROM wu x, {chosen} y WHERE x.wid NOT IN (SELECT wid FROM probe{i - 1}) GROUP BY x.wid ORDER BY round(total, 9) DESC, x.wid LIMIT 1"
-            out.append(f"probe{i} AS MATERIALIZED (SELECT * FROM probe{i - 1} UNION ALL (SELECT * FROM ({pick})))")
+           "probe2 AS MATERIALIZED (SELECT 1 AS i, p AS wid, NULL::DOUBLE AS total, 0 AS chosen FROM seed UNION ALL SELECT 2, q, NULL, 0 FROM seed)"]
+    size, i, before = 2, 2, None
+    while True:
+        if before is not None:
+            chosen = f"(SELECT pc{before}.* FROM sel{before}_{size} JOIN pc{before} USING (pid))"
+            free = f"WHERE x.wid NOT IN (SELECT wid FROM probe{before})" if exclude else ""
+            order = "x.wid" if next_by == "first" else "round(sum(1 - " + dot("x", "y", m) + "), 9) DESC, x.wid"
+            pick = f"SELECT x.wid, sum(1 - {dot('x', 'y', m)}) AS total FROM wu x, {chosen} y {free} GROUP BY x.wid ORDER BY {order} LIMIT {i - before}"
+            out.append(f"probe{i} AS MATERIALIZED (SELECT * FROM probe{before} UNION ALL (SELECT {i}, wid, total, {size} FROM ({pick})))")
             size = min(r, i + 1 if growth == "listing" else i)
-        out.append(f"pt{i} AS MATERIALIZED (SELECT t.wid, t.pid FROM t JOIN probe{i} USING (wid))")
+        out.append(f"pt{i} AS MATERIALIZED (SELECT t.wid, t.pid FROM t JOIN (SELECT DISTINCT wid FROM probe{i}) USING (wid))")
         out.append(cent(m, f"pt{i}", f"pc{i}"))
-        out.append(greedy(size, m, f"pc{i}", f"sel{i}_"))
-    return ",\n".join(out)
+        if sets is None:
+            out.append(greedy(size, m, f"pc{i}", f"sel{i}_"))
+        else:
+            out.append(f"n{i} AS MATERIALIZED (SELECT pid, count(*) AS n FROM pt{i} GROUP BY pid)")
+            out.append(f"i{i} AS MATERIALIZED (SELECT a.pid AS p, b.pid AS q, count(*) AS i FROM pt{i} a JOIN pt{i} b ON a.wid = b.wid AND a.pid < b.pid GROUP BY 1, 2)")
+            out.append(greedy_sets(size, sets, f"sel{i}_").replace("FROM n x JOIN n y", f"FROM n{i} x JOIN n{i} y").replace("LEFT JOIN i ON", f"LEFT JOIN i{i} i ON"))
+        if i == probes:
+            return ",\n".join(out)
+        before, i = i, min(probes, i + batch)
 
 
 def last_size(probes: int, r: int, growth: str = "listing") -> int:

@@ -266,3 +266,40 @@ QUERIES["x0c_picture"] = x0c_picture
 ORACLES["x0c_picture"] = """WITH w AS (SELECT p AS pid, g1::DOUBLE / (g1 + g2) AS w1, g2::DOUBLE / (g1 + g2) AS w2 FROM (VALUES """ + ", ".join(f"({p}::BIGINT, {a}, {b})" for p, v in PICTURE.items() for a, b in v) + """) t(p, g1, g2)),
 c AS (SELECT pid, count(*) AS n, avg(w1) AS c1, avg(w2) AS c2 FROM w GROUP BY pid)
 SELECT x.pid, x.n, round(x.c1, 6) AS c1, round(x.c2, 6) AS c2, round(1 - (x.c1 * y.c1 + x.c2 * y.c2) / sqrt((x.c1 * x.c1 + x.c2 * x.c2) * (y.c1 * y.c1 + y.c2 * y.c2)), 6) AS distance FROM c x JOIN c y ON x.pid <> y.pid"""
+
+
+_VARIANTS = {"default": {}, "repeats_allowed": {"exclude": False}, "next_by_id": {"next_by": "first"}, "batch_5": {"batch": 5}, "no_seed_sample": {"s": None}}
+
+
+def _variants_sql(k: int = 10, r: int = 5, probes: int = 30) -> str:
+    out = []
+    for name, how in _VARIANTS.items():
+        how = {"s": 100} | how
+        chain = o.probing(probes, r, k, how.pop("s"), **how)
+        out.append(f"SELECT * FROM (WITH {o.base()},\n{o.top(k)},\n{o.cent()},\n{chain}\nSELECT '{name}' AS variant, (SELECT count(DISTINCT wid) FROM probe{probes})::INT AS distinct_probes, round({_mean(f'sel{probes}_{r}')}, 6) AS diversity)")
+    return "\nUNION ALL ".join(out)
+
+
+def _arrivals_sql(k: int = 10, r: int = 5, probes: int = 40, s: int = 100) -> str:
+    """Thresholds from the log of a run without the arrivals; the arrivals beyond each; candidates and choice with them."""
+    chain = o.probing(probes, r, k, s)
+    least = {"paper": "min(total)", "full": f"min(total) FILTER (chosen >= {r})", "mean": f"min(total / chosen) * {r}"}
+    wn = "sqrt((g1*g1)::DOUBLE + (g2*g2)::DOUBLE + (g3*g3)::DOUBLE)"
+    out = []
+    for name, bound in least.items():
+        out.append(f"""SELECT * FROM (WITH {o.base()},
+{o.top(k)},
+{chain.replace("FROM w)", "FROM w WHERE wid % 10 <> 9)", 1).replace("(SELECT wid FROM w ORDER BY", "(SELECT wid FROM wu ORDER BY", 1)},
+bound AS (SELECT {bound} AS least FROM probe{probes} WHERE total IS NOT NULL),
+fresh AS (SELECT wid, g1/{wn} AS u1, g2/{wn} AS u2, g3/{wn} AS u3 FROM w WHERE wid % 10 = 9),
+pass AS MATERIALIZED (SELECT x.wid FROM fresh x, (SELECT pc{probes}.* FROM sel{probes}_{r} JOIN pc{probes} USING (pid)) y, bound GROUP BY x.wid, least HAVING round(sum(1 - {o.dot('x', 'y', 3)}), 9) > round(least, 9)),
+ta AS MATERIALIZED (SELECT t.wid, t.pid FROM t JOIN (SELECT DISTINCT wid FROM probe{probes} UNION SELECT wid FROM pass) USING (wid)),
+{o.cent(3, 'ta', 'ca')},
+{o.greedy(r, 3, 'ca', 'sa')}
+SELECT '{name}' AS threshold, (SELECT count(*) FROM pass) AS asked, (SELECT count(*) FROM ca) AS candidates, (SELECT round(sum(gain), 6) FROM sa{r}) AS dispersion)""")
+    return "\nUNION ALL ".join(out)
+
+
+ORACLES["probe_variants"] = _variants_sql()
+ORACLES["insert_prefs_state"] = _arrivals_sql()
+ORACLES["probe_jaccard"] = f"WITH {o.base()},\n{o.top(10)},\n{o.probing(20, 4, 10, 100, sets=SETS['jaccard'])}\n{o.selection(4, 'n20', 'sel20_')}"

@@ -338,8 +338,10 @@ def x24_pruning(spark, d):
     """Products the skyband leaves, by distribution and rule: what every later step has to read."""
     rows = []
     for kind, k in cross(("UN", "CO", "AC", "ACplane", "CL", "PRT", "OFF"), (10, 30)):
-        p = P(spark, d, kind)
-        rows.append((kind, k, p.count(), prune.skyband(p, k, "strict", True).count()))
+        p, read = measures.with_observation(P(spark, d, kind), f"read_{kind}_{k}", products=F.count(F.lit(1)))
+        kept, left = measures.with_observation(prune.skyband(p, k, "strict", True), f"left_{kind}_{k}", survivors=F.count(F.lit(1)))
+        kept.write.format("noop").mode("overwrite").save()
+        rows.append((kind, k, read.get["products"], left.get["survivors"]))
     return spark.createDataFrame(rows, "kind string, k int, products long, survivors long")
 
 
