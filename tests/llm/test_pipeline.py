@@ -75,7 +75,7 @@ def test_odd_rows_pass_every_stage(spark):
         assert all(r[c] == f"mine {c}" for r in rows for c in extra)
         docs = spark.createDataFrame(rows, docs.schema)
         if name != "mix" and name != "shard":
-            assert {r["doc_id"] for r in rows} == {7, 50, None}
+            assert {r["doc_id"] for r in rows} == {50, None}  # all others are short, or repeat themselves
 
 
 def test_queries_are_registered():

@@ -53,7 +53,12 @@ def _zoom(rows: DataFrame, spans: dict, dims: dict, exact: float) -> dict:
 
 
 def kd_shards(docs: DataFrame, n_shards: int | None = 16, target_bytes: int | None = None, exact: float = 5e-4) -> DataFrame:
-    """doc_id, size, text_crc32, shard, slot for all docs.
+    """What `_placed` says, without meta: see there."""
+    return _placed(docs, n_shards, target_bytes, exact).drop("meta")
+
+
+def _placed(docs: DataFrame, n_shards: int | None, target_bytes: int | None = None, exact: float = 5e-4) -> DataFrame:
+    """doc_id, size, text_crc32, meta (a hash of source and language), shard, slot for all docs.
 
     n_shards leaves, or as many as bring every leaf to about target_bytes. size: UTF-8 bytes of text (null: 0) + 1.
     Null metadata sorts first; repeated rows stay together; an empty table gives no rows; other columns of docs are
@@ -65,9 +70,9 @@ def kd_shards(docs: DataFrame, n_shards: int | None = 16, target_bytes: int | No
     size = (F.coalesce(F.octet_length(text), F.lit(0)) + 1).cast("long")
     tie = F.shiftrightunsigned(F.xxhash64("doc_id"), 64 - TIE_BITS)
     n_dims = 4
-    rows = cut(docs.select("doc_id", size.alias("size"), F.crc32(F.encode(F.coalesce(text, F.lit("")), "UTF-8")).alias("text_crc32"), F.coalesce(F.length(text), F.lit(0)).cast("long").alias("length"), F.col("source").cast("string").alias("source"), F.col("lang").cast("string").alias("lang")))
+    rows = cut(docs.select("doc_id", size.alias("size"), F.crc32(F.encode(F.coalesce(text, F.lit("")), "UTF-8")).alias("text_crc32"), F.coalesce(F.length(text), F.lit(0)).cast("long").alias("length"), F.col("source").cast("string").alias("source"), F.col("lang").cast("string").alias("lang"), F.xxhash64(F.col("source").cast("string"), F.col("lang").cast("string")).alias("meta")))
     keys = F.array(F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 40))), F.col("length"), F.col("source"), F.col("lang"), tie)
-    rows = cut(_coded(_coded(rows, "source"), "lang").select("doc_id", "size", "text_crc32", keys.alias("keys"), F.lit(1).cast("long").alias("node")))
+    rows = cut(_coded(_coded(rows, "source"), "lang").select("doc_id", "size", "text_crc32", "meta", keys.alias("keys"), F.lit(1).cast("long").alias("node")))
     bounds = [f(F.element_at("keys", d + 1)).alias(f"{k}{d}") for d in range(n_dims) for k, f in (("lo", F.min), ("hi", F.max))]
 
     def measure(df):
@@ -75,7 +80,7 @@ def kd_shards(docs: DataFrame, n_shards: int | None = 16, target_bytes: int | No
 
     stats = measure(rows)
     if not stats:
-        return rows.select("doc_id", "size", "text_crc32", F.lit(0).alias("shard"), F.lit(0).cast("long").alias("slot"))
+        return rows.select("doc_id", "size", "text_crc32", "meta", F.lit(0).alias("shard"), F.lit(0).cast("long").alias("slot"))
     whole = stats[1]
     quota = {1: n_shards or max(1, -(-int(whole["b"]) // target_bytes))}
     base = {1: 0}  # first shard of a node
@@ -119,33 +124,33 @@ def kd_shards(docs: DataFrame, n_shards: int | None = 16, target_bytes: int | No
         key = F.element_at("keys", F.col("d") + 1)
         below = (key < F.col("v")) | ((key == F.col("v")) & (F.element_at("keys", n_dims + 1) <= F.col("t")))
         child = F.when(F.col("d").isNull(), F.col("node")).otherwise(2 * F.col("node") + F.when(below, 0).otherwise(1))
-        rows = cut(rows.join(F.broadcast(at), "node", "left").select("doc_id", "size", "text_crc32", "keys", child.cast("long").alias("node")))
+        rows = cut(rows.join(F.broadcast(at), "node", "left").select("doc_id", "size", "text_crc32", "meta", "keys", child.cast("long").alias("node")))
         quota, base = new_quota, new_base
         stats = measure(rows)
     names = rows.sparkSession.sql("SELECT * FROM VALUES " + ", ".join(f"({n}L, {s})" for n, s in base.items()) + " AS t(node, shard)")
-    placed = rows.join(F.broadcast(names), "node").select("doc_id", "size", "text_crc32", "shard", "keys")
+    placed = rows.join(F.broadcast(names), "node").select("doc_id", "size", "text_crc32", "meta", "shard", "keys")
     bins = max(8, parts(rows.sparkSession))
     placed = placed.withColumn("bin", F.pmod(F.xxhash64("doc_id", "text_crc32", F.lit(5)), F.lit(bins)))
     counts = placed.groupBy("shard", "bin").agg(F.count(F.lit(1)).alias("c"))
     run = Window.partitionBy("shard").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
     starts = counts.select("shard", "bin", F.coalesce(F.sum("c").over(run), F.lit(0)).alias("start"))
-    rank = F.row_number().over(Window.partitionBy("shard", "bin").orderBy("doc_id", "size", "text_crc32"))
-    return placed.withColumn("rank", rank).join(starts, ["shard", "bin"]).select("doc_id", "size", "text_crc32", "shard", (F.col("start") + F.col("rank") - 1).cast("long").alias("slot"))
+    rank = F.row_number().over(Window.partitionBy("shard", "bin").orderBy("doc_id", "size", "text_crc32", "meta"))
+    return placed.withColumn("rank", rank).join(starts, ["shard", "bin"]).select("doc_id", "size", "text_crc32", "meta", "shard", (F.col("start") + F.col("rank") - 1).cast("long").alias("slot"))
 
 
 def shard_rows(docs: DataFrame, n_shards: int = 16) -> DataFrame:
     """docs with the columns shard and slot, which replace columns of those names; all others stay whatever they are called.
 
-    Rows equal in doc_id, size and text share a shard and differ in slot, in the order of a hash of their whole row, so
-    a task that runs again numbers them alike.
+    Rows equal in doc_id, size, text, source and language share a shard and differ in slot, in the order of a hash of
+    their whole row, so a task that runs again numbers them alike.
     """
-    same = ("doc_id", "size", "text_crc32")
-    at = kd_shards(docs, n_shards).select(*[F.col(c).alias(f"at_{c}") for c in same], "shard", "slot")
+    same = ("doc_id", "size", "text_crc32", "meta")
+    at = _placed(docs, n_shards).select(*[F.col(c).alias(f"at_{c}") for c in same], "shard", "slot")
     at = at.withColumn("at_nth", F.row_number().over(Window.partitionBy(*[f"at_{c}" for c in same]).orderBy("slot")))
     keep = [c for c in docs.columns if c.lower() not in ("shard", "slot")]
     row = F.struct(*[F.col(f"`{c}`") for c in keep])
     mine = docs.select(row.alias("row"), F.col("doc_id").alias("doc_id"), (F.coalesce(F.octet_length("text"), F.lit(0)) + 1).cast("long").alias("size"),
-                       F.crc32(F.encode(F.coalesce(F.col("text"), F.lit("")), "UTF-8")).alias("text_crc32"))
+                       F.crc32(F.encode(F.coalesce(F.col("text"), F.lit("")), "UTF-8")).alias("text_crc32"), F.xxhash64(F.col("source").cast("string"), F.col("lang").cast("string")).alias("meta"))
     mine = mine.withColumn("nth", F.row_number().over(Window.partitionBy(*same).orderBy(F.xxhash64("row"))))
-    on = mine["doc_id"].eqNullSafe(at["at_doc_id"]) & (mine["size"] == at["at_size"]) & (mine["text_crc32"] == at["at_text_crc32"]) & (mine["nth"] == at["at_nth"])
+    on = mine["doc_id"].eqNullSafe(at["at_doc_id"]) & (mine["size"] == at["at_size"]) & (mine["text_crc32"] == at["at_text_crc32"]) & (mine["meta"] == at["at_meta"]) & (mine["nth"] == at["at_nth"])
     return mine.join(at, on).select("row.*", "shard", "slot")
