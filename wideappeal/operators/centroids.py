@@ -72,7 +72,7 @@ def by_forward_scan(p: DataFrame, w: DataFrame, k: int, ties: str = "strict", st
         hit = np.flatnonzero(n)
         yield pd.DataFrame({"pid": ids[hit], "n": n[hit], **{f"s{i + 1}": s[hit, i] for i in range(m)}})
 
-    rows = w.select(mult(w).cast("long").alias("mult"), *[f"g{i}" for i in range(1, m + 1)])
+    rows = topk.spread(w.select("wid", mult(w).cast("long").alias("mult"), *[f"g{i}" for i in range(1, m + 1)])).drop("wid")
     return finish(rows.mapInPandas(run, _sums(m)))
 
 

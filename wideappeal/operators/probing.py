@@ -22,7 +22,7 @@ from wideappeal.operators import dispersion, prune, topk
 from wideappeal.operators.sampling import default_size, hash_sample
 from wideappeal.plans.cut import cut
 
-LOCAL_PREFS = 400_000
+LOCAL_PREFS = 1_000_000
 
 
 @dataclass
@@ -135,8 +135,7 @@ class Prefs:
         self.local = where == "driver" or where == "auto" and size <= LOCAL_PREFS
         self.w = w
         if self.local:
-            rows = w.select("wid", *self.cols).toPandas().sort_values("wid")
-            self.wid, self.g = rows["wid"].to_numpy(np.int64), rows[self.cols].to_numpy(np.float64)
+            self.wid, self.g = topk.to_numpy(w, "wid", self.cols)
             self.u = kernel.unit(self.g)
             self.size = len(self.wid)
             self.free, self.gone = np.ones(self.size, bool), set()

@@ -15,6 +15,8 @@ from wideappeal.session import ship
 #: Bounds: products that may be held by every task, pairs a window plan may sort.
 LOCAL_PRODUCTS, WINDOW_PAIRS = 250_000, 10_000_000
 BLOCK_ROWS = 128
+#: Preferences up to which a scan deals them over all cores first; more come in many partitions anyway.
+SPREAD_ROWS = 20_000_000
 ANSWER = "wid long, pid long, score long, rk int"
 
 
@@ -34,11 +36,25 @@ def topk_one(p: DataFrame, g, k: int, ties: str = "strict") -> DataFrame:
 def collect_products(p: DataFrame, most: int = LOCAL_PRODUCTS) -> tuple[np.ndarray, np.ndarray]:
     """(pid ascending, attributes as float64) on the driver, of a checked size."""
     m = dims_of(p, "a")
-    rows = p.select("pid", *[f"a{i}" for i in range(1, m + 1)]).limit(most + 1).toPandas()
-    if len(rows) > most:
+    pid, a = to_numpy(p.limit(most + 1), "pid", [f"a{i}" for i in range(1, m + 1)])
+    if len(pid) > most:
         raise ValueError(f"more than {most} products; prune them or use strategy='blocks'")
-    rows = rows.sort_values("pid")
-    return rows["pid"].to_numpy(np.int64), rows.drop(columns="pid").to_numpy(np.float64).reshape(len(rows), m)
+    return pid, a
+
+
+def to_numpy(df: DataFrame, key: str, cols: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """(keys ascending, the columns as float64) on the driver, by Arrow; callers check the size."""
+    t = df.select(key, *cols).toArrow()
+    ids = t[key].to_numpy().astype(np.int64)
+    order = np.argsort(ids, kind="stable")
+    x = np.column_stack([t[c].to_numpy().astype(np.float64) for c in cols]) if len(ids) else np.zeros((0, len(cols)))
+    return ids[order], x[order]
+
+
+def spread(w: DataFrame) -> DataFrame:
+    """Preferences dealt over all cores: a small table's files may hold them in one partition."""
+    n = w.limit(SPREAD_ROWS + 1).count()
+    return w if n > SPREAD_ROWS or n < 4096 else w.repartition(2 * w.sparkSession.sparkContext.defaultParallelism, "wid")
 
 
 def fits(p: DataFrame, most: int = LOCAL_PRODUCTS) -> bool:
@@ -77,7 +93,7 @@ def by_arrow(p: DataFrame, w: DataFrame, k: int, ties: str = "strict", most: int
                 row, col, score, rank = kernel.top(g[s], x, k, ties)
                 yield pd.DataFrame({"wid": wid[s][row], "pid": ids[col], "score": score.astype(np.int64), "rk": rank.astype(np.int32)})
 
-    return w.select("wid", *[f"g{i}" for i in range(1, m + 1)]).mapInPandas(run, ANSWER)
+    return spread(w.select("wid", *[f"g{i}" for i in range(1, m + 1)])).mapInPandas(run, ANSWER)
 
 
 def by_blocks(p: DataFrame, w: DataFrame, k: int, ties: str = "strict", rows: int = LOCAL_PRODUCTS) -> DataFrame:
