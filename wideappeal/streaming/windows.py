@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from wideappeal.plans.cut import prepare
 from wideappeal.sources.fixtures import TYPES
 
 SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
@@ -45,12 +48,28 @@ def _windowed(events: DataFrame, window: Column, late: str) -> DataFrame:
     return got.select(F.col("w.start").alias("start"), "wid", *[f"g{i}" for i in range(1, len(TYPES) + 1)])
 
 
+ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+
+
 def drain(stream: DataFrame, name: str, mode: str = "complete") -> DataFrame:
-    """Run a stream over what is there (availableNow) into a memory table and return it."""
+    """Run a stream over what is there (availableNow) and return its result, which tasks write to the folder all executors
+    share: nothing but file names passes the driver. State is kept on disk. complete: the last batch's table; else all rows sent."""
     spark = stream.sparkSession
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.table(name)
+    prepare(spark)
+    where = f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/drain-{name}-{uuid.uuid4().hex[:8]}"
+
+    def write(batch, number):
+        batch.write.mode("overwrite").parquet(f"{where}/result" if mode == "complete" else f"{where}/result/batch={number}")
+
+    key = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(key, None)
+    spark.conf.set(key, ROCKS)
+    try:
+        q = stream.writeStream.foreachBatch(write).option("checkpointLocation", f"{where}/log").outputMode(mode).trigger(availableNow=True).start()
+        q.awaitTermination()
+    finally:
+        spark.conf.unset(key) if before is None else spark.conf.set(key, before)
+    return spark.read.schema(stream.schema).option("recursiveFileLookup", "true").parquet(f"{where}/result")
 
 
 def once_per_event(events: DataFrame, late: str = "1 day") -> DataFrame:
