@@ -7,8 +7,8 @@ and go; unique runs stay. Structure guards this: where a page has an <article> (
 its blocks are text, and inside it a shared run goes only if it stands on most pages of the host, since two pages may well
 carry one article or quote one passage; an article that would lose everything stays.
 
-A host beyond PART_BYTES is dealt by page into several arrays. Runs that pages in different arrays share are then found as
-windows of DEPTH tokens, with least and largest page combined before the shuffle, for pages that no article guards.
+A host beyond PART_BYTES is dealt by page into several arrays. What its pages share is then found as windows of DEPTH tokens
+over all its pages, so the text is that of one array: a run of DEPTH tokens or more is covered exactly by its windows.
 """
 
 from __future__ import annotations
@@ -32,6 +32,8 @@ from wideappeal.session import ship
 DEPTH, PART_BYTES, MOST_HOSTS = 10, 4_000_000, 200_000
 #: An article's run is boilerplate only if it stands on more than this share of an array's pages, of which there are so many.
 TEMPLATE_SHARE, TEMPLATE_PAGES = 0.5, 8
+#: Buckets of window fingerprints in which pages of a large host are counted first.
+BUCKETS = 1 << 14
 #: Fixed element and attribute names, by role.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style title textarea xmp noembed noframes".split())
@@ -173,12 +175,16 @@ def _windows(tokens: list[str], cache: WordHash, depth: int) -> np.ndarray:
 
 
 def main_texts(texts: list[list[str]], guarded: list[bool], pages: np.ndarray, depth: int = DEPTH, elsewhere: dict[int, np.ndarray] | None = None) -> list[str]:
-    """Main text of each page of one array from its blocks' tokens. elsewhere: windows that pages of other arrays share."""
+    """Main text of each page of one array from its blocks' tokens. elsewhere: the windows to take out of each page, if its host
+    has several arrays; the array alone then says too little."""
     number: dict[str, int] = {}
     streams = [np.array([number.setdefault(w, len(number)) for w in t], np.int64) for t in texts]
-    array = PageArray(streams, pages)
-    long, sharing = array.longest(), array.sharing(depth)
-    del array.ranks
+    if elsewhere is None:
+        array = PageArray(streams, pages)
+        long, sharing = array.longest(), array.sharing(depth)
+        del array.ranks
+    else:
+        long = sharing = np.zeros(sum(len(t) + 1 for t in texts), np.int64)
     n_pages = len(np.unique(pages))
     out, at = [], 0
     cache = WordHash()
@@ -186,21 +192,45 @@ def main_texts(texts: list[list[str]], guarded: list[bool], pages: np.ndarray, d
         n = len(tokens)
         l, s = long[at : at + n], sharing[at : at + n]
         at += n + 1
-        if guarded[i]:
+        if elsewhere is not None:
+            starts = np.flatnonzero(np.isin(_windows(tokens, cache, depth).view(np.int64), elsewhere.get(i, [])))
+            gone = covered(starts, np.full(len(starts), depth), n)
+        elif guarded[i]:
             starts = np.flatnonzero((l >= depth) & (s > TEMPLATE_SHARE * n_pages)) if n_pages >= TEMPLATE_PAGES else np.empty(0, np.int64)
             gone = covered(starts, np.full(len(starts), depth), n)
-            if gone.all():
-                gone[:] = False
         else:
             starts = np.flatnonzero(l >= depth)
             gone = covered(starts, l[starts], n)
-            if elsewhere is not None and i in elsewhere:
-                starts = np.flatnonzero(np.isin(_windows(tokens, cache, depth).view(np.int64), elsewhere[i]))
-                gone |= covered(starts, np.full(len(starts), depth), n)
+        if guarded[i] and gone.all():
+            gone[:] = False
         out.append(" ".join(w for w, g in zip(tokens, gone.tolist()) if not g) if gone.any() else " ".join(tokens))
     return out
 
 
+def _hot(many: DataFrame, depth: int) -> DataFrame:
+    """(host, hot): buckets of window fingerprints that more rows than TEMPLATE_SHARE of the host's distinct pages have. A
+    window on so many pages lies in one of them, so only few windows need be counted; tasks send one array a host."""
+
+    def count(batches):
+        cache, z, seen = WordHash(), zstandard.ZstdDecompressor(), {}
+        for t in batches:
+            for h, page_id, body in zip(t["host"], t["page_id"], t["body"]):
+                one = seen.setdefault(h, np.zeros(BUCKETS, np.int64))
+                one[np.unique((_windows(_tokens(z.decompress(body)), cache, depth) % np.uint64(BUCKETS)).astype(np.int64))] += 1
+        c = zstandard.ZstdCompressor(level=3)
+        for h, one in seen.items():
+            yield pd.DataFrame({"host": [h], "counts": [c.compress(one.tobytes())]})
+
+    def total(pdf):
+        z = zstandard.ZstdDecompressor()
+        got = sum(np.frombuffer(z.decompress(x), np.int64) for x in pdf["counts"])
+        return pd.DataFrame({"host": pdf["host"].iloc[:1], "hot": [np.flatnonzero(got > TEMPLATE_SHARE * pdf["size"].iloc[0])]})
+
+    size = many.groupBy("host").agg(F.count_distinct("page_id").alias("size")).select(F.col("host").alias("large"), "size")
+    counts = many.select("host", "page_id", "body").mapInPandas(count, "host string, counts binary")
+    return counts.join(small(size, MOST_HOSTS), F.col("host") == F.col("large")).select("host", "counts", "size").groupBy("host").applyInPandas(total, "host string, hot array<long>")
+
+
 PARSED = "page_id long, url string, host string, part long, parts long, guarded boolean, body binary"
 
 
@@ -226,22 +256,32 @@ def extract(pages: DataFrame, depth: int = DEPTH, part_bytes: int = PART_BYTES)
             yield t[["page_id", "url", "host", "part", "parts"]].assign(guarded=[g for g, _ in got], body=body)
 
     parsed = stash(placed.mapInPandas(read, PARSED), "parsed")
-    lone = parsed.filter("parts > 1 AND NOT guarded").select("page_id", "host", "part", "body")
-    sides = parsed.select("host", "part", F.lit(1).alias("kind"), "page_id", "url", "guarded", "body", F.lit(None).cast("array<long>").alias("keys"))
-    if not lone.isEmpty():
+    page = F.coalesce("page_id", F.lit(-1).cast("long"))
+    many = parsed.filter("parts > 1").select(page.alias("page_id"), "host", "part", "guarded", "body")
+    sides = parsed.select("host", "part", F.when(F.col("parts") > 1, 2).otherwise(1).alias("kind"), "page_id", "url", "guarded", "body", F.lit(None).cast("array<long>").alias("keys"))
+    if not many.isEmpty():
+
+        size = many.groupBy("host").agg(F.count_distinct("page_id").alias("size"), F.bool_or(~F.col("guarded")).alias("open")).withColumnRenamed("host", "large")
+        size = size.withColumn("size", F.when(F.col("size") >= TEMPLATE_PAGES, F.col("size"))).join(_hot(many, depth).withColumnRenamed("host", "large"), "large", "left")
+        dealt = many.join(small(stash(size, "hosts"), MOST_HOSTS), F.col("host") == F.col("large"))
 
-        def suffixes(batches):
+        def suffixes(batches):  # all windows where open pages may share them, else those that can stand on most pages
             cache, z = WordHash(), zstandard.ZstdDecompressor()
             for t in batches:
-                for page_id, h, part, body in zip(t["page_id"], t["host"], t["part"], t["body"]):
-                    k = np.unique(_windows(_tokens(z.decompress(body)), cache, depth))
+                for r in t.itertuples(index=False):
+                    k = np.unique(_windows(_tokens(z.decompress(r.body)), cache, depth))
+                    if not r.open:
+                        hot = np.zeros(BUCKETS, bool)
+                        hot[[] if r.hot is None else np.asarray(r.hot, np.int64)] = True
+                        k = k[hot[(k % np.uint64(BUCKETS)).astype(np.int64)]]
                     if len(k):
-                        yield pd.DataFrame({"host": h, "key": k.view(np.int64), "page_id": page_id, "part": part})
+                        yield pd.DataFrame({"host": r.host, "key": k.view(np.int64), "page_id": r.page_id, "part": r.part, "guarded": r.guarded, "size": pd.array([r.size if pd.notna(r.size) else None] * len(k), "Int64")})
 
-        order = lone.mapInPandas(suffixes, "host string, key long, page_id long, part long")
-        common = order.groupBy("host", "key").agg(F.min("part").alias("a"), F.max("part").alias("b")).filter("a <> b").select("host", "key")
-        keys = order.join(common, ["host", "key"]).groupBy("host", "part", "page_id").agg(F.collect_set("key").alias("keys"))
-        sides = sides.unionByName(keys.select("host", "part", F.lit(0).alias("kind"), "page_id", F.lit(None).cast("string").alias("url"), F.lit(None).cast("boolean").alias("guarded"), F.lit(None).cast("binary").alias("body"), "keys"))
+        order = dealt.select("host", "page_id", "part", "guarded", "body", "size", "open", "hot").mapInPandas(suffixes, "host string, key long, page_id long, part long, guarded boolean, size long")
+        common = order.select("host", "key", "page_id", "size").distinct().groupBy("host", "key", "size").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
+        common = common.select("host", "key", F.coalesce(F.col("n") > TEMPLATE_SHARE * F.col("size"), F.lit(False)).alias("on_most"))
+        keys = order.drop("size").join(common, ["host", "key"]).filter("on_most OR NOT guarded").groupBy("host", "part", "page_id", "guarded").agg(F.collect_set("key").alias("keys"))
+        sides = sides.unionByName(keys.select("host", "part", F.lit(0).alias("kind"), "page_id", F.lit(None).cast("string").alias("url"), "guarded", F.lit(None).cast("binary").alias("body"), "keys"))
 
     def settle(batches):  # rows come sorted by array: whole arrays at a time, the last one of a batch waits for the next
         held: list = []
@@ -249,11 +289,13 @@ def extract(pages: DataFrame, depth: int = DEPTH, part_bytes: int = PART_BYTES)
         z = zstandard.ZstdDecompressor()
 
         def finish():
-            mine = [r for r in held if r.kind == 1]
+            mine = [r for r in held if r.kind > 0]
             ids = pd.array([r.page_id for r in mine], dtype="Int64")
-            keys = {None if pd.isna(r.page_id) else int(r.page_id): np.asarray(r.keys, np.int64) for r in held if r.kind == 0}
-            plain = [None if pd.isna(x) else int(x) for x in ids]
-            texts = main_texts([_tokens(z.decompress(r.body)) for r in mine], [bool(r.guarded) for r in mine], np.array([-1 if x is None else x for x in plain], np.int64), depth, {i: keys[x] for i, x in enumerate(plain) if x in keys})
+            plain = [-1 if pd.isna(x) else int(x) for x in ids]
+            guarded = [bool(r.guarded) for r in mine]
+            keys = {(int(r.page_id), bool(r.guarded)): np.asarray(r.keys, np.int64) for r in held if r.kind == 0}
+            elsewhere = {i: keys[x] for i, x in enumerate(zip(plain, guarded)) if x in keys} if mine[0].kind == 2 else None
+            texts = main_texts([_tokens(z.decompress(r.body)) for r in mine], guarded, np.array(plain, np.int64), depth, elsewhere)
             trim()
             return pd.DataFrame({"page_id": ids, "url": [r.url for r in mine], "text": texts})
 
