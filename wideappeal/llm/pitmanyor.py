@@ -3,7 +3,7 @@
 Every word (and the end of a text) that precedes another has a context restaurant, however rare; all of them share one
 parent, the restaurant of all words, whose own parent is uniform over the training words and one unknown word. A context
 never seen in training has an empty restaurant, which answers as the parent does. Customers are seated by Gibbs (`seating`): in every sweep
-customers of every dish are taken out and seated again given all others; after each sweep the tables of all context
+all customers of every dish are seated anew given all other dishes; after each sweep the tables of all context
 restaurants become the customers of the parent, whose seating and totals go back to all contexts. Predictive
 probabilities are averaged over several seatings. Discounts come from the counts of ones and twos.
 
