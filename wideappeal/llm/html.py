@@ -231,6 +231,12 @@ def _hot(many: DataFrame, depth: int) -> DataFrame:
     return counts.join(small(size, MOST_HOSTS), F.col("host") == F.col("large")).select("host", "counts", "size").groupBy("host").applyInPandas(total, "host string, hot array<long>")
 
 
+def searched(hosts: DataFrame) -> DataFrame:
+    """Large hosts (open, hot, ...) whose windows are looked for: no window of a host without open pages and without hot buckets
+    goes, so its pages are not read again."""
+    return hosts.filter(F.col("open") | (F.coalesce(F.array_size("hot"), F.lit(0)) > 0))
+
+
 PARSED = "page_id long, url string, host string, part long, parts long, guarded boolean, body binary"
 
 
@@ -263,7 +269,7 @@ def extract(pages: DataFrame, depth: int = DEPTH, part_bytes: int = PART_BYTES)
 
         size = many.groupBy("host").agg(F.count_distinct("page_id").alias("size"), F.bool_or(~F.col("guarded")).alias("open")).withColumnRenamed("host", "large")
         size = size.withColumn("size", F.when(F.col("size") >= TEMPLATE_PAGES, F.col("size"))).join(_hot(many, depth).withColumnRenamed("host", "large"), "large", "left")
-        dealt = many.join(small(stash(size, "hosts"), MOST_HOSTS), F.col("host") == F.col("large"))
+        dealt = many.join(small(searched(stash(size, "hosts")), MOST_HOSTS), F.col("host") == F.col("large"))
 
         def suffixes(batches):  # all windows where open pages may share them, else those that can stand on most pages
             cache, z = WordHash(), zstandard.ZstdDecompressor()
