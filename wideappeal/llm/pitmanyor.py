@@ -26,7 +26,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from wideappeal.llm.common import WordHash, bucket_of, chunked, forget, free_shuffles, hashed, mix, pack, parts, stash, trim, unblock, unpack
+from wideappeal.llm.common import bucket_of, chunked, forget, free_shuffles, mix, pack, parts, stash, trim, unblock, unpack, word_hashes
 from wideappeal.llm.seating import Ratios, gibbs, likely, predictive
 from wideappeal.session import ship
 
@@ -42,16 +42,10 @@ LAYOUT_BLOCKS, LEAST_SHARE = 16, 1e-5
 NULL = -(1 << 63)
 
 
-def _tokens(ids, sizes, body, cache):
+def _tokens(sizes, body):
     """Token hashes of all documents of a block, each with its end, and the document of every token."""
-    out, n, at = [], [], 0
-    for size in np.maximum(sizes, 0).tolist():
-        words = body[at : at + size].lower().split()
-        out.append(hashed(cache, words))
-        out.append(np.array([END]))
-        n.append(len(words) + 1)
-        at += size
-    return (np.concatenate(out) if out else np.empty(0, np.uint64)), np.repeat(np.arange(len(n)), n)
+    words, n = word_hashes(body, sizes)
+    return np.insert(words, np.cumsum(n), END), np.repeat(np.arange(len(n)), n + 1)
 
 
 def _trains(ids: np.ndarray, k: int, r: int) -> np.ndarray:
@@ -84,8 +78,8 @@ class Layout:
 class Pairs:
     """The distinct (context, word) pairs of a block by (bucket, context, word), and the pair of every token."""
 
-    def __init__(self, ids, sizes, body, cache, layout: Layout):
-        w, self.doc = _tokens(ids, sizes, body, cache)
+    def __init__(self, sizes, body, layout: Layout):
+        w, self.doc = _tokens(sizes, body)
         self.words, wi = np.unique(w, return_inverse=True)
         before = np.empty(len(wi), np.int64)
         if len(wi):
@@ -94,7 +88,7 @@ class Pairs:
         self.u, self.w = (key >> np.uint64(32)).astype(np.int64), (key & np.uint64(0xFFFFFFFF)).astype(np.int64)
         del key, before, w, wi
         self.bucket = layout.bucket(self.words[self.u], self.words[self.w])
-        order = np.argsort(self.bucket, kind="stable")
+        order = np.argsort(self.bucket.astype(np.uint16) if self.bucket.max(initial=0) < 1 << 16 else self.bucket, kind="stable")  # few bits sort faster
         place = np.empty(len(order), np.int64)
         place[order] = np.arange(len(order))
         self.u, self.w, self.bucket, self.at = self.u[order], self.w[order], self.bucket[order], place[at]
@@ -107,11 +101,10 @@ def _spread(layout: Layout, k: int, r: int):
     """Block -> its pairs by bucket: (words of the piece, contexts as numbers, pairs of each, word numbers, training counts)."""
 
     def work(batches):
-        cache = WordHash()
         for t in batches:
             for chunk, ids, sizes, body in zip(t["chunk"], t["ids"], t["sizes"], t["body"]):
                 ids, sizes, body = unblock(ids, sizes, body)
-                x = Pairs(ids, sizes, body, cache, layout)
+                x = Pairs(sizes, body, layout)
                 count = np.bincount(x.at, _trains(ids, k, r)[x.doc], len(x.u)).astype(np.int64)
                 rows = []
                 for a, b in _cuts(x.bucket):
@@ -131,11 +124,10 @@ def _followers(k: int, r: int):
     """Block -> (context, distinct pairs) of contexts with a share of the block's pairs, and the block's pairs (context null)."""
 
     def work(batches):
-        cache = WordHash()
         for t in batches:
             for ids, sizes, body in zip(t["ids"], t["sizes"], t["body"]):
                 ids, sizes, body = unblock(ids, sizes, body)
-                x = Pairs(ids, sizes, body, cache, Layout(1))
+                x = Pairs(sizes, body, Layout(1))
                 n = np.bincount(x.u, minlength=len(x.words))
                 on = np.flatnonzero(n > max(1, LEAST_SHARE * n.sum()))
                 yield pd.DataFrame({"u": pd.array([*x.words[on].view(np.int64).tolist(), None], dtype="Int64"), "n": [*n[on].tolist(), int(n.sum())]})
@@ -315,11 +307,10 @@ def _answer(g: dict, split: dict):
 def _finish(layout: Layout, n_train: int, v_train: int, k: int, r: int):
     def work(left, right):
         rows = []
-        cache = WordHash()
         got = [unpack(b) for b in right.sort_values("bucket")["blob"]]
         for ids, sizes, body in zip(left["ids"], left["sizes"], left["body"]):
             ids, sizes, body = unblock(ids, sizes, body)
-            x = Pairs(ids, sizes, body, cache, layout)
+            x = Pairs(sizes, body, layout)
             plain = np.zeros(len(x.words), np.int64)
             for (a, b), g in zip(_cuts(x.bucket), got):
                 plain[np.unique(x.w[a:b])] = g[1].astype(np.int64)
